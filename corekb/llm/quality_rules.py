@@ -21,7 +21,13 @@ from corekb.llm.common import BLANKS, staged, text_of, words_array
 
 #: Fixed value: the characters that count as symbols.
 SYMBOLS = "#*$%&|<>"
+#: Fixed value: ASCII characters that are no letters.
+NO_LETTERS = "".join(chr(c) for c in range(0x21, 0x7F) if not chr(c).isalpha()) + BLANKS
 PLACE_BITS = 26
+#: What is believed of any rule before counting: shares of the votes -1, 0, 1 for bad and for good documents, and the
+#: weight of that belief, as a share of the documents counted.
+BELIEF = {-1: (0.35, 0.01), 0: (0.25, 0.09), 1: (0.40, 0.90)}
+BELIEF_WEIGHT = 0.1
 
 
 def features(docs: DataFrame, keep: Iterable[str] = ()) -> DataFrame:
@@ -40,6 +46,7 @@ def features(docs: DataFrame, keep: Iterable[str] = ()) -> DataFrame:
         F.filter(F.split("text", "\n"), lambda x: F.trim(x, F.lit(BLANKS)) != "").alias("lines"),
         F.length(F.regexp_replace("text", r"[^A-Z]+", "")).cast("long").alias("n_upper"),
         (F.length("text") - F.length(F.translate("text", "!", ""))).cast("long").alias("n_bangs"),
+        F.length(F.translate("text", NO_LETTERS, "")).cast("long").alias("n_letters"),
         F.when(n >= 3, F.sort_array(F.transform(F.sequence(F.lit(0), n - 3), window))).otherwise(F.array().cast("array<bigint>")).alias("sorted"),
     )
 
@@ -52,7 +59,7 @@ def features(docs: DataFrame, keep: Iterable[str] = ()) -> DataFrame:
 
     twice = F.filter("sorted", lambda x, k: same(x, F.get("sorted", k + 1)) | same(x, F.get("sorted", k - 1)))
     base = base.select(
-        "doc_id", *keep, "n_words", "word_chars", "n_symbols", "n_upper", "n_bangs", F.size("lines").cast("long").alias("n_lines"),
+        "doc_id", *keep, "n_words", "word_chars", "n_symbols", "n_upper", "n_bangs", "n_letters", F.size("lines").cast("long").alias("n_lines"),
         (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long").alias("n_dup_lines"),
         F.sort_array(F.transform(twice, lambda x: x.bitwiseAND(F.lit(mask)))).alias("places"),
     )
@@ -78,11 +85,11 @@ def votes() -> dict[str, Column]:
 
     return {
         "symbols": vote(F.col("n_symbols") / chars, 0.01, 0.06),
+        "letters": vote(1 - F.col("n_letters") / chars, 0.08, 0.12),
         "capitals": vote(F.col("n_upper") / chars, 0.15, 0.30),
         "bangs": vote(F.col("n_bangs") / words, 0.05, 0.20),
         "repeats": vote(F.col("n_repeat_words") / words, 0.15, 0.30),
         "lines": vote(F.col("n_dup_lines") / lines, 0.15, 0.35),
-        "length": F.when(F.col("n_words") < 50, -1).when(F.col("n_words") >= 80, 1).otherwise(0),
         "word_length": F.when((chars / words < 2.0) | (chars / words > 14.0), -1).when((chars / words >= 3.0) & (chars / words <= 10.0), 1).otherwise(0),
     }
 
@@ -90,13 +97,11 @@ def votes() -> dict[str, Column]:
 def fit(counts: list[tuple[tuple[int, ...], int]], rounds: int = 50, prior: float = 0.8) -> tuple[list[dict[int, tuple[float, float]]], float]:
     """Expectation maximisation on vote patterns: for each rule and vote its log-likelihoods (bad, good), and the share of good.
 
-    It starts from the sign of each pattern's sum of votes. Votes are independent given the class; counts
-    are smoothed by one, so votes that never occur are no proof.
+    It starts from any vote against being a sign of a bad document. Votes are independent given the class; each
+    rule's shares are drawn towards BELIEF, so that a kind of bad document which one rule alone sees stays bad.
     """
-    if not counts:
-        return [], prior
     rules = len(counts[0][0])
-    good = [1 / (1 + math.exp(-sum(v) * 1.5)) if min(v) > -1 else 0.1 for v, _ in counts]
+    good = [0.95 if min(v) > -1 else 0.1 for v, _ in counts]
     tables: list[dict[int, tuple[float, float]]] = []
     for _ in range(rounds):
         total = sum(n for _, n in counts)
@@ -108,12 +113,8 @@ def fit(counts: list[tuple[tuple[int, ...], int]], rounds: int = 50, prior: floa
             for vote in (-1, 0, 1):
                 g = sum(p * n for p, (v, n) in zip(good, counts, strict=True) if v[r] == vote)
                 b = sum((1 - p) * n for p, (v, n) in zip(good, counts, strict=True) if v[r] == vote)
-                table[vote] = (math.log((b + 1) / (total - mass + 3)), math.log((g + 1) / (mass + 3)))
-            # A vote for a document never counts against it, nor the other way round.
-            for vote in (-1, 1):
-                b, g = table[vote]
-                if (g - b) * vote < 0:
-                    table[vote] = (0.0, 0.0)
+                bad, fine = (BELIEF_WEIGHT * total * x for x in BELIEF[vote])
+                table[vote] = (math.log((b + bad) / (total - mass + BELIEF_WEIGHT * total)), math.log((g + fine) / (mass + BELIEF_WEIGHT * total)))
             tables.append(table)
         good = []
         for v, _ in counts:
@@ -127,10 +128,11 @@ def judge(docs: DataFrame, keep_at: float = 0.5, keep: Iterable[str] = ()) -> Da
     rules = votes()
     seen = staged(features(docs, keep).select("*", base_failed().alias("base_failed"), *[v.cast("int").alias(f"vote_{k}") for k, v in rules.items()]))
     names = [f"vote_{k}" for k in rules]
-    counts = sorted((tuple(r[:-1]), r[-1]) for r in map(tuple, seen.groupBy(*names).count().collect()))
-    tables, prior = fit(counts)
+    # What the base rule rejects needs no verdict and would only teach the rules the base rule's own signs.
+    counts = sorted((tuple(r[:-1]), r[-1]) for r in map(tuple, seen.where(~F.col("base_failed")).groupBy(*names).count().collect()))
+    tables, prior = fit(counts) if counts else ([dict.fromkeys((-1, 0, 1), (0.0, 0.0))] * len(names), 0.5)
     z = F.lit(math.log(prior / (1 - prior)))
-    for name, t in zip(names, tables, strict=False):
+    for name, t in zip(names, tables, strict=True):
         c = F.col(name)
         z = z + F.when(c == 1, t[1][1] - t[1][0]).when(c == -1, t[-1][1] - t[-1][0]).otherwise(t[0][1] - t[0][0])
     scored = seen.withColumn("p_good", F.round(1 / (1 + F.exp(-z)), 9))
