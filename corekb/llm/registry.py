@@ -6,12 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from corekb.llm import chat, mixing, pii, quality_rules
+from corekb.llm import chat, classifier, decontamination, mixing, pii, quality_rules
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op3_quality_rules": quality_rules.op3_quality_rules,
+        "op5_quality_classifier": classifier.op5_quality_classifier,
+        "op7_decontamination": decontamination.op7_decontamination,
         "op8_chat": chat.op8_chat,
         "op9_mix": mixing.op9_mix,
         "op10_pii": pii.op10_pii,
@@ -19,4 +21,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op8_chat": chat.OP8_SQL, "op9_mix": mixing.OP9_SQL}
+    return {"op7_decontamination": decontamination.OP7_SQL, "op8_chat": chat.OP8_SQL, "op9_mix": mixing.OP9_SQL}
