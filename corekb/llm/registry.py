@@ -6,12 +6,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from corekb.llm import chat, classifier, decontamination, mixing, pii, quality_rules, suffix_dedup
+from corekb.llm import chat, classifier, decontamination, fm_dedup, mixing, pii, quality_rules, suffix_dedup
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_suffix_dedup": suffix_dedup.op1_suffix_dedup,
+        "op2_substring_dedup": fm_dedup.op2_substring_dedup,
         "op3_quality_rules": quality_rules.op3_quality_rules,
         "op5_quality_classifier": classifier.op5_quality_classifier,
         "op7_decontamination": decontamination.op7_decontamination,
