@@ -1,55 +1,23 @@
-"""What the training-data operators share: word patterns, shared scratch tables, input columns."""
+"""What the training-data operators share: word patterns and draws."""
 
 from __future__ import annotations
 
-import atexit
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from corekb.scratch import staged
+
 #: The ASCII blanks that separate words.
 BLANKS = " \t\n\x0b\x0c\r"
 BLANK_RUN = r"[\x20\x09-\x0D]+"
 
-_scratch: list[tuple[SparkSession, str]] = []
+__all__ = ["BLANKS", "BLANK_RUN", "n_words", "staged", "table", "text_of", "trimmed", "unit_draw", "words_array"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def scratch_root(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where the session names none (tests)."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not root:
-        root = tempfile.mkdtemp(prefix="corekb-")
-        spark.conf.set("spark.checkpoint.dir", root)
-    return root
-
-
-def staged(df: DataFrame) -> DataFrame:
-    """Write `df` to the shared folder and read it back: lineage ends there and lost executors cost no recompute."""
-    spark = df.sparkSession
-    path = f"{scratch_root(spark)}/corekb-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    if not _scratch:
-        atexit.register(_sweep)
-    _scratch.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def _sweep() -> None:
-    for spark, path in _scratch:
-        try:
-            jvm = spark.sparkContext._jvm
-            where = jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
-        except Exception:  # the JVM may be gone at exit
-            return
-
-
 def text_of(col: str = "text") -> Column:
     return F.coalesce(F.col(col), F.lit(""))
 

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from corekb.llm import chat, classifier, decontamination, fm_dedup, mixing, pii, quality_rules, suffix_dedup
+from corekb.llm import chat, classifier, decontamination, fm_dedup, minhash, mixing, pii, quality_rules, suffix_dedup
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -15,6 +15,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_substring_dedup": fm_dedup.op2_substring_dedup,
         "op3_quality_rules": quality_rules.op3_quality_rules,
         "op5_quality_classifier": classifier.op5_quality_classifier,
+        "op6_minhash": minhash.op6_minhash,
         "op7_decontamination": decontamination.op7_decontamination,
         "op8_chat": chat.op8_chat,
         "op9_mix": mixing.op9_mix,
