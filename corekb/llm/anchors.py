@@ -16,7 +16,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from corekb.llm import scan
@@ -58,10 +58,16 @@ def owners(hashes: np.ndarray, n_windows: int, spread: int) -> tuple[np.ndarray,
     return place, place - last, place - first
 
 
+def key_columns() -> tuple[Column, Column]:
+    """doc and tag of a row with doc_id and text."""
+    text = F.coalesce(F.col("text"), F.lit(""))
+    return F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))), F.xxhash64(text).bitwiseAND(F.lit(0xFFFF)).cast("int")
+
+
 def keyed(docs: DataFrame) -> DataFrame:
     """(doc_id, text, doc, tag)"""
-    text = F.coalesce("text", F.lit(""))
-    return docs.select("doc_id", text.alias("text"), F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))).alias("doc"), (F.xxhash64(text).bitwiseAND(F.lit(0xFFFF))).cast("int").alias("tag"))
+    doc, tag = key_columns()
+    return docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), doc.alias("doc"), tag.alias("tag"))
 
 
 def pack(place: np.ndarray, low: np.ndarray, high: np.ndarray, tag: int) -> np.ndarray:

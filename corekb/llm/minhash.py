@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from corekb.llm import scan
-from corekb.llm.anchors import keyed
+from corekb.llm.anchors import key_columns, keyed
 from corekb.llm.common import staged
 from corekb.operators.components import components
 
@@ -173,7 +173,22 @@ def _blocks(percent: int):
 
 def near_duplicates(docs: DataFrame, width: int = 4, percent: int = 80) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept)."""
-    texts = keyed(docs)
+    return _near_duplicates(keyed(docs), width, percent).select("doc_id", "n_shingles", "component_id", "kept")
+
+
+def keep_one(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
+    """The rows of `docs` without all but one of each group of near duplicates; texts without words stay."""
+    key = ["doc", "tag"]
+    chosen = _near_duplicates(keyed(docs), width, percent).where("kept").groupBy(*key).agg(F.count(F.lit(1)).alias("rows"))
+    rows = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), "doc_id", "text")
+    placed = rows.select("row", *[c.alias(k) for k, c in zip(key, key_columns(), strict=True)])
+    met = placed.join(staged(chosen).hint("shuffle_hash"), key)
+    # Only rows equal in doc_id and text have a key in common; all but one of those go too.
+    once, again = met.where("rows = 1"), met.where("rows > 1").dropDuplicates(key)
+    return once.unionByName(again).select("row.*")
+
+
+def _near_duplicates(texts: DataFrame, width: int, percent: int) -> DataFrame:
     seen = staged(sketch(texts, width))
     some = seen.where("n > 0")
     # Equal sets become one node, known by its first row.
@@ -214,7 +229,7 @@ def near_duplicates(docs: DataFrame, width: int = 4, percent: int = 80) -> DataF
     named = heads.join(labels, "node", "left").withColumn("component", F.coalesce("component", "node"))
     least = named.groupBy("component").agg(F.min("doc_id").alias("component_id"))
     answer = named.join(least, "component").select("node", "component_id")
-    out = seen.join(answer, (seen.node == answer.node) & (seen.n > 0), "left").select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    out = seen.join(answer, (seen.node == answer.node) & (seen.n > 0), "left").select("doc_id", "doc", "tag", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
     return out.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 
 

@@ -79,21 +79,42 @@ def _thresholds(drawn: DataFrame, wanted: DataFrame) -> DataFrame:
     return state
 
 
+def _drawn(docs: DataFrame) -> DataFrame:
+    return docs.select("doc_id", "source", n_words(text_of()).alias("size"), unit_draw(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).alias("draw"))
+
+
+def plan(drawn: DataFrame, weights: Sequence[int], share: float, cap: float) -> DataFrame:
+    """(of_source, source_size, target, rounds, cut): what each source gives; a source is taken `rounds` times and once more up to `cut`."""
+    targets = staged(source_targets(drawn.select("source", "size"), weights, share, cap))
+    rounds = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
+    wanted = targets.withColumn("rounds", rounds).withColumn("want", F.col("target") - F.col("rounds") * F.col("source_size"))
+    cuts = _thresholds(drawn, wanted).withColumnRenamed("source", "cut_source")
+    return staged(wanted.join(cuts, F.col("source").eqNullSafe(F.col("cut_source")), "left").select(F.col("source").alias("of_source"), "source_size", "target", "rounds", F.coalesce("cut", F.lit(-1)).alias("cut")))
+
+
+def _taken(cap: float):
+    return F.col("size") * F.least(F.col("rounds") + (F.col("draw") <= F.col("cut")).cast("long"), F.lit(int(cap)))
+
+
 def mix(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.5, cap: float = 2.0) -> DataFrame:
     """(doc_id, size, source_size, target, taken): how many words of each document the mix takes.
 
     A source whose target exceeds its size is taken whole and the rest of the target by threshold, so
     a document is taken once, twice (cap 2) or not at all.
     """
-    drawn = staged(docs.select("doc_id", "source", n_words(text_of()).alias("size"), unit_draw(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).alias("draw")))
-    targets = staged(source_targets(drawn.select("source", "size"), weights, share, cap))
-    rounds = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
-    plan = targets.withColumn("rounds", rounds).withColumn("want", F.col("target") - F.col("rounds") * F.col("source_size"))
-    cuts = staged(_thresholds(drawn, plan))
-    cuts = cuts.withColumnRenamed("source", "cut_source")
-    found = plan.join(cuts, F.col("source").eqNullSafe(F.col("cut_source")), "left").select(F.col("source").alias("of_source"), "source_size", "target", "rounds", F.coalesce("cut", F.lit(-1)).alias("cut"))
-    times = F.col("rounds") + (F.col("draw") <= F.col("cut")).cast("long")
-    return drawn.join(found, F.col("source").eqNullSafe(F.col("of_source"))).select("doc_id", "size", "source_size", "target", (F.col("size") * F.least(times, F.lit(int(cap)))).alias("taken"))
+    drawn = staged(_drawn(docs))
+    found = plan(drawn, weights, share, cap)
+    return drawn.join(found, F.col("source").eqNullSafe(F.col("of_source"))).select("doc_id", "size", "source_size", "target", _taken(cap).alias("taken"))
+
+
+def mixed(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.5, cap: float = 2.0) -> DataFrame:
+    """The rows of `docs` that the mix takes, with their size and the words taken; no text is moved."""
+    found = plan(staged(_drawn(docs)), weights, share, cap)
+    row = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), "doc_id", "source", "text")
+    sized = row.select("row", "source", n_words(text_of()).alias("size"), unit_draw(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).alias("draw"))
+    chosen = sized.join(found, F.col("source").eqNullSafe(F.col("of_source"))).withColumn("taken", _taken(cap)).where("taken > 0")
+    own = [c for c in docs.columns if c not in ("size", "taken")]
+    return chosen.select(*[F.col("row")[c].alias(c) for c in own], "size", "taken")
 
 
 def op9_mix(spark, sf_dir: str) -> DataFrame:

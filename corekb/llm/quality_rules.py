@@ -12,8 +12,6 @@ results; an empty table gives no rows; further columns are ignored.
 from __future__ import annotations
 
 import math
-from collections.abc import Iterable
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -30,17 +28,18 @@ BELIEF = {-1: (0.35, 0.01), 0: (0.25, 0.09), 1: (0.40, 0.90)}
 BELIEF_WEIGHT = 0.1
 
 
-def features(docs: DataFrame, keep: Iterable[str] = ()) -> DataFrame:
-    """doc_id, `keep`, and what the rules look at: counts of words, characters, symbols, repeats."""
-    keep = list(keep)
-    base = docs.select("doc_id", *keep, text_of().alias("text")).withColumn("words", words_array(F.col("text")))
+def features(docs: DataFrame, whole: bool = False) -> DataFrame:
+    """doc_id (or the whole row, as the struct `row`) and what the rules look at: counts of words, characters, symbols, repeats."""
+    keep = ["row" if whole else "doc_id"]
+    rows = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), "text") if whole else docs
+    base = rows.select(*keep, text_of().alias("text")).withColumn("words", words_array(F.col("text")))
     mask = (1 << PLACE_BITS) - 1
     # Each three-word window is one long: leading bits of its hash, then its place. Sorted, equal windows are neighbours;
     # neighbours of equal hash are compared word by word.
     window = lambda i: F.xxhash64(F.get("words", i), F.get("words", i + 1), F.get("words", i + 2)).bitwiseAND(F.lit(~mask)).bitwiseOR(i.cast("long"))
     n = F.size("words")
     base = base.select(
-        "doc_id", *keep, "words", n.cast("long").alias("n_words"),
+        *keep, "words", n.cast("long").alias("n_words"),
         F.length(F.translate("text", BLANKS, "")).cast("long").alias("word_chars"),
         (F.length("text") - F.length(F.translate("text", SYMBOLS, ""))).cast("long").alias("n_symbols"),
         F.filter(F.split("text", "\n"), lambda x: F.trim(x, F.lit(BLANKS)) != "").alias("lines"),
@@ -59,7 +58,7 @@ def features(docs: DataFrame, keep: Iterable[str] = ()) -> DataFrame:
 
     twice = F.filter("sorted", lambda x, k: same(x, F.get("sorted", k + 1)) | same(x, F.get("sorted", k - 1)))
     base = base.select(
-        "doc_id", *keep, "n_words", "word_chars", "n_symbols", "n_upper", "n_bangs", "n_letters", F.size("lines").cast("long").alias("n_lines"),
+        *keep, "n_words", "word_chars", "n_symbols", "n_upper", "n_bangs", "n_letters", F.size("lines").cast("long").alias("n_lines"),
         (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long").alias("n_dup_lines"),
         F.sort_array(F.transform(twice, lambda x: x.bitwiseAND(F.lit(mask)))).alias("places"),
     )
@@ -123,11 +122,13 @@ def fit(counts: list[tuple[tuple[int, ...], int]], rounds: int = 50, prior: floa
     return tables, prior
 
 
-def judge(docs: DataFrame, keep_at: float = 0.5, keep: Iterable[str] = ()) -> DataFrame:
-    """features() with base_failed, p_good (posterior) and kept."""
-    rules = votes()
-    seen = staged(features(docs, keep).select("*", base_failed().alias("base_failed"), *[v.cast("int").alias(f"vote_{k}") for k, v in rules.items()]))
-    names = [f"vote_{k}" for k in rules]
+def voted(seen: DataFrame) -> DataFrame:
+    return seen.select("*", base_failed().alias("base_failed"), *[v.cast("int").alias(f"vote_{k}") for k, v in votes().items()])
+
+
+def learn(seen: DataFrame) -> Column:
+    """The posterior probability of being good, as a column over the votes, estimated from all rows of voted()."""
+    names = [f"vote_{k}" for k in votes()]
     # What the base rule rejects needs no verdict and would only teach the rules the base rule's own signs.
     counts = sorted((tuple(r[:-1]), r[-1]) for r in map(tuple, seen.where(~F.col("base_failed")).groupBy(*names).count().collect()))
     tables, prior = fit(counts) if counts else ([dict.fromkeys((-1, 0, 1), (0.0, 0.0))] * len(names), 0.5)
@@ -135,8 +136,26 @@ def judge(docs: DataFrame, keep_at: float = 0.5, keep: Iterable[str] = ()) -> Da
     for name, t in zip(names, tables, strict=True):
         c = F.col(name)
         z = z + F.when(c == 1, t[1][1] - t[1][0]).when(c == -1, t[-1][1] - t[-1][0]).otherwise(t[0][1] - t[0][0])
-    scored = seen.withColumn("p_good", F.round(1 / (1 + F.exp(-z)), 9))
-    return scored.withColumn("kept", ~F.col("base_failed") & (F.col("p_good") >= keep_at))
+    return F.round(1 / (1 + F.exp(-z)), 9)
+
+
+def _verdict(seen: DataFrame, p_good: Column, keep_at: float) -> DataFrame:
+    return seen.withColumn("p_good", p_good).withColumn("kept", ~F.col("base_failed") & (F.col("p_good") >= keep_at))
+
+
+def judge(docs: DataFrame, keep_at: float = 0.5) -> DataFrame:
+    """features() with base_failed, p_good (posterior) and kept."""
+    seen = staged(voted(features(docs)))
+    return _verdict(seen, learn(seen), keep_at)
+
+
+def keep_good(docs: DataFrame, keep_at: float = 0.5) -> DataFrame:
+    """The rows of `docs` that judge() keeps. Texts are read twice rather than written between."""
+    p_good = learn(staged(voted(features(docs))))
+    judged = _verdict(voted(features(docs, whole=True)), p_good, keep_at)
+    # A filter on `kept` itself would be moved below the features and write all of them out again at each of its uses;
+    # a generator is where it stays.
+    return judged.select(F.explode(F.array(F.struct("row", "kept"))).alias("x")).where("x.kept").select("x.row.*")
 
 
 def op3_quality_rules(spark, sf_dir: str) -> DataFrame:
