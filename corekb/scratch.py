@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
+import time
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -28,16 +30,39 @@ def staged(df: DataFrame) -> DataFrame:
     if not _written:
         atexit.register(_sweep)
     _written.append((spark, path))
-    # Shuffle files of what was just written go when the driver sees that nothing refers to them.
-    spark.sparkContext._jvm.System.gc()
-    return spark.read.schema(df.schema).parquet(path)
+    schema = df.schema
+    del df
+    _free(spark)
+    return spark.read.schema(schema).parquet(path)
+
+
+def _free(spark: SparkSession) -> None:
+    """Have the driver notice that nothing refers to finished shuffles, so that their files go now and not at some later collection."""
+    gc.collect()
+    for _ in range(2):
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.2)
+
+
+def release(*tables: DataFrame) -> None:
+    """Remove staged tables that nothing will read again."""
+    for df in tables:
+        for path in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
+            for k, (spark, mine) in enumerate(_written):
+                if path.endswith(mine.rsplit("/", 1)[-1]):
+                    _delete(spark, mine)
+                    del _written[k]
+                    break
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
 def _sweep() -> None:
     for spark, path in _written:
         try:
-            jvm = spark.sparkContext._jvm
-            where = jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+            _delete(spark, path)
         except Exception:  # the JVM may be gone at exit
             return
