@@ -32,8 +32,8 @@ from pyspark.sql import functions as F
 
 from corekb.llm import scan
 from corekb.llm.anchors import HIGH, LOW, PLACE, TAG, keyed, pack, positions, ranked_again, unpack
-from corekb.llm.common import staged
 from corekb.llm.suffix_dedup import cover
+from corekb.scratch import release, staged
 
 LENGTH = 20
 SPREAD = 10
@@ -190,7 +190,7 @@ def _search(length: int):
 
 
 def later_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD) -> DataFrame:
-    """(doc, tag, start, end), in words: windows, and runs of windows, whose words also start earlier."""
+    """(doc, tag, spans): stretches (start, end), in words, of windows whose words also start earlier; they may overlap."""
     texts = keyed(docs)
     alive = staged(ranked_again(positions(texts, _words, length, spread, 1), "inner"))
     pairs = staged(alive.groupBy("inner", "outer").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "at")).alias("first")))
@@ -214,7 +214,9 @@ def later_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD) ->
         earliest = windows.groupBy("key", "words").agg(F.min(F.struct("doc", "start", "tag")).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
         again = windows.join(earliest, ["key", "words"]).where(F.struct("doc", "start", "tag") != F.col("first"))
         later = later.unionByName(again.select("doc", "tag", "start", (F.col("start") + length).alias("end")))
-    return later
+    spans = staged(later.groupBy("doc", "tag").agg(F.collect_list(F.struct("start", "end")).alias("spans")))
+    release(alive, pairs, parting)
+    return spans
 
 
 def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -237,7 +239,7 @@ def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def dedup(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD) -> DataFrame:
     """(doc_id, n_words, n_removed, kept_sha256, kept): each text without the words that repeat earlier ones."""
     texts = keyed(docs)
-    spans = staged(later_spans(docs, length, spread).groupBy("doc", "tag").agg(F.collect_list(F.struct("start", "end")).alias("spans")))
+    spans = later_spans(docs, length, spread)
     joined = texts.join(spans.hint("shuffle_hash"), ["doc", "tag"], "left").select("doc_id", "text", "spans")
     kind = docs.schema["doc_id"].dataType.simpleString()
     return joined.mapInArrow(_cut, f"doc_id {kind}, n_words long, n_removed long, kept_sha256 string, kept binary")

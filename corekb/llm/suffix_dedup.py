@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from corekb.llm import scan
 from corekb.llm.anchors import HIGH, LOW, PLACE, TAG, keyed, positions, ranked_again, unpack
-from corekb.llm.common import staged
+from corekb.scratch import release, staged
 
 LENGTH = 400
 SPREAD = 96
@@ -38,7 +38,7 @@ def _bytes(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray
 
 
 def _windows(length: int):
-    """(inner, name, n, doc, start, tag) of each window that the given positions of a text own."""
+    """(inner, name, n, doc, at) of each window that the given positions of a text own."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -54,13 +54,13 @@ def _windows(length: int):
                 which = np.repeat(np.arange(len(at)), size)
                 start = np.repeat(place - high, size) + np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size)
                 name = sums.of(start, start + length)
-                yield pa.RecordBatch.from_arrays([pa.array(inner[which]), pa.array(name.view(np.int64)), pa.array(n[which]), pa.array(np.full(len(which), docs[k])), pa.array(start), pa.array(np.full(len(which), tags[k], dtype=np.int32))], names=["inner", "name", "n", "doc", "start", "tag"])
+                yield pa.RecordBatch.from_arrays([pa.array(inner[which]), pa.array(name.view(np.int64)), pa.array(n[which]), pa.array(np.full(len(which), docs[k])), pa.array(start << 16 | int(tags[k]))], names=["inner", "name", "n", "doc", "at"])
 
     return run
 
 
 def repeated_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD) -> DataFrame:
-    """(doc, tag, start, end): stretches that windows which occur more than once cover; they may overlap."""
+    """(doc, tag, spans): stretches (start, end) that windows which occur more than once cover; they may overlap."""
     texts = keyed(docs)
     alive = staged(ranked_again(positions(texts, _bytes, length, spread, GRAM), "inner"))
     pairs = staged(alive.groupBy("inner", "outer").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "at")).alias("first")))
@@ -70,10 +70,13 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD)
     parting = ranked_again(pairs, "inner").select("inner", "n", "first.doc", "first.at").select("inner", "n", "doc", "at", F.expr(TAG).alias("tag"))
     owned = parting.groupBy("doc", "tag").agg(F.collect_list(F.struct("at", "inner", "n")).alias("owned"))
     held = texts.join(owned.hint("shuffle_hash"), ["doc", "tag"]).select("text", "doc", "tag", "owned")
-    windows = held.mapInArrow(_windows(length), "inner long, name long, n long, doc long, start long, tag int")
+    windows = held.mapInArrow(_windows(length), "inner long, name long, n long, doc long, at long")
     common = windows.groupBy("inner", "name").agg(F.sum("n").alias("total")).where("total > 1").select("inner", "name")
-    ends = windows.where("n = 1").join(common, ["inner", "name"]).select("doc", "tag", "start", (F.col("start") + length).alias("end"))
-    return full.unionByName(ends)
+    start = F.shiftright("at", 16)
+    ends = windows.where("n = 1").join(common, ["inner", "name"]).select("doc", F.expr(TAG).alias("tag"), start.alias("start"), (start + length).alias("end"))
+    spans = staged(full.unionByName(ends).groupBy("doc", "tag").agg(F.collect_list(F.struct("start", "end")).alias("spans")))
+    release(alive, pairs)
+    return spans
 
 
 def cover(n: int, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
@@ -103,7 +106,7 @@ def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def dedup(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256, kept): each text without its repeated bytes."""
     texts = keyed(docs)
-    spans = staged(repeated_spans(docs, length, spread).groupBy("doc", "tag").agg(F.collect_list(F.struct("start", "end")).alias("spans")))
+    spans = repeated_spans(docs, length, spread)
     joined = texts.join(spans.hint("shuffle_hash"), ["doc", "tag"], "left").select("doc_id", "text", "spans")
     kind = docs.schema["doc_id"].dataType.simpleString()
     return joined.mapInArrow(_cut, f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
