@@ -22,8 +22,11 @@ def scratch_root(spark: SparkSession) -> str:
     return root
 
 
-def staged(df: DataFrame) -> DataFrame:
-    """Write `df` to the shared folder and read it back: lineage ends there, so a lost executor costs no recompute."""
+def staged(df: DataFrame, free: bool = False) -> DataFrame:
+    """Write `df` to the shared folder and read it back: lineage ends there, so a lost executor costs no recompute.
+
+    free=True, for large steps: the shuffle files of this step and those before go now.
+    """
     spark = df.sparkSession
     path = f"{scratch_root(spark)}/corekb-{uuid.uuid4().hex}"
     df.write.parquet(path)
@@ -32,7 +35,8 @@ def staged(df: DataFrame) -> DataFrame:
     _written.append((spark, path))
     schema = df.schema
     del df
-    _free(spark)
+    if free:
+        _free(spark)
     return spark.read.schema(schema).parquet(path)
 
 
