@@ -192,13 +192,13 @@ def _search(length: int):
 def later_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD) -> DataFrame:
     """(doc, tag, spans): stretches (start, end), in words, of windows whose words also start earlier; they may overlap."""
     texts = keyed(docs)
-    alive = staged(ranked_again(positions(texts, _words, length, spread, 1), "inner"))
-    pairs = staged(alive.groupBy("inner", "outer").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "at")).alias("first")))
+    alive = staged(ranked_again(positions(texts, _words, length, spread, 1), "inner"), free=True)
+    pairs = staged(alive.groupBy("inner", "outer").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "at")).alias("first")), free=True)
     place = [F.expr(TAG).alias("tag"), F.expr(f"{PLACE} - ({HIGH})").alias("start"), F.expr(f"{PLACE} - ({LOW}) + {length}").alias("end")]
     met = alive.join(pairs.where("n > 1").select("inner", "outer", "first"), ["inner", "outer"])
     full = met.where((F.col("doc") != F.col("first.doc")) | (F.col("at") != F.col("first.at"))).select("doc", *place)
     kinds = pairs.groupBy("inner").count().where("count > 1").select("inner", (F.col("count") > HOT).alias("hot"))
-    parting = staged(pairs.join(kinds, "inner").select("inner", "hot", "first.doc", "first.at"))
+    parting = staged(pairs.join(kinds, "inner").select("inner", "hot", "first.doc", "first.at"), free=True)
 
     def stretches(chosen: DataFrame, single: bool) -> DataFrame:
         owned = chosen.withColumn("tag", F.expr(TAG)).groupBy("doc", "tag").agg(F.collect_list(F.struct("at", "inner")).alias("owned"))
@@ -214,7 +214,7 @@ def later_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD) ->
         earliest = windows.groupBy("key", "words").agg(F.min(F.struct("doc", "start", "tag")).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
         again = windows.join(earliest, ["key", "words"]).where(F.struct("doc", "start", "tag") != F.col("first"))
         later = later.unionByName(again.select("doc", "tag", "start", (F.col("start") + length).alias("end")))
-    spans = staged(later.groupBy("doc", "tag").agg(F.collect_list(F.struct("start", "end")).alias("spans")))
+    spans = staged(later.groupBy("doc", "tag").agg(F.collect_list(F.struct("start", "end")).alias("spans")), free=True)
     release(alive, pairs, parting)
     return spans
 

@@ -62,8 +62,8 @@ def _windows(length: int):
 def repeated_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD) -> DataFrame:
     """(doc, tag, spans): stretches (start, end) that windows which occur more than once cover; they may overlap."""
     texts = keyed(docs)
-    alive = staged(ranked_again(positions(texts, _bytes, length, spread, GRAM), "inner"))
-    pairs = staged(alive.groupBy("inner", "outer").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "at")).alias("first")))
+    alive = staged(ranked_again(positions(texts, _bytes, length, spread, GRAM), "inner"), free=True)
+    pairs = staged(alive.groupBy("inner", "outer").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "at")).alias("first")), free=True)
     # Whole stretches that repeat.
     full = alive.join(pairs.where("n > 1").select("inner", "outer"), ["inner", "outer"]).select("doc", F.expr(TAG).alias("tag"), F.expr(f"{PLACE} - ({HIGH})").alias("start"), F.expr(f"{PLACE} - ({LOW}) + {length}").alias("end"))
     # Stretches of one rank that go different ways: one of each kind stands for it, window by window.
@@ -74,7 +74,7 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD)
     common = windows.groupBy("inner", "name").agg(F.sum("n").alias("total")).where("total > 1").select("inner", "name")
     start = F.shiftright("at", 16)
     ends = windows.where("n = 1").join(common, ["inner", "name"]).select("doc", F.expr(TAG).alias("tag"), start.alias("start"), (start + length).alias("end"))
-    spans = staged(full.unionByName(ends).groupBy("doc", "tag").agg(F.collect_list(F.struct("start", "end")).alias("spans")))
+    spans = staged(full.unionByName(ends).groupBy("doc", "tag").agg(F.collect_list(F.struct("start", "end")).alias("spans")), free=True)
     release(alive, pairs)
     return spans
 
