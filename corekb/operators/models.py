@@ -10,7 +10,7 @@ from __future__ import annotations
 import math
 from collections.abc import Callable
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from corekb.functions.exprs import below, draw
@@ -20,15 +20,13 @@ from corekb.scratch import staged
 def resolve_pointers(pointers: DataFrame) -> DataFrame:
     """(t, ptr) with every ptr followed to its end; an end points to itself. Walks that have ended leave the join."""
     pointers = staged(pointers)
-    ended = pointers.where("t = ptr")
-    done, open_ = ended, pointers.where("t <> ptr")
+    done, open_ = pointers.where("t = ptr"), pointers.where("t <> ptr")
     while not open_.isEmpty():
-        onward = pointers.select(F.col("t").alias("ptr"), F.col("ptr").alias("next"))
-        stepped = staged(open_.join(onward, "ptr").select("t", F.col("next").alias("ptr")))
-        pointers = staged(pointers.where("t = ptr").union(stepped))
-        met = stepped.join(ended.select(F.col("t").alias("ptr")), "ptr", "left_semi").select("t", "ptr")
-        done = done.union(met)
-        open_ = staged(stepped.join(ended.select(F.col("t").alias("ptr")), "ptr", "left_anti").select("t", "ptr"))
+        onward = done.select("t", "ptr", F.lit(True).alias("at_end")).union(open_.select("t", "ptr", F.lit(False)))
+        onward = onward.select(F.col("t").alias("ptr"), F.col("ptr").alias("next"), "at_end")
+        stepped = staged(open_.join(onward, "ptr").select("t", F.col("next").alias("ptr"), "at_end"))
+        done = done.union(stepped.where("at_end").select("t", "ptr"))
+        open_ = stepped.where("NOT at_end").select("t", "ptr")
     return done
 
 
@@ -90,8 +88,6 @@ def copying_once(edges: DataFrame, takers: DataFrame, k: int, seed: int = 42, ch
 
 
 def _by(*keys, of: list | None = None):
-    from pyspark.sql import Window
-
     return (Window.partitionBy(*of) if of else Window.partitionBy()).orderBy(*keys)
 
 
@@ -155,7 +151,7 @@ def alpha_pmf(spark: SparkSession, alpha: float, imax: int) -> DataFrame:
     and p(i) = p(i-1) (i-1) / (i + r) with r = 1 / (1 - alpha)."""
     r = 1 / (1 - alpha)
     ratios = spark.range(2, imax + 1).select(F.col("id").cast("int").alias("i"), F.log((F.col("id") - 1) / (F.col("id") + F.lit(r))).alias("ln"))
-    run = _by("i").rowsBetween(-(1 << 31), 0)
+    run = _by("i").rowsBetween(Window.unboundedPreceding, 0)
     tail = ratios.select("i", F.round(F.exp(F.sum("ln").over(run)) * (alpha / (2 - alpha)), 9).alias("p"))
     head = spark.createDataFrame([(0, round(1 - alpha, 9)), (1, round(alpha / (2 - alpha), 9))], "i int, p double")
     return head.union(tail)
