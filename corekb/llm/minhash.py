@@ -4,14 +4,14 @@ A document is the set of its distinct word shingles. Its sketch has `BUCKETS` re
 least hash in a bucket the number of leading zeros and the ten bits after them. Registers are banded; sets
 that agree in a band are candidates. Copies never meet: equal sets become one node first. Then
 
-1. star rounds: in each band bucket the members are compared with one centre (each takes the centre it shares
+1. a star round: in each band bucket the members are compared with one centre (each takes the centre it shares
    most bands with), so a bucket of any size gives a link per member and not all pairs;
-2. one closing round: buckets that still hold several components compare members of different components,
-   block by block, by the Jaccard estimate of their registers (corrected for chance agreement of
-   registers), and what the estimate does not rule out is verified.
+2. a joining round: in buckets that still hold several components each member is compared with the likeliest
+   member of each other component, by the Jaccard estimate of their registers (corrected for chance agreement);
+3. a closing round: what pairs across components are left in a bucket and the sketches do not rule out are verified, block by block.
 
 Every link is confirmed on the full sets. With 32 bands of 4 registers a pair at the threshold misses all
-bands with probability below 1e-7; the estimate's slack is over five standard deviations.
+bands with probability below 1e-7; the estimate's slack is nearly five standard deviations.
 
 Defined cases: null, empty and blank texts have no shingles and are components of their own; a text of
 fewer words than a shingle is one shingle; a null doc_id comes after all others, and a component of nulls
@@ -37,8 +37,8 @@ WIDTH = BUCKETS // BANDS
 #: Members of a block, and of a group that is verified against one text.
 BLOCK, CHUNK = 1024, 64
 #: Estimates this far under the threshold are ruled out; sets with fewer registers in use are always verified.
-SLACK, FEW = 0.2, 40
-STAR_ROUNDS = 2
+SLACK, FEW = 0.17, 40
+STAR_ROUNDS = 1
 
 
 def shingles(data: np.ndarray, bounds: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -147,9 +147,14 @@ def confirmed(pairs: DataFrame, texts: DataFrame, width: int, percent: int) -> D
     return left.unionByName(right).groupBy("a", "chunk").applyInArrow(_verify(width, percent), "a long, b long")
 
 
-def _blocks(percent: int):
-    """Pairs of members of different components that the estimate leaves, from one pair of blocks of a bucket."""
-    least = percent / 100 - SLACK
+def _blocks(percent: int, best: bool):
+    """Pairs of members of different components that the sketches leave, from one pair of blocks of a bucket; with `best`
+    only the likeliest partner of each member in each other component.
+
+    A register differs only if its bucket holds a shingle of one set alone, and linked sets have at most
+    (1 - t) / (1 + t) of both sizes together of those; so no link is lost there. The estimate rules out more where many registers are in use.
+    """
+    least, apart = percent / 100 - SLACK, (100 - percent) / (100 + percent)
 
     def run(table: pa.Table) -> pa.Table:
         one, two = table.column("one")[0].as_py(), table.column("two")[0].as_py()
@@ -159,13 +164,19 @@ def _blocks(percent: int):
         found: list[tuple[np.ndarray, np.ndarray]] = []
         for i in left:
             other = right[(comp[right] != comp[i]) & (100 * np.minimum(n[right], n[i]) >= percent * np.maximum(n[right], n[i]))]
-            if one == two:
+            if one == two and not best:
                 other = other[other > i]
             if len(other):
                 near, used = estimate(regs[i][None, :], regs[other])
-                other = other[(near >= least) | (used < FEW)]
+                differ = (regs[i][None, :] != regs[other]).sum(-1)
+                some = (differ <= apart * (n[i] + n[other]) + 1e-9) & ((near >= least) | (used < FEW))
+                other, near = other[some], near[some]
+                if best and len(other):
+                    order = np.lexsort((node[other], -near, comp[other]))
+                    first = np.concatenate([[True], np.diff(comp[other][order]) != 0])
+                    other = other[order[first]]
                 found.append((np.full(len(other), node[i]), node[other]))
-        a, b = (np.concatenate(x) if found else np.zeros(0, dtype=np.int64) for x in (zip(*found, strict=True) if found else ((), ())))
+        a, b = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (np.zeros(0, dtype=np.int64),) * 2
         return pa.table({"a": np.minimum(a, b), "b": np.maximum(a, b)})
 
     return run
@@ -189,7 +200,7 @@ def keep_one(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
 
 
 def _near_duplicates(texts: DataFrame, width: int, percent: int) -> DataFrame:
-    seen = staged(sketch(texts, width))
+    seen = staged(sketch(texts, width), free=True)
     some = seen.where("n > 0")
     # Equal sets become one node, known by its first row.
     sets = staged(some.groupBy("node", "check", "n").agg(F.min(F.struct("doc", "tag")).alias("first"), F.min("doc_id").alias("doc_id")))
@@ -197,10 +208,10 @@ def _near_duplicates(texts: DataFrame, width: int, percent: int) -> DataFrame:
     nodes = staged(some.join(heads.select("node", "doc", "tag"), ["node", "doc", "tag"]).dropDuplicates(["node", "doc", "tag"]).select("node", "n", "sketch", "bands"))
     buckets = _buckets(nodes)
     shared = buckets.groupBy("bucket").agg(F.count(F.lit(1)).alias("members")).where("members > 1").select("bucket")
-    members = staged(buckets.join(shared, "bucket"))
+    members = staged(buckets.join(shared, "bucket"), free=True)
     # The texts of all nodes that may be linked, moved once.
     place = heads.join(members.select("node").distinct(), "node").select("node", "doc", "tag")
-    held = staged(texts.join(place.hint("shuffle_hash"), ["doc", "tag"]).select("node", "text"))
+    held = staged(texts.join(place.hint("shuffle_hash"), ["doc", "tag"]).select("node", "text"), free=True)
 
     links = held.select(F.col("node").alias("a"), F.col("node").alias("b"))
     labels = links.select(F.col("a").alias("node"), F.col("b").alias("component"))
@@ -216,15 +227,17 @@ def _near_duplicates(texts: DataFrame, width: int, percent: int) -> DataFrame:
         links = links.unionByName(found)
         labels = components(links)
 
-    split = members.join(labels, "node")
-    kinds = split.groupBy("bucket").agg(F.count(F.lit(1)).alias("members"), F.min("component").alias("least"), F.max("component").alias("most"), F.bit_xor(F.xxhash64("node")).alias("who"))
-    # Bands in which the same members meet are looked at once.
-    left = kinds.where("least != most").groupBy("members", "who").agg(F.min("bucket").alias("bucket")).select("bucket", F.ceil(F.col("members") / BLOCK).cast("int").alias("blocks"))
-    rows = split.join(left, "bucket").join(nodes.select("node", "sketch"), "node").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-    dealt = rows.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("bucket", F.least("block", "with").alias("one"), F.greatest("block", "with").alias("two"), "block", "node", "component", "n", "sketch")
-    rest = dealt.groupBy("bucket", "one", "two").applyInArrow(_blocks(percent), "a long, b long").distinct()
-    links = links.unionByName(staged(confirmed(staged(rest), held, width, percent)))
-    labels = components(links)
+    for best in (True, False):
+        split = members.join(labels, "node")
+        kinds = split.groupBy("bucket").agg(F.count(F.lit(1)).alias("members"), F.min("component").alias("least"), F.max("component").alias("most"), F.bit_xor(F.xxhash64("node")).alias("who"))
+        # Bands in which the same members meet are looked at once.
+        left = kinds.where("least != most").groupBy("members", "who").agg(F.min("bucket").alias("bucket")).select("bucket", F.ceil(F.col("members") / BLOCK).cast("int").alias("blocks"))
+        rows = split.join(left, "bucket").join(nodes.select("node", "sketch"), "node").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+        dealt = rows.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("bucket", F.least("block", "with").alias("one"), F.greatest("block", "with").alias("two"), "block", "node", "component", "n", "sketch")
+        rest = staged(dealt.groupBy("bucket", "one", "two").applyInArrow(_blocks(percent, best), "a long, b long").distinct())
+        found = staged(confirmed(rest, held, width, percent), free=True)
+        links = links.unionByName(found)
+        labels = components(links)
 
     named = heads.join(labels, "node", "left").withColumn("component", F.coalesce("component", "node"))
     least = named.groupBy("component").agg(F.min("doc_id").alias("component_id"))
