@@ -25,7 +25,7 @@ def same_sketch(pages: DataFrame, width: int = 5, size: int = 8) -> DataFrame:
 
     Pages without words are no copies of each other.
     """
-    digests = shingle(pages, width).select("page_id", F.slice(F.array_sort(F.transform("shingles", lambda s: F.md5(s))), 1, size).alias("least"))
+    digests = shingle(pages, width).select("page_id", F.slice(F.sort_array(F.transform("shingles", lambda s: F.md5(s))), 1, size).alias("least"))
     sketch = digests.select("page_id", F.when(F.size("least") > 0, F.md5(F.concat_ws("", "least"))).otherwise(F.concat(F.lit("page "), F.col("page_id").cast("string"))).alias("sketch"))
     keepers = sketch.groupBy("sketch").agg(F.min("page_id").alias("keeper"))
     return sketch.join(keepers, "sketch").select("page_id", "keeper")
