@@ -6,12 +6,16 @@ that agree in a band are candidates. Copies never meet: equal sets become one no
 
 1. a star round: in each band bucket the members are compared with one centre (each takes the centre it shares
    most bands with), so a bucket of any size gives a link per member and not all pairs;
-2. a joining round: in buckets that still hold several components each member is compared with the likeliest
-   member of each other component, by the Jaccard estimate of their registers (corrected for chance agreement);
+2. a joining round: in buckets that still hold several components each member is compared with the
+   likeliest member of any other component, by the Jaccard estimate of their registers (corrected for chance agreement);
 3. a closing round: what pairs across components are left in a bucket and the sketches do not rule out are verified, block by block.
 
+Beside its registers a set keeps `BITS` parity bits (each shingle flips one). Two sets differ in at least as many
+shingles as parity bits, so rounds 2 and 3 also rule out pairs with more differing bits than linked sets can have
+differing shingles, which is tight where 128 registers are coarse: sets of some hundred shingles with a long passage in common.
+
 Every link is confirmed on the full sets. With 32 bands of 4 registers a pair at the threshold misses all
-bands with probability below 1e-7; the estimate's slack is nearly five standard deviations.
+bands with probability below 1e-7; the estimate's slack is nearly five standard deviations, that of the parity bits six.
 
 Defined cases: null, empty and blank texts have no shingles and are components of their own; a text of
 fewer words than a shingle is one shingle; a null doc_id comes after all others, and a component of nulls
@@ -31,14 +35,17 @@ from corekb.llm import scan
 from corekb.llm.anchors import key_columns, keyed
 from corekb.llm.common import staged
 from corekb.operators.components import components
+from corekb.scratch import release
 
 BUCKETS, BANDS, MANTISSA = 128, 32, 10
 WIDTH = BUCKETS // BANDS
 #: Members of a block, and of a group that is verified against one text.
-BLOCK, CHUNK = 1024, 64
+BLOCK, CHUNK = 4096, 64
 #: Estimates this far under the threshold are ruled out; sets with fewer registers in use are always verified.
 SLACK, FEW = 0.17, 40
 STAR_ROUNDS = 1
+#: Parity bits of a set, and standard deviations by which they may be off where they are too many to be a bound.
+BITS, BITS_SLACK, FOLD = 2048, 6, 4
 
 
 def shingles(data: np.ndarray, bounds: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -75,6 +82,26 @@ def registers(row: np.ndarray, names: np.ndarray, n: int) -> np.ndarray:
     return out
 
 
+def parities(row: np.ndarray, names: np.ndarray, n: int) -> np.ndarray:
+    """Parity bits of n sets, packed; (row, names) in order."""
+    out = np.zeros((n, BITS // 8), dtype=np.uint8)
+    bit = (scan.mix(names * scan.BASES[0]) >> np.uint64(65 - BITS.bit_length())).astype(np.int64)
+    for a in range(0, n, 4096):
+        b = min(a + 4096, n)
+        i, j = np.searchsorted(row, (a, b))
+        flat = np.bincount((row[i:j] - a) * BITS + bit[i:j], minlength=(b - a) * BITS) & 1
+        out[a:b] = np.packbits(flat.astype(bool).reshape(b - a, BITS), axis=1)
+    return out
+
+
+def most_bits(total: np.ndarray, percent: int, bits: int = BITS) -> np.ndarray:
+    """Parity bits, of `bits`, in which linked sets of `total` shingles together may differ."""
+    apart = (100 - percent) / (100 + percent) * total
+    flat = np.exp(-2 * apart / bits)
+    likely = bits / 2 * (1 - flat) + BITS_SLACK * np.sqrt(bits / 4 * (1 - flat * flat))
+    return np.minimum(apart, likely) + 1e-9
+
+
 def estimate(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Jaccard estimates of sketches, and the number of registers in use in either."""
     used = ((a > 0) | (b > 0)).sum(-1)
@@ -84,7 +111,7 @@ def estimate(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 def sketch(texts: DataFrame, width: int) -> DataFrame:
-    """(doc_id, doc, tag, n, node, check, sketch, bands) of keyed texts: node and check name the set."""
+    """(doc_id, doc, tag, n, node, check, sketch, parity) of keyed texts: node and check name the set."""
     kind = texts.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -97,25 +124,24 @@ def sketch(texts: DataFrame, width: int) -> DataFrame:
                 upto = [np.concatenate([np.zeros(1, dtype=np.uint64), np.cumsum(scan.mix(names * odd))]) for odd in scan.BASES]
                 node, check = ((u[cuts[1:]] - u[cuts[:-1]]).view(np.int64) for u in upto)
                 regs = registers(row, names, b - a)
-                bands = scan.mix(regs.view(np.uint64) * scan.BASES[0] + np.arange(BANDS, dtype=np.uint64) * scan.BASES[1])
-                bands[regs.view(np.uint64) == 0] = 0
                 columns = [batch.column(k).slice(a, b - a) for k in (0, 2, 3)]
-                columns += [pa.array(n.astype(np.int64)), pa.array(node), pa.array(check), pa.array([r.tobytes() for r in regs], pa.binary()), pa.array([x.tobytes() for x in bands], pa.binary())]
-                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "doc", "tag", "n", "node", "check", "sketch", "bands"])
+                columns += [pa.array(n.astype(np.int64)), pa.array(node), pa.array(check), pa.array([r.tobytes() for r in regs], pa.binary()), pa.array([x.tobytes() for x in parities(row, names, b - a)], pa.binary())]
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "doc", "tag", "n", "node", "check", "sketch", "parity"])
 
-    return texts.mapInArrow(run, f"doc_id {kind}, doc long, tag int, n long, node long, check long, sketch binary, bands binary")
+    return texts.mapInArrow(run, f"doc_id {kind}, doc long, tag int, n long, node long, check long, sketch binary, parity binary")
 
 
 def _buckets(nodes: DataFrame) -> DataFrame:
-    """(bucket, node, n): one row for each band in use."""
+    """(bucket, node): one row for each band in use."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            bands = np.frombuffer(b"".join(batch.column(2).to_pylist()), dtype=np.int64).reshape(-1, BANDS)
-            which, band = np.nonzero(bands)
-            yield pa.RecordBatch.from_arrays([pa.array(bands[which, band]), batch.column(0).take(pa.array(which)), batch.column(1).take(pa.array(which))], names=["bucket", "node", "n"])
+            regs = np.frombuffer(b"".join(batch.column(1).to_pylist()), dtype=np.uint64).reshape(-1, BANDS)
+            bands = scan.mix(regs * scan.BASES[0] + np.arange(BANDS, dtype=np.uint64) * scan.BASES[1]).view(np.int64)
+            which, band = np.nonzero(regs)
+            yield pa.RecordBatch.from_arrays([pa.array(bands[which, band]), batch.column(0).take(pa.array(which))], names=["bucket", "node"])
 
-    return nodes.select("node", "n", "bands").mapInArrow(run, "bucket long, node long, n long")
+    return nodes.select("node", "sketch").mapInArrow(run, "bucket long, node long")
 
 
 def _verify(width: int, percent: int):
@@ -147,34 +173,69 @@ def confirmed(pairs: DataFrame, texts: DataFrame, width: int, percent: int) -> D
     return left.unionByName(right).groupBy("a", "chunk").applyInArrow(_verify(width, percent), "a long, b long")
 
 
+def _near(one: tuple, two: tuple, percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """Whether the sketches of sets (n, registers, parity bits) leave a link possible, and the Jaccard estimates.
+
+    A register differs only if its bucket holds a shingle of one set alone, and a parity bit only if a shingle of one
+    set alone has it; linked sets have at most (1 - t) / (1 + t) of both sizes together of those, so no link is lost there.
+    The estimate rules out more where many registers are in use.
+    """
+    (n, regs, bits), (m, others, other_bits) = one, two
+    near, used = estimate(regs, others)
+    some = (regs != others).sum(-1) <= (100 - percent) / (100 + percent) * (n + m) + 1e-9
+    some &= np.bitwise_count(bits ^ other_bits).sum(-1) <= most_bits(n + m, percent)
+    return some & ((near >= percent / 100 - SLACK) | (used < FEW)), near
+
+
+def _sketches(table, n: str = "n", sketch: str = "sketch", parity: str = "parity") -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    packed = [np.frombuffer(b"".join(table.column(name).to_pylist()), dtype=np.uint64).reshape(table.num_rows, -1) for name in (sketch, parity)]
+    return table.column(n).to_numpy(), packed[0].view(np.uint16), packed[1]
+
+
+def _likely(pairs: DataFrame, nodes: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) that the sketches leave."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            some, _ = _near(_sketches(batch), _sketches(batch, "n2", "sketch2", "parity2"), percent)
+            yield batch.select(["a", "b"]).filter(pa.array(some))
+
+    own = nodes.select(F.col("node").alias("a"), "n", "sketch", "parity")
+    other = nodes.select(F.col("node").alias("b"), F.col("n").alias("n2"), F.col("sketch").alias("sketch2"), F.col("parity").alias("parity2"))
+    return pairs.join(own, "a").join(other, "b").select("a", "b", "n", "sketch", "parity", "n2", "sketch2", "parity2").mapInArrow(run, "a long, b long")
+
+
 def _blocks(percent: int, best: bool):
     """Pairs of members of different components that the sketches leave, from one pair of blocks of a bucket; with `best`
-    only the likeliest partner of each member in each other component.
+    only the likeliest partner of each member.
 
-    A register differs only if its bucket holds a shingle of one set alone, and linked sets have at most
-    (1 - t) / (1 + t) of both sizes together of those; so no link is lost there. The estimate rules out more where many registers are in use.
+    Members stand by size, so those that can be linked with one are a slice; parity bits folded to a quarter are looked at
+    first (folding gives the parity bits of a shorter sketch), against the bound of the largest in the slice.
     """
-    least, apart = percent / 100 - SLACK, (100 - percent) / (100 + percent)
 
     def run(table: pa.Table) -> pa.Table:
+        table = table.sort_by([("n", "ascending"), ("node", "ascending")])
         one, two = table.column("one")[0].as_py(), table.column("two")[0].as_py()
-        block, node, comp, n = (table.column(x).to_numpy() for x in ("block", "node", "component", "n"))
-        regs = np.frombuffer(b"".join(table.column("sketch").to_pylist()), dtype=np.uint16).reshape(-1, BUCKETS)
+        block, node, comp = (table.column(x).to_numpy() for x in ("block", "node", "component"))
+        n, regs, bits = _sketches(table)
+        folded = np.bitwise_xor.reduce(bits.reshape(len(bits), FOLD, -1), axis=1)
         left, right = np.flatnonzero(block == one), np.flatnonzero(block == two)
+        sizes, comps, across = n[right], comp[right], np.ascontiguousarray(folded[right].T)
+        low, high = np.searchsorted(sizes, -(-percent * n[left] // 100)), np.searchsorted(sizes, 100 * n[left] // percent, side="right")
+        if one == two and not best:
+            low = np.maximum(low, np.arange(len(left)) + 1)
+        most = most_bits(n[left] + sizes[np.clip(high - 1, 0, None)], percent, BITS // FOLD) if len(right) else low
         found: list[tuple[np.ndarray, np.ndarray]] = []
-        for i in left:
-            other = right[(comp[right] != comp[i]) & (100 * np.minimum(n[right], n[i]) >= percent * np.maximum(n[right], n[i]))]
-            if one == two and not best:
-                other = other[other > i]
+        for i, a, b, limit in zip(left, low, high, most, strict=True):
+            if a >= b:
+                continue
+            differ = np.bitwise_count(across[:, a:b] ^ folded[i][:, None]).sum(0, dtype=np.uint16)
+            other = right[a:b][(differ <= limit) & (comps[a:b] != comp[i])]
             if len(other):
-                near, used = estimate(regs[i][None, :], regs[other])
-                differ = (regs[i][None, :] != regs[other]).sum(-1)
-                some = (differ <= apart * (n[i] + n[other]) + 1e-9) & ((near >= least) | (used < FEW))
+                some, near = _near((n[i], regs[i], bits[i]), (n[other], regs[other], bits[other]), percent)
                 other, near = other[some], near[some]
                 if best and len(other):
-                    order = np.lexsort((node[other], -near, comp[other]))
-                    first = np.concatenate([[True], np.diff(comp[other][order]) != 0])
-                    other = other[order[first]]
+                    other = other[np.lexsort((node[other], -near))[:1]]
                 found.append((np.full(len(other), node[i]), node[other]))
         a, b = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (np.zeros(0, dtype=np.int64),) * 2
         return pa.table({"a": np.minimum(a, b), "b": np.maximum(a, b)})
@@ -205,7 +266,7 @@ def _near_duplicates(texts: DataFrame, width: int, percent: int) -> DataFrame:
     # Equal sets become one node, known by its first row.
     sets = staged(some.groupBy("node", "check", "n").agg(F.min(F.struct("doc", "tag")).alias("first"), F.min("doc_id").alias("doc_id")))
     heads = sets.select("node", "doc_id", "first.doc", "first.tag")
-    nodes = staged(some.join(heads.select("node", "doc", "tag"), ["node", "doc", "tag"]).dropDuplicates(["node", "doc", "tag"]).select("node", "n", "sketch", "bands"))
+    nodes = staged(some.join(heads.select("node", "doc", "tag"), ["node", "doc", "tag"]).dropDuplicates(["node", "doc", "tag"]).select("node", "n", "sketch", "parity"))
     buckets = _buckets(nodes)
     shared = buckets.groupBy("bucket").agg(F.count(F.lit(1)).alias("members")).where("members > 1").select("bucket")
     members = staged(buckets.join(shared, "bucket"), free=True)
@@ -217,13 +278,13 @@ def _near_duplicates(texts: DataFrame, width: int, percent: int) -> DataFrame:
     labels = links.select(F.col("a").alias("node"), F.col("b").alias("component"))
     for turn in range(STAR_ROUNDS):
         # In each bucket one centre, of the component that is commonest there; from the second round on only where several components are left.
-        split = members.join(labels, "node")
+        split = members.join(labels.join(nodes.select("node", "n"), "node"), "node")
         by_comp = split.groupBy("bucket", "component").agg(F.count(F.lit(1)).alias("size"), F.min(F.struct(F.xxhash64("node", "bucket", F.lit(turn)), "node", "n")).alias("pick"))
         centres = by_comp.groupBy("bucket").agg(F.max(F.struct("size", "component", "pick")).alias("top"), F.count(F.lit(1)).alias("comps")).where("comps > 1")
         centres = centres.select("bucket", F.col("top.component").alias("of"), F.col("top.pick.node").alias("a"), F.col("top.pick.n").alias("an"))
         pairs = split.join(centres, "bucket").where("component != of and 100 * least(n, an) >= " + f"{percent} * greatest(n, an)").groupBy("node", "a").agg(F.count(F.lit(1)).alias("agree"))
         best = pairs.groupBy(F.col("node").alias("b")).agg(F.max_by("a", F.struct("agree", "a")).alias("a"))
-        found = staged(confirmed(staged(best.select("a", "b")), held, width, percent))
+        found = staged(confirmed(staged(_likely(best.select("a", "b"), nodes, percent), free=True), held, width, percent), free=True)
         links = links.unionByName(found)
         labels = components(links)
 
@@ -232,12 +293,16 @@ def _near_duplicates(texts: DataFrame, width: int, percent: int) -> DataFrame:
         kinds = split.groupBy("bucket").agg(F.count(F.lit(1)).alias("members"), F.min("component").alias("least"), F.max("component").alias("most"), F.bit_xor(F.xxhash64("node")).alias("who"))
         # Bands in which the same members meet are looked at once.
         left = kinds.where("least != most").groupBy("members", "who").agg(F.min("bucket").alias("bucket")).select("bucket", F.ceil(F.col("members") / BLOCK).cast("int").alias("blocks"))
-        rows = split.join(left, "bucket").join(nodes.select("node", "sketch"), "node").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-        dealt = rows.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("bucket", F.least("block", "with").alias("one"), F.greatest("block", "with").alias("two"), "block", "node", "component", "n", "sketch")
-        rest = staged(dealt.groupBy("bucket", "one", "two").applyInArrow(_blocks(percent, best), "a long, b long").distinct())
+        rows = split.join(left, "bucket").join(nodes.select("node", "n", "sketch", "parity"), "node").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+        dealt = rows.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("bucket", F.least("block", "with").alias("one"), F.greatest("block", "with").alias("two"), "block", "node", "component", "n", "sketch", "parity")
+        rest = staged(dealt.groupBy("bucket", "one", "two").applyInArrow(_blocks(percent, best), "a long, b long").distinct(), free=True)
+        if rest.isEmpty():
+            break
         found = staged(confirmed(rest, held, width, percent), free=True)
-        links = links.unionByName(found)
-        labels = components(links)
+        if not found.isEmpty():
+            links = links.unionByName(found)
+            labels = components(links)
+    release(members, held, nodes)
 
     named = heads.join(labels, "node", "left").withColumn("component", F.coalesce("component", "node"))
     least = named.groupBy("component").agg(F.min("doc_id").alias("component_id"))

@@ -5,6 +5,7 @@ import random
 import re
 from collections import Counter
 
+import numpy as np
 import pytest
 
 from corekb.llm import chat, classifier, decontamination, fm_dedup, lm_scoring, minhash, mixing, pii, quality_rules, suffix_dedup
@@ -127,6 +128,40 @@ def test_near_duplicates(spark, texts):
     assert minhash.near_duplicates(empty(spark)).count() == 0
 
 
+def test_sketches_leave_every_linked_pair():
+    rng = np.random.default_rng(3)
+    for size in (1, 4, 30, 300, 3000, 30000):
+        for _ in range(20):
+            common = rng.integers(0, 1 << 63, max(1, round(size * 8 / 9)), dtype=np.uint64) * np.uint64(2)
+            spare = max(0, (len(common) // 4)) // 2
+            sets = [np.unique(np.concatenate([common, rng.integers(0, 1 << 63, spare, dtype=np.uint64) * np.uint64(2) + np.uint64(k)])) for k in (0, 1)]
+            row, names = np.repeat([0, 1], [len(x) for x in sets]), np.concatenate(sets)
+            n, regs, bits = np.array([len(x) for x in sets]), minhash.registers(row, names, 2), minhash.parities(row, names, 2).view(np.uint64)
+            assert np.bitwise_count(bits[0] ^ bits[1]).sum() <= len(np.setxor1d(*sets))
+            assert minhash._near((n[:1], regs[:1], bits[:1]), (n[1:], regs[1:], bits[1:]), 80)[0].all()
+
+
+def test_chains_behind_a_frequent_passage(spark):
+    """Texts with a long passage in common that are not linked, and a chain of texts in which only neighbours are."""
+    rng = random.Random(11)
+    prose = lambda n: [f"w{rng.randrange(10**6)}" for _ in range(n)]
+    passage, chain = prose(90), prose(160)
+    out = {k: " ".join(passage + prose(24)) for k in range(60)}
+    for k in range(60, 90):
+        out[k] = " ".join(passage + chain)
+        at = 90 + (k - 60) * 5 % 155
+        chain[at - 90 : at - 85] = prose(5)
+    sets = {k: {tuple(w[i : i + 4]) for i in range(len(w) - 3)} for k, w in ((k, t.split()) for k, t in out.items())}
+    label = {k: k for k in sets}
+    for a in sets:
+        for b in sets:
+            if 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
+                old, new = max(label[a], label[b]), min(label[a], label[b])
+                label = {k: new if x == old else x for k, x in label.items()}
+    assert len(set(label.values())) == 61
+    assert {r.doc_id: r.component_id for r in minhash.near_duplicates(frame(spark, out)).collect()} == label
+
+
 def test_decontamination(spark, texts, monkeypatch):
     items = {"a": " ".join((texts[7] or "").split(" ")[3:30]), "b": "only four plain words", "c": None, "d": "...", "e": " ".join(texts[8].split(" ")[:13])}
     docs = texts | {40: "before only FOUR plain, words after", 41: "only four plain"}
