@@ -268,7 +268,8 @@ def _(s, d):
     return edges.join(one, "src", "left_semi").groupBy("dst").agg(F.count(F.lit(1)).alias("n"))
 
 
-query("naive_c22", "SELECT count(*) AS n_cores FROM (WITH e AS (SELECT * FROM " + G5 + " WHERE src < 12 AND dst < 25) SELECT a.src, b.src, a.dst, c.dst FROM e a, e b, e c, e d WHERE a.src < b.src AND a.dst < c.dst AND b.dst = a.dst AND c.src = a.src AND d.src = b.src AND d.dst = c.dst)")(lambda s, d: M.naive_cores(G.user_key(s, d).where("src < 12 AND dst < 25"), 2, 2))
+BRAND_SIZES = "SELECT DISTINCT p_brand AS src, p_size AS dst FROM part WHERE p_brand IS NOT NULL AND p_size IS NOT NULL"
+query("naive_c22", "SELECT count(*) AS n_cores FROM (WITH e AS (" + BRAND_SIZES + ") SELECT a.src, b.src, a.dst, c.dst FROM e a, e b, e c, e d WHERE a.src < b.src AND a.dst < c.dst AND b.dst = a.dst AND c.src = a.src AND d.src = b.src AND d.dst = c.dst)")(lambda s, d: M.naive_cores(G.read(s, d, "part").selectExpr("p_brand AS src", "p_size AS dst").dropna().distinct(), 2, 2))
 
 
 # Other shapes.

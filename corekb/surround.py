@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import tempfile
+import uuid
 
 from pyspark.sql import Window
 from pyspark.sql import functions as F
@@ -73,10 +73,9 @@ def _(s, d):
     return e.withColumn("view_id", F.last(F.when(F.col("event_type") == "view", F.col("event_id")), ignorenulls=True).over(before)).where("event_type = 'purchase'").select("event_id", "view_id")
 
 
-@query("fn_array", "SELECT o_orderkey, array_to_string(list_sort(list(DISTINCT l_partkey)), ',') AS parts, len(list(DISTINCT l_suppkey)) AS suppliers FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE o_orderkey < 500 GROUP BY o_orderkey")
+@query("fn_array", "SELECT o_orderkey, array_to_string(list_sort(list(DISTINCT l_partkey)), ',') AS parts, len(list(DISTINCT l_suppkey)) AS suppliers FROM orders JOIN lineitem ON l_orderkey = o_orderkey GROUP BY o_orderkey")
 def _(s, d):
-    li = _t(s, d, "lineitem").where("l_orderkey < 500")
-    o = _t(s, d, "orders").where("o_orderkey < 500").join(li, F.col("l_orderkey") == F.col("o_orderkey"))
+    o = _t(s, d, "orders").join(_t(s, d, "lineitem"), F.col("l_orderkey") == F.col("o_orderkey"))
     return o.groupBy("o_orderkey").agg(F.concat_ws(",", F.array_sort(F.collect_set("l_partkey")).cast("array<string>")).alias("parts"), F.size(F.collect_set("l_suppkey")).cast("long").alias("suppliers"))
 
 
@@ -112,10 +111,9 @@ def _(s, d):
 
 # Streams: run to the end of the given files, and compared with the batch form.
 def _streamed(s, build, d, mode="append"):
-    root = tempfile.mkdtemp(dir=None if "://" in scratch_root(s) else scratch_root(s))
-    name = "stream_" + root.rsplit("/", 1)[-1].replace("-", "_").replace(".", "_")
+    name = f"stream_{uuid.uuid4().hex}"
     events = s.readStream.schema(T.EVENTS).parquet(f"{d}/events.parquet*")
-    build(events).writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).option("checkpointLocation", f"{root}/state").start().awaitTermination()
+    build(events).writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).option("checkpointLocation", f"{scratch_root(s)}/corekb-{name}").start().awaitTermination()
     return s.table(name)
 
 
