@@ -5,9 +5,9 @@ symbols. Equal windows are owned at the same offset, so only owners need to meet
 2/(spread+1) of all positions. For an owner `a` the windows it owns start at a-high .. a-low; the stretch
 a .. a+length-spread+1 lies in all of them, and a-high .. a-low+length holds them all.
 
-A document is known by `doc` (its doc_id, the least long for null) and a 16-bit tag of its text, so rows
+A document is known by `doc` (its doc_id, the least long for null) and `tag`, a 64-bit hash of its text, so rows
 that share a doc_id with different texts stay apart, and rows equal in both are one document.
-A position is packed into one long: its place, then high, low and the tag.
+A position is packed into one long: its place, then high and low.
 """
 
 from __future__ import annotations
@@ -61,7 +61,7 @@ def owners(hashes: np.ndarray, n_windows: int, spread: int) -> tuple[np.ndarray,
 def key_columns() -> tuple[Column, Column]:
     """doc and tag of a row with doc_id and text."""
     text = F.coalesce(F.col("text"), F.lit(""))
-    return F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))), F.xxhash64(text).bitwiseAND(F.lit(0xFFFF)).cast("int")
+    return F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))), F.xxhash64(text)
 
 
 def keyed(docs: DataFrame) -> DataFrame:
@@ -70,23 +70,23 @@ def keyed(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), doc.alias("doc"), tag.alias("tag"))
 
 
-def pack(place: np.ndarray, low: np.ndarray, high: np.ndarray, tag: int) -> np.ndarray:
-    return (place << 30) | (high << 23) | (low << 16) | tag
+def pack(place: np.ndarray, low: np.ndarray, high: np.ndarray) -> np.ndarray:
+    return (place << 14) | (high << 7) | low
 
 
 def unpack(at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(place, low, high)"""
-    return at >> 30, (at >> 16) & 127, (at >> 23) & 127
+    return at >> 14, at & 127, (at >> 7) & 127
 
 
 #: Python twins of unpack() for columns.
-PLACE, LOW, HIGH, TAG = "shiftright(at, 30)", "shiftright(at, 16) & 127", "shiftright(at, 23) & 127", "cast(at & 65535 as int)"
+PLACE, LOW, HIGH = "shiftright(at, 14)", "at & 127", "shiftright(at, 7) & 127"
 
 Symbols = Callable[[np.ndarray, np.ndarray], tuple[np.ndarray, np.ndarray, np.ndarray]]
 
 
 def positions(docs: DataFrame, symbols: Symbols, length: int, spread: int, gram: int) -> DataFrame:
-    """(doc, at, inner, outer) of the owners in each text of keyed(docs).
+    """(doc, tag, at, inner, outer) of the owners in each text of keyed(docs).
 
     `symbols` turns a group of texts into (values, hashes of symbols, bounds of rows in symbols). inner
     names the stretch in all windows of the owner, outer the stretch that holds them all, and how they lie.
@@ -110,11 +110,11 @@ def positions(docs: DataFrame, symbols: Symbols, length: int, spread: int, gram:
                     here = place + first
                     inner = sums.of(here, here + length - spread + 1)
                     outer = scan.mix(sums.of(here - high, here - low + length) ^ (high * 128 + low).astype(np.uint64))
-                    out.append((np.full(len(place), docs[a + k]), pack(place, low, high, int(tags[a + k])), inner.view(np.int64), outer.view(np.int64)))
+                    out.append((np.full(len(place), docs[a + k]), np.full(len(place), tags[a + k]), pack(place, low, high), inner.view(np.int64), outer.view(np.int64)))
                 if out:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names=["doc", "at", "inner", "outer"])
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names=["doc", "tag", "at", "inner", "outer"])
 
-    return docs.select("text", "doc", "tag").mapInArrow(run, "doc long, at long, inner long, outer long")
+    return docs.select("text", "doc", "tag").mapInArrow(run, "doc long, tag long, at long, inner long, outer long")
 
 
 def ranked_again(found: DataFrame, *key: str) -> DataFrame:

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from corekb.llm import scan
-from corekb.llm.anchors import HIGH, LOW, PLACE, TAG, keyed, pack, positions, ranked_again, unpack
+from corekb.llm.anchors import HIGH, LOW, PLACE, keyed, pack, positions, ranked_again, unpack
 from corekb.llm.suffix_dedup import cover
 from corekb.scratch import release, staged
 
@@ -138,7 +138,7 @@ class FMIndex:
         return size, first
 
 
-def later_windows(hashes: np.ndarray, sizes: np.ndarray, docs: np.ndarray, at: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
+def later_windows(hashes: np.ndarray, sizes: np.ndarray, docs: np.ndarray, tags: np.ndarray, at: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
     """(stretch, start in the text) of each window of the stretches that also starts earlier in another one."""
     index = FMIndex(hashes, sizes)
     place, low, high = unpack(at)
@@ -149,13 +149,13 @@ def later_windows(hashes: np.ndarray, sizes: np.ndarray, docs: np.ndarray, at: n
     size, row = index.statistics(index.starts[which] + step + length, length)
     whole = np.flatnonzero(size == length)
     which, start, row = which[whole], start[whole], row[whole]
-    order = np.lexsort((at[which] & 0xFFFF, start, docs[which], row))
+    order = np.lexsort((tags[which], start, docs[which], row))
     later = order[1:][row[order[1:]] == row[order[:-1]]]
     return which[later], start[later]
 
 
 def _stretches(length: int, single: bool):
-    """(key, doc, at, words) of each given position of a text: the words that all its windows are made of, or those of each window."""
+    """(key, doc, tag, at, words) of each given position of a text: the words that all its windows are made of, or those of each window."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -169,10 +169,10 @@ def _stretches(length: int, single: bool):
                     size = high - low + 1
                     offset = np.repeat(high, size) - np.arange(int(size.sum())) + np.repeat(np.cumsum(size) - size, size)
                     place = np.repeat(place, size)
-                    at, low, high = pack(place, offset, offset, int(at[0]) & 0xFFFF), offset, offset
+                    at, low, high = pack(place, offset, offset), offset, offset
                     key = scan.Sums(hashes).of(place - offset, place - offset + length).view(np.int64)
                 words = [hashes[a:b].tobytes() for a, b in zip((place - high).tolist(), (place - low + length).tolist(), strict=True)]
-                yield pa.RecordBatch.from_arrays([pa.array(key), batch.column(2).take(pa.array([k] * len(at))), pa.array(at), pa.array(words, pa.binary())], names=["key", "doc", "at", "words"])
+                yield pa.RecordBatch.from_arrays([pa.array(key), *[batch.column(c).take(pa.array([k] * len(at))) for c in (2, 3)], pa.array(at), pa.array(words, pa.binary())], names=["key", "doc", "tag", "at", "words"])
 
     return run
 
@@ -182,9 +182,9 @@ def _search(length: int):
         words = table.column("words").combine_chunks().to_pylist()
         hashes = np.frombuffer(b"".join(words), dtype=np.uint64)
         sizes = np.array([len(w) // 8 for w in words], dtype=np.int64)
-        docs, at = table.column("doc").to_numpy(), table.column("at").to_numpy()
-        which, start = later_windows(hashes, sizes, docs, at, length)
-        return pa.table({"doc": docs[which], "tag": (at[which] & 0xFFFF).astype(np.int32), "start": start, "end": start + length})
+        docs, tags, at = (table.column(x).to_numpy() for x in ("doc", "tag", "at"))
+        which, start = later_windows(hashes, sizes, docs, tags, at, length)
+        return pa.table({"doc": docs[which], "tag": tags[which], "start": start, "end": start + length})
 
     return run
 
@@ -193,24 +193,24 @@ def later_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD) ->
     """(doc, tag, spans): stretches (start, end), in words, of windows whose words also start earlier; they may overlap."""
     texts = keyed(docs)
     alive = staged(ranked_again(positions(texts, _words, length, spread, 1), "inner"), free=True)
-    pairs = staged(alive.groupBy("inner", "outer").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "at")).alias("first")), free=True)
-    place = [F.expr(TAG).alias("tag"), F.expr(f"{PLACE} - ({HIGH})").alias("start"), F.expr(f"{PLACE} - ({LOW}) + {length}").alias("end")]
+    pairs = staged(alive.groupBy("inner", "outer").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "at", "tag")).alias("first")), free=True)
+    place = ["tag", F.expr(f"{PLACE} - ({HIGH})").alias("start"), F.expr(f"{PLACE} - ({LOW}) + {length}").alias("end")]
     met = alive.join(pairs.where("n > 1").select("inner", "outer", "first"), ["inner", "outer"])
-    full = met.where((F.col("doc") != F.col("first.doc")) | (F.col("at") != F.col("first.at"))).select("doc", *place)
+    full = met.where((F.col("doc") != F.col("first.doc")) | (F.col("at") != F.col("first.at")) | (F.col("tag") != F.col("first.tag"))).select("doc", *place)
     kinds = pairs.groupBy("inner").count().where("count > 1").select("inner", (F.col("count") > HOT).alias("hot"))
-    parting = staged(pairs.join(kinds, "inner").select("inner", "hot", "first.doc", "first.at"), free=True)
+    parting = staged(pairs.join(kinds, "inner").select("inner", "hot", "first.doc", "first.tag", "first.at"), free=True)
 
     def stretches(chosen: DataFrame, single: bool) -> DataFrame:
-        owned = chosen.withColumn("tag", F.expr(TAG)).groupBy("doc", "tag").agg(F.collect_list(F.struct("at", "inner")).alias("owned"))
-        held = texts.join(owned.hint("shuffle_hash"), ["doc", "tag"]).select("text", "owned", "doc")
-        return held.mapInArrow(_stretches(length, single), "key long, doc long, at long, words binary")
+        owned = chosen.groupBy("doc", "tag").agg(F.collect_list(F.struct("at", "inner")).alias("owned"))
+        held = texts.join(owned.hint("shuffle_hash"), ["doc", "tag"]).select("text", "owned", "doc", "tag")
+        return held.mapInArrow(_stretches(length, single), "key long, doc long, tag long, at long, words binary")
 
     counts = {r[0]: r[1] for r in parting.groupBy("hot").count().collect()}
     shards = max(1, -(-counts.get(False, 0) // SHARD))
     dealt = stretches(parting.where("not hot"), False).withColumn("shard", F.pmod(F.xxhash64("key"), F.lit(shards)))
-    later = full.unionByName(dealt.groupBy("shard").applyInArrow(_search(length), "doc long, tag int, start long, end long"))
+    later = full.unionByName(dealt.groupBy("shard").applyInArrow(_search(length), "doc long, tag long, start long, end long"))
     if counts.get(True):
-        windows = stretches(parting.where("hot"), True).select("key", "words", "doc", "at", F.expr(f"{PLACE} - ({LOW})").alias("start"), F.expr(TAG).alias("tag"))
+        windows = stretches(parting.where("hot"), True).select("key", "words", "doc", "tag", F.expr(f"{PLACE} - ({LOW})").alias("start"))
         earliest = windows.groupBy("key", "words").agg(F.min(F.struct("doc", "start", "tag")).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
         again = windows.join(earliest, ["key", "words"]).where(F.struct("doc", "start", "tag") != F.col("first"))
         later = later.unionByName(again.select("doc", "tag", "start", (F.col("start") + length).alias("end")))

@@ -128,7 +128,7 @@ def sketch(texts: DataFrame, width: int) -> DataFrame:
                 columns += [pa.array(n.astype(np.int64)), pa.array(node), pa.array(check), pa.array([r.tobytes() for r in regs], pa.binary()), pa.array([x.tobytes() for x in parities(row, names, b - a)], pa.binary())]
                 yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "doc", "tag", "n", "node", "check", "sketch", "parity"])
 
-    return texts.mapInArrow(run, f"doc_id {kind}, doc long, tag int, n long, node long, check long, sketch binary, parity binary")
+    return texts.mapInArrow(run, f"doc_id {kind}, doc long, tag long, n long, node long, check long, sketch binary, parity binary")
 
 
 def _buckets(nodes: DataFrame) -> DataFrame:

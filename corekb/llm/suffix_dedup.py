@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from corekb.llm import scan
-from corekb.llm.anchors import HIGH, LOW, PLACE, TAG, keyed, positions, ranked_again, unpack
+from corekb.llm.anchors import HIGH, LOW, PLACE, keyed, positions, ranked_again, unpack
 from corekb.scratch import release, staged
 
 LENGTH = 400
@@ -38,7 +38,7 @@ def _bytes(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray
 
 
 def _windows(length: int):
-    """(inner, name, n, doc, at) of each window that the given positions of a text own."""
+    """(inner, name, n, doc, tag, start) of each window that the given positions of a text own."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -54,7 +54,7 @@ def _windows(length: int):
                 which = np.repeat(np.arange(len(at)), size)
                 start = np.repeat(place - high, size) + np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size)
                 name = sums.of(start, start + length)
-                yield pa.RecordBatch.from_arrays([pa.array(inner[which]), pa.array(name.view(np.int64)), pa.array(n[which]), pa.array(np.full(len(which), docs[k])), pa.array(start << 16 | int(tags[k]))], names=["inner", "name", "n", "doc", "at"])
+                yield pa.RecordBatch.from_arrays([pa.array(inner[which]), pa.array(name.view(np.int64)), pa.array(n[which]), pa.array(np.full(len(which), docs[k])), pa.array(np.full(len(which), tags[k])), pa.array(start)], names=["inner", "name", "n", "doc", "tag", "start"])
 
     return run
 
@@ -63,17 +63,16 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD)
     """(doc, tag, spans): stretches (start, end) that windows which occur more than once cover; they may overlap."""
     texts = keyed(docs)
     alive = staged(ranked_again(positions(texts, _bytes, length, spread, GRAM), "inner"), free=True)
-    pairs = staged(alive.groupBy("inner", "outer").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "at")).alias("first")), free=True)
+    pairs = staged(alive.groupBy("inner", "outer").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "tag", "at")).alias("first")), free=True)
     # Whole stretches that repeat.
-    full = alive.join(pairs.where("n > 1").select("inner", "outer"), ["inner", "outer"]).select("doc", F.expr(TAG).alias("tag"), F.expr(f"{PLACE} - ({HIGH})").alias("start"), F.expr(f"{PLACE} - ({LOW}) + {length}").alias("end"))
+    full = alive.join(pairs.where("n > 1").select("inner", "outer"), ["inner", "outer"]).select("doc", "tag", F.expr(f"{PLACE} - ({HIGH})").alias("start"), F.expr(f"{PLACE} - ({LOW}) + {length}").alias("end"))
     # Stretches of one rank that go different ways: one of each kind stands for it, window by window.
-    parting = ranked_again(pairs, "inner").select("inner", "n", "first.doc", "first.at").select("inner", "n", "doc", "at", F.expr(TAG).alias("tag"))
+    parting = ranked_again(pairs, "inner").select("inner", "n", "first.doc", "first.tag", "first.at")
     owned = parting.groupBy("doc", "tag").agg(F.collect_list(F.struct("at", "inner", "n")).alias("owned"))
     held = texts.join(owned.hint("shuffle_hash"), ["doc", "tag"]).select("text", "doc", "tag", "owned")
-    windows = held.mapInArrow(_windows(length), "inner long, name long, n long, doc long, at long")
+    windows = held.mapInArrow(_windows(length), "inner long, name long, n long, doc long, tag long, start long")
     common = windows.groupBy("inner", "name").agg(F.sum("n").alias("total")).where("total > 1").select("inner", "name")
-    start = F.shiftright("at", 16)
-    ends = windows.where("n = 1").join(common, ["inner", "name"]).select("doc", F.expr(TAG).alias("tag"), start.alias("start"), (start + length).alias("end"))
+    ends = windows.where("n = 1").join(common, ["inner", "name"]).select("doc", "tag", "start", (F.col("start") + length).alias("end"))
     spans = staged(full.unionByName(ends).groupBy("doc", "tag").agg(F.collect_list(F.struct("start", "end")).alias("spans")), free=True)
     release(alive, pairs)
     return spans
