@@ -7,7 +7,7 @@ each word. A window is 13 consecutive item words, or a whole shorter item; words
 occurs are hit.
 
 The automaton is broadcast. Its items are gathered only up to `BLOCK_WORDS` words at a time: a larger
-test set is dealt into blocks by item, each block streams the texts once, and the hits are joined per text.
+test set is dealt into blocks by item, each block streams the texts once, and the hits are joined per row before anything is judged.
 
 Defined cases: null texts have no words, and so have no hits; items without words give no window; repeated
 items and rows are kept apart by row, equal item_ids count once; an empty benchmark hits nothing; an empty table gives
@@ -18,6 +18,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from hashlib import sha256
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -25,10 +26,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from corekb.llm import scan
+from corekb.scratch import staged
 
 WINDOW = 13
 #: Words of test items in one automaton, at most, unless one item has more.
 BLOCK_WORDS = 2_000_000
+#: What rows are known by where several blocks meet.
+ROW = "__row"
 
 
 class ItemAutomaton:
@@ -191,6 +195,20 @@ def _blocks(items: DataFrame) -> Iterator[list[tuple[str, bytes]]]:
     yield block
 
 
+def _covered(n: int, spans: np.ndarray) -> np.ndarray:
+    """Flags of n words, set where a span (start, end) covers one."""
+    hit = np.zeros(n + 1, dtype=np.int64)
+    np.add.at(hit, spans[:, 0], 1)
+    np.add.at(hit, spans[:, 1], -1)
+    return np.cumsum(hit[:n]) > 0
+
+
+def _spans(covered: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and ends of the stretches of set flags."""
+    edge = np.flatnonzero(np.diff(covered.astype(np.int8), prepend=0, append=0))
+    return edge[0::2], edge[1::2]
+
+
 def _scan(docs: DataFrame, index: ItemIndex) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(index)
 
@@ -206,16 +224,13 @@ def _scan(docs: DataFrame, index: ItemIndex) -> DataFrame:
                 for k in range(b - a):
                     spans, names = index.hits(hashes[rows[k] : rows[k + 1]])
                     n = int(rows[k + 1] - rows[k])
-                    hit = np.zeros(n + 1, dtype=np.int64)
-                    np.add.at(hit, spans[:, 0], 1)
-                    np.add.at(hit, spans[:, 1], -1)
-                    covered = np.cumsum(hit[:n]) > 0
-                    edge = np.flatnonzero(np.diff(covered.astype(np.int8), prepend=0, append=0))
+                    covered = _covered(n, spans)
+                    first, last = _spans(covered)
                     out[0].append(n)
                     out[1].append(int(covered.sum()))
                     out[2].append(sorted(names))
-                    out[3].append(edge[0::2].tolist())
-                    out[4].append(edge[1::2].tolist())
+                    out[3].append(first.tolist())
+                    out[4].append(last.tolist())
             kinds = [pa.int64(), pa.int64(), pa.list_(pa.string()), pa.list_(pa.int64()), pa.list_(pa.int64())]
             yield pa.RecordBatch.from_arrays([*[c for c, f in zip(batch.columns, batch.schema, strict=True) if f.name != "text"], *[pa.array(o, t) for o, t in zip(out, kinds, strict=True)]], names=[*[f.name for f in batch.schema if f.name != "text"], "n_words", "n_hit", "items", "span_starts", "span_ends"])
 
@@ -223,19 +238,41 @@ def _scan(docs: DataFrame, index: ItemIndex) -> DataFrame:
     return docs.mapInArrow(run, f"{keys}, n_words long, n_hit long, items array<string>, span_starts array<long>, span_ends array<long>")
 
 
+def _by_block(docs: DataFrame, blocks: Iterator[list[tuple[str, bytes]]], window: int) -> DataFrame:
+    """(ROW, n_words, items, span_starts, span_ends) of the rows of `docs` (ROW, text) that some block hits: the spans of all blocks as one."""
+    every = None
+    for block in blocks:
+        part = _scan(docs, ItemIndex(block, window)).where("n_hit > 0")
+        every = part if every is None else every.unionByName(part)
+    lists = [F.flatten(F.collect_list(c)).alias(c) for c in ("span_starts", "span_ends")]
+    names = F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items")
+    met = every.groupBy(ROW).agg(F.max("n_words").alias("n_words"), names, *lists)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sizes = batch.column(1).to_pylist()
+            spans = [_spans(_covered(n, np.array([a, b]).T)) for n, a, b in zip(sizes, batch.column(3).to_pylist(), batch.column(4).to_pylist(), strict=True)]
+            ends = [pa.array([x[k].tolist() for x in spans], pa.list_(pa.int64())) for k in (0, 1)]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], *ends], schema=batch.schema)
+
+    return met.mapInArrow(run, met.schema)
+
+
 def matches(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> DataFrame:
-    """(doc_id, n_words, n_hit, items, span_starts, span_ends): hit words per document, in words, and the items found."""
+    """(doc_id, n_words, n_hit, items, span_starts, span_ends): hit words per row, in words, and the items found."""
     keyed = docs.select("doc_id", "text")
-    parts = [_scan(keyed, ItemIndex(block, window)) for block in _blocks(items)]
-    if len(parts) == 1:
-        return parts[0]
-    every = parts[0]
-    for p in parts[1:]:
-        every = every.unionByName(p)
-    covered = F.array_sort(F.flatten(F.collect_list(F.arrays_zip("span_starts", "span_ends"))))
-    joined = every.groupBy("doc_id").agg(F.max("n_words").alias("n_words"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"), covered.alias("spans"))
-    merged = F.aggregate("spans", F.struct(F.lit(0).cast("long").alias("end"), F.lit(0).cast("long").alias("n")), lambda a, s: F.struct(F.greatest(a["end"], s["span_ends"]).alias("end"), (a["n"] + F.greatest(F.lit(0).cast("long"), s["span_ends"] - F.greatest(a["end"], s["span_starts"]))).alias("n")), lambda a: a["n"])
-    return joined.select("doc_id", "n_words", merged.alias("n_hit"), "items", F.transform("spans", lambda s: s["span_starts"]).alias("span_starts"), F.transform("spans", lambda s: s["span_ends"]).alias("span_ends"))
+    blocks = _blocks(items)
+    first, second = next(blocks), next(blocks, None)
+    if second is None:
+        return _scan(keyed, ItemIndex(first, window))
+    rows = staged(keyed.withColumn(ROW, F.monotonically_increasing_id()))
+    met = _by_block(rows.select(ROW, "text"), chain([first, second], blocks), window).drop("n_words")
+    # No item: only the words are counted.
+    joined = _scan(rows, ItemIndex([], window)).select(ROW, "doc_id", "n_words").join(met, ROW, "left")
+    none = F.array().cast("array<long>")
+    spans = joined.select("doc_id", "n_words", F.coalesce("items", F.array().cast("array<string>")).alias("items"), *[F.coalesce(c, none).alias(c) for c in ("span_starts", "span_ends")])
+    total = lambda c: F.aggregate(c, F.lit(0).cast("long"), lambda a, x: a + x)
+    return spans.select("doc_id", "n_words", (total("span_ends") - total("span_starts")).alias("n_hit"), "items", "span_starts", "span_ends")
 
 
 def contaminated(words: str = "n_words", hit: str = "n_hit", coverage: int = 20):
@@ -251,36 +288,45 @@ def judge(docs: DataFrame, items: DataFrame) -> DataFrame:
 def strip(docs: DataFrame, items: DataFrame, coverage: int = 20, longest: int | None = None) -> DataFrame:
     """`docs` without contaminated documents, and without single hit spans of more than `longest` words in the others.
 
-    Works in one pass over the texts while the test items fit one automaton; else each block takes out its own.
+    Works in one pass over the texts while the test items fit one automaton; else the spans of all blocks are joined per
+    row first, so that both limits judge them together.
     """
-    for block in _blocks(items):
-        docs = _strip(docs, ItemIndex(block), coverage, longest)
-    return docs
+    blocks = _blocks(items)
+    first, second = next(blocks), next(blocks, None)
+    if second is None:
+        shared = docs.sparkSession.sparkContext.broadcast(ItemIndex(first))
+        return docs.mapInArrow(_strip(len(docs.columns), coverage, longest, shared), docs.schema)
+    rows = staged(docs.withColumn(ROW, F.monotonically_increasing_id()))
+    met = _by_block(rows.select(ROW, "text"), chain([first, second], blocks), WINDOW).select(ROW, "span_starts", "span_ends")
+    joined = rows.join(met, ROW, "left").select(*[F.col(f"`{c}`") for c in docs.columns], "span_starts", "span_ends")
+    return joined.mapInArrow(_strip(len(docs.columns), coverage, longest), docs.schema)
 
 
-def _strip(docs: DataFrame, index: ItemIndex, coverage: int, longest: int | None) -> DataFrame:
-    shared = docs.sparkSession.sparkContext.broadcast(index)
+def _strip(width: int, coverage: int, longest: int | None, shared=None):
+    """Judges rows of `width` columns by the shared index, or, without one, by the spans in the two columns after those."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        index = shared.value
+        index = shared.value if shared is not None else None
         for batch in batches:
             data, bounds = scan.texts(batch)
+            given = None if index is not None else [batch.column(c).to_pylist() for c in (width, width + 1)]
+            batch = batch.select(list(range(width)))
             keep, cut = [], {}
             for a, b in scan.groups(bounds):
                 part = scan.LOWER[data[bounds[a] : bounds[b]]]
                 starts, ends, rows = scan.word_bounds(part, bounds[a : b + 1] - bounds[a], scan.ALNUM)
-                hashes = scan.word_hashes(part, starts, ends)
+                hashes = scan.word_hashes(part, starts, ends) if index is not None else None
                 for k in range(b - a):
-                    spans, _ = index.hits(hashes[rows[k] : rows[k + 1]])
+                    if index is not None:
+                        spans, _ = index.hits(hashes[rows[k] : rows[k + 1]])
+                    else:
+                        spans = np.array([given[0][a + k] or [], given[1][a + k] or []], dtype=np.int64).T
                     n = int(rows[k + 1] - rows[k])
-                    covered = np.zeros(n, dtype=bool)
-                    for s, e in spans.tolist():
-                        covered[s:e] = True
+                    covered = _covered(n, spans)
                     hit = int(covered.sum())
                     keep.append(not (hit and coverage * hit >= n))
                     if longest is not None and hit and keep[-1]:
-                        edge = np.flatnonzero(np.diff(covered.astype(np.int8), prepend=0, append=0))
-                        long = [(s, e) for s, e in zip(edge[0::2].tolist(), edge[1::2].tolist(), strict=True) if e - s > longest]
+                        long = [(s, e) for s, e in zip(*(x.tolist() for x in _spans(covered)), strict=True) if e - s > longest]
                         if long:
                             at, raw, kept = 0, data[bounds[a + k] : bounds[a + k + 1]].tobytes(), []
                             off = bounds[a + k] - bounds[a]
@@ -296,7 +342,7 @@ def _strip(docs: DataFrame, index: ItemIndex, coverage: int, longest: int | None
                 batch = batch.set_column(at, batch.schema.field(at), pa.array(text, batch.schema.field(at).type))
             yield batch.filter(pa.array(keep, pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return run
 
 
 def op7_decontamination(spark, sf_dir: str) -> DataFrame:
