@@ -20,12 +20,13 @@ def shingle(pages: DataFrame, width: int = 5, text: str = "html") -> DataFrame:
     return words.select("page_id", "words", F.when(n > 0, F.array_distinct(runs)).otherwise(F.array().cast("array<string>")).alias("shingles"))
 
 
-def same_sketch(pages: DataFrame, width: int = 5, size: int = 8) -> DataFrame:
-    """(page_id, keeper): pages whose `size` smallest shingle digests agree are copies of the smallest page_id.
+def same_sketch(pages: DataFrame, width: int = 5, size: int | None = 8) -> DataFrame:
+    """(page_id, keeper): pages whose `size` smallest shingle digests agree, or all of them for None, are copies of the smallest page_id.
 
     Pages without words are no copies of each other.
     """
-    digests = shingle(pages, width).select("page_id", F.slice(F.sort_array(F.transform("shingles", lambda s: F.md5(s))), 1, size).alias("least"))
+    every = F.sort_array(F.transform("shingles", lambda s: F.md5(s)))
+    digests = shingle(pages, width).select("page_id", (every if size is None else F.slice(every, 1, size)).alias("least"))
     sketch = digests.select("page_id", F.when(F.size("least") > 0, F.md5(F.concat_ws("", "least"))).otherwise(F.concat(F.lit("page "), F.col("page_id").cast("string"))).alias("sketch"))
     keepers = sketch.groupBy("sketch").agg(F.min("page_id").alias("keeper"))
     return sketch.join(keepers, "sketch").select("page_id", "keeper")
@@ -48,8 +49,8 @@ def near_pairs(pages: DataFrame, theta: float = 0.8, width: int = 5) -> DataFram
 
 
 def mirror_groups(pages: DataFrame, mode: str = "same", theta: float = 0.8, width: int = 5) -> DataFrame:
-    """(page_id, keeper) of all pages; mode same or jaccard."""
-    same = same_sketch(pages, width)
+    """(page_id, keeper) of all pages; mode same (equal sketches) or jaccard (equal sets and confirmed pairs alone)."""
+    same = same_sketch(pages, width) if mode == "same" else same_sketch(pages, width, None)
     if mode == "same":
         return same
     kept = pages.join(same.where("page_id = keeper").select("page_id"), "page_id", "left_semi")
