@@ -9,6 +9,7 @@ Centres are the same with edges turned round. What neither way decides is grown
 from __future__ import annotations
 
 from dataclasses import dataclass
+from math import comb
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -170,6 +171,43 @@ def count_core_grid(edges: DataFrame, fans: range, centers: range, min_degree: i
     return rows.select("i", "j", "n", biased.alias("pruned_biased"))
 
 
+def common_fans(edges: DataFrame, least: int, most: int | None = None) -> list[tuple[int, int, int]]:
+    """(j, n, sets): how many sets of j centres have exactly n fans in common, n >= least, for j = 2 .. most (None: to the end).
+
+    One growth serves all j and, by binomials of n, all i; it ends where no set is left. A few numbers per j reach the driver.
+    """
+    edges = staged(turned(prune_centers(edges, least)))
+    sets, found, j = edges.select(F.array("src").alias("centers"), "dst"), [], 1
+    while most is None or j < most:
+        j += 1
+        longer = sets.join(edges, "dst").where(F.col("src") > F.element_at("centers", -1)).select(F.concat("centers", F.array("src")).alias("centers"), "dst")
+        enough = longer.groupBy("centers").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= least)
+        sets = staged(longer.join(enough, "centers").select("centers", "dst", "n"))
+        # A set stands in n rows.
+        here = [(j, r[0], r[1] // r[0]) for r in sets.groupBy("n").count().collect()]
+        if not here:
+            break
+        found += here
+        sets = sets.select("centers", "dst")
+    return found
+
+
+def count_whole_grid(edges: DataFrame, fans: range, centers: range, min_degree: int | None = None) -> DataFrame:
+    """As count_core_grid, grown over centres, for grids whose fan sets are too many to be grown."""
+    from corekb.operators.pruning import prune_min_degree
+
+    kept = edges if min_degree is None else prune_min_degree(edges, min_degree)
+    found = common_fans(kept, min(fans), max(centers))
+    rows = [(i, j, str(sum(comb(n, i) * sets for size, n, sets in found if size == j)), min_degree is not None and min(i, j) < min_degree) for i in fans for j in centers]
+    return edges.sparkSession.createDataFrame(rows, "i int, j int, n string, pruned_biased boolean").withColumn("n", F.col("n").cast("decimal(38,0)"))
+
+
+def count_dense(edges: DataFrame, min_nodes: int = 6) -> DataFrame:
+    """(min_nodes, n): all cores of at least so many nodes, with two fans and two centres or more; n as digits, since it may pass 38 of them."""
+    total = sum((2**n - sum(comb(n, i) for i in range(max(2, min_nodes - j)))) * sets for j, n, sets in common_fans(edges, 2))
+    return edges.sparkSession.createDataFrame([(min_nodes, str(total))], "min_nodes int, n string")
+
+
 def citing_all(edges: DataFrame, targets: list) -> DataFrame:
     """Nodes that link to all the given targets."""
     met = edges.where(F.col("dst").isin(targets)).groupBy("src").agg(F.count_distinct("dst").alias("n"))

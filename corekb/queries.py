@@ -248,12 +248,18 @@ def _(s, d):
 
 
 GRID = (range(2, 5), range(3, 7))
+#: The grid of the survey (E12); the SQL twins write out fan sets and stop at GRID.
+WHOLE_GRID = (range(2, 8), range(3, 21))
 GRID_SQL = "(" + " UNION ALL ".join(f"SELECT {i} AS i, {j} AS j, CAST(coalesce(sum({binom_sql('n_common', j)}), 0) AS DECIMAL(38,0)) AS n FROM {grow_sql(G1, i)}" for i in GRID[0] for j in GRID[1]) + ")"
 query("core_grid", f"SELECT i, j, n, false AS pruned_biased FROM {GRID_SQL}")(lambda s, d: E.count_core_grid(G.page_href(s, d), *GRID, min_degree=None))
-query("core_grid_pruned")(lambda s, d: E.count_core_grid(G.user_key(s, d), range(2, 5), range(3, 9), min_degree=4))
+query("core_grid_pruned")(lambda s, d: E.count_whole_grid(G.user_key(s, d), *WHOLE_GRID, min_degree=4))
 query("fit_i", fit_sql(f"(SELECT i, n FROM {GRID_SQL} WHERE j = 3 AND n > 0)", "i", "n", "cores_j3", "exponential", log_x=False))(lambda s, d: S.fit_grid(E.count_core_grid(G.page_href(s, d), *GRID, min_degree=None), "j", 3, "exponential"))
 query("fit_j", fit_sql(f"(SELECT j, n FROM {GRID_SQL} WHERE i = 3 AND n > 0)", "j", "n", "cores_i3", "power"))(lambda s, d: S.fit_grid(E.count_core_grid(G.page_href(s, d), *GRID, min_degree=None), "i", 3, "power"))
 query("dense", f"SELECT 6 AS min_nodes, CAST(sum(n) AS DECIMAL(38,0)) AS n FROM {GRID_SQL} WHERE i + j >= 6")(lambda s, d: S.dense_core_count(E.count_core_grid(G.page_href(s, d), *GRID, min_degree=None)))
+query("core_grid_whole")(lambda s, d: E.count_whole_grid(G.page_href(s, d), *WHOLE_GRID))
+query("fit_i_whole")(lambda s, d: S.fit_grid(E.count_whole_grid(G.page_href(s, d), *WHOLE_GRID), "j", 3, "exponential"))
+query("fit_j_whole")(lambda s, d: S.fit_grid(E.count_whole_grid(G.page_href(s, d), *WHOLE_GRID), "i", 3, "power"))
+query("dense_whole")(lambda s, d: E.count_dense(G.page_href(s, d)))
 query("core_diff", "SELECT CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS extra")(lambda s, d: K.diff_cores(E.list_cores(P.eliminate(G.user_key(s, d), 3, 3).edges, 3, 3), E.list_cores(G.user_key(s, d), 3, 3)))
 
 TOP2 = f"(SELECT dst FROM {G1} GROUP BY dst ORDER BY count(*) DESC, dst LIMIT 2)"

@@ -2,8 +2,9 @@
 
 import hashlib
 import random
+from itertools import combinations
 
-from corekb.operators import mirrors
+from corekb.operators import cores, mirrors
 
 
 def digests(text):
@@ -23,3 +24,25 @@ def test_mirrors_are_confirmed(spark):
         raise AssertionError("no pair found")
     pages = spark.createDataFrame([(1, one), (2, two), (3, f"<p>{one}</p>"), (4, f"{two} end")], "page_id long, html string")
     assert {r.page_id: r.keeper for r in mirrors.mirror_groups(pages, "jaccard").collect()} == {1: 1, 2: 2, 3: 1, 4: 2}
+
+
+def lists(spark, links):
+    return spark.createDataFrame([(a, b) for a, bs in links.items() for b in bs], "src long, dst long")
+
+
+def test_whole_grid_and_dense(spark):
+    rng = random.Random(8)
+    links = {k: rng.sample(range(100, 109), rng.randint(1, 6)) for k in range(9)}
+    links |= {k: [200, 201, 202, 203] for k in range(20, 32)}
+    count = {}
+    for group in (range(9), range(20, 32)):
+        for i in range(2, len(group) + 1):
+            for some in combinations(group, i):
+                n = len(set.intersection(*(set(links[f]) for f in some)))
+                for j in range(2, n + 1):
+                    count[i, j] = count.get((i, j), 0) + len(list(combinations(range(n), j)))
+    edges = lists(spark, links)
+    got = {(r.i, r.j): int(r.n) for r in cores.count_whole_grid(edges, range(2, 8), range(3, 21)).collect()}
+    assert got == {(i, j): count.get((i, j), 0) for i in range(2, 8) for j in range(3, 21)}
+    assert got[7, 4] >= 792
+    assert cores.count_dense(edges).first().n == str(sum(n for (i, j), n in count.items() if i + j >= 6))
