@@ -10,18 +10,41 @@ from pyspark.sql import functions as F
 
 from corekb.operators.components import components
 from corekb.operators.cores import core_id
+from corekb.operators.pruning import prune_centers, prune_fans
 from corekb.scratch import staged
 
 
-def seed_groups(edges: DataFrame, i: int, j: int, most: int = 1000) -> DataFrame:
-    """(core_id, fans, centers): fans that share one and the same list of j .. `most` centres, i of them at least; one closed core per list.
+def _named_sets(rows: DataFrame, key: str, item: str) -> DataFrame:
+    """(key, name): equal sets of items have equal names, made of a count and two sums of hashes, so no set is gathered."""
+    sums = [F.sum(F.xxhash64(F.lit(k), item).cast("decimal(38,0)")) for k in (1, 2)]
+    return rows.groupBy(key).agg(F.concat_ws("|", F.count(F.lit(1)), *sums).alias("name"))
 
-    Longer lists are no signature of a topic and are left to the enumeration; no array is gathered beyond the bound.
+
+def seed_groups(edges: DataFrame, i: int, j: int) -> DataFrame:
+    """(core_id, fans, centers): one closed core per set of at least j centres that is all that some i fans or more have in common.
+
+    Each core C(i, j) lies in one of them: its fans' lists, i of them at most, meet in such a set. Equal lists are one list
+    first; sets then shrink by one list at a time, and equal sets are one set after each step. Fans are all whose lists hold the set.
     """
-    wide = edges.groupBy("src").agg(F.count(F.lit(1)).alias("n")).where(F.col("n").between(j, most)).select("src")
-    lists = edges.join(wide, "src", "left_semi").groupBy("src").agg(F.array_sort(F.collect_list("dst")).alias("centers"))
-    groups = lists.groupBy("centers").agg(F.array_sort(F.collect_list("src")).alias("fans")).where(F.size("fans") >= i)
-    return groups.select(core_id().alias("core_id"), "fans", "centers")
+    edges = staged(prune_fans(prune_centers(edges.select("src", "dst").distinct(), i), j))
+    named = staged(_named_sets(edges, "src", "dst"))
+    heads = named.groupBy("name").agg(F.min("src").alias("src"))
+    lists = staged(edges.join(heads, "src").select("name", "dst"))
+    sets = new = lists
+    for _ in range(i - 1):
+        met = new.withColumnRenamed("name", "a").join(lists.withColumnRenamed("name", "b"), "dst").where("a <> b").select(F.concat_ws("&", "a", "b").alias("pair"), "dst")
+        enough = met.groupBy("pair").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= j).select("pair")
+        met = staged(met.join(enough, "pair", "left_semi"))
+        first = _named_sets(met, "pair", "dst").groupBy("name").agg(F.min("pair").alias("pair")).join(sets.select("name").distinct(), "name", "left_anti")
+        new = staged(met.join(first, "pair").select("name", "dst"))
+        if new.isEmpty():
+            break
+        sets = sets.unionByName(new)
+    size = sets.groupBy("name").agg(F.count(F.lit(1)).alias("size"))
+    holding = sets.join(lists.withColumnRenamed("name", "list"), "dst").groupBy("name", "list").agg(F.count(F.lit(1)).alias("n")).join(size, "name").where("n = size").select("name", "list")
+    fans = holding.join(named.withColumnRenamed("name", "list"), "list").groupBy("name").agg(F.array_sort(F.collect_list("src")).alias("fans")).where(F.size("fans") >= i)
+    centers = sets.groupBy("name").agg(F.array_sort(F.collect_list("dst")).alias("centers"))
+    return fans.join(centers, "name").select(core_id().alias("core_id"), "fans", "centers")
 
 
 def merge_cores(cores: DataFrame) -> DataFrame:

@@ -4,7 +4,7 @@ import hashlib
 import random
 from itertools import combinations
 
-from corekb.operators import cores, mirrors
+from corekb.operators import community, cores, mirrors
 
 
 def digests(text):
@@ -30,6 +30,22 @@ def lists(spark, links):
     return spark.createDataFrame([(a, b) for a, bs in links.items() for b in bs], "src long, dst long")
 
 
+def shared(links, i, j):
+    """Closed sets of j centres or more that are all that some i fans have in common, with all fans that hold them."""
+    met = {frozenset.intersection(*(frozenset(links[f]) for f in some)) for some in combinations(links, i)}
+    return {(tuple(f for f in sorted(links) if c <= set(links[f])), tuple(sorted(c))) for c in met if len(c) >= j}
+
+
+def test_seeds_of_different_and_long_lists(spark):
+    rng = random.Random(4)
+    links = {k: rng.sample(range(100, 112), rng.randint(2, 7)) for k in range(14)}
+    links[20] = links[21] = links[22] = links[3]
+    links |= {k: list(range(1000, 2200)) + [k * 10000] for k in range(30, 33)}
+    for i in (2, 3):
+        got = {(tuple(r.fans), tuple(r.centers)) for r in community.seed_groups(lists(spark, links), i, 3).collect()}
+        assert got == shared(links, i, 3)
+
+
 def test_whole_grid_and_dense(spark):
     rng = random.Random(8)
     links = {k: rng.sample(range(100, 109), rng.randint(1, 6)) for k in range(9)}
