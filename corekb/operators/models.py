@@ -95,7 +95,8 @@ Rate = Callable[[int], float]
 
 
 class EvolvingGraph:
-    """Four processes as functions of the step: nodes come (cv) and go (dv), links come (ce, copying with probability 1 - beta) and go (de).
+    """Three processes as functions of the step: nodes come (cv) and go (dv), links go (de). k links come with a taker each step,
+    copied with probability 1 - beta; they have no rate of their own.
 
     Steps run in epochs; all draws of an epoch see the graph at its start, so epoch=1 is exact. Each epoch writes nodes and edges.
     grow='new' gives links to new nodes, 'sampled' to a node drawn among all.
