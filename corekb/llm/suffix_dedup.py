@@ -1,11 +1,18 @@
 """Exact substring removal by distributed prefix doubling over sampled suffixes.
 
-Sampled suffix positions (see anchors) start with the rank of a stretch that all windows of a position
-share; positions whose rank is unique drop out. The others are ranked again by the pair of that rank and
-the name of the longer stretch that holds all of the position's windows, past the threshold: equal pairs
-repeat in full. Only where stretches of one rank go different ways (the ends of passages) are windows ranked one by one.
-A rank is the fingerprint of what it stands for, so a pair of ranks needs no global renumbering, and each
-round is one counted shuffle of positions and none of texts. A window counts as repeated on 128 bits of fingerprints.
+Suffixes are sampled where a window of grams has its least hash (see anchors), so that equal windows of text hold the
+same samples at the same places. A suffix is first ranked by its bytes up to the second sample after it. Then come the
+doubling rounds: at offsets of 2, 4, 8 ... samples each suffix looks up the rank of the one so many samples on, and the
+pair of both ranks is its next rank. In each round suffixes meet by rank; those of a unique rank drop out, and those
+whose next prefix would leave the bytes that all windows they own are sure to hold have their rank. Two more rounds
+pair that rank with the bytes up to the end of what all these windows share, and then with the whole stretch that holds
+them, past the threshold: pairs equal there repeat in full. Only where stretches of one rank go different ways (the ends
+of passages) are windows ranked one by one.
+
+A rank is the 64-bit fingerprint of the prefix it stands for, so ranks need no global numbering and no text moves in the
+rounds. Each round ends in tables in the shared folder: a lost executor repeats one round at most, and the join
+that keeps repeated ranks reads finished counts, so Spark can split it where one rank is hot.
+A window counts as repeated on 128 bits of fingerprints.
 
 Every byte covered by a repeated window goes, first occurrences included. Texts are UTF-8 bytes.
 
@@ -17,24 +24,99 @@ an empty table gives no rows; further columns are ignored.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 from hashlib import sha256
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from corekb.llm import scan
-from corekb.llm.anchors import HIGH, LOW, PLACE, keyed, positions, ranked_again, unpack
+from corekb.llm.anchors import HIGH, LOW, PLACE, keyed, owners, pack, unpack
 from corekb.scratch import release, staged
 
 LENGTH = 400
 SPREAD = 96
 GRAM = 16
+_SUFFIX = "doc long, tag long, line int, k int, last int, at long, rank long, tail long, outer long"
+
+
+def sampled(data: np.ndarray, length: int, spread: int, gram: int) -> tuple[np.ndarray, ...]:
+    """(k, last, at, rank, tail, outer) of the sampled suffixes of one text of at least `length` bytes, in order of place.
+
+    k numbers the samples; `last` is the greatest power of two so that this many samples on is still inside every window
+    that the suffix owns. Samples behind the last window own none (`at` is -1) and are there to be looked up.
+    """
+    sums = scan.Sums(scan.BYTE_VALUES[0][data])
+    starts = np.arange(len(data) - gram + 1)
+    place, low, high = owners(sums.of(starts, starts + gram), len(starts) - spread + 1, spread)
+    first, behind = place - high, len(data) - length
+    own = first <= behind
+    low = np.where(own, place - np.minimum(place - low, behind), 0)
+    # All samples up to here are inside each window that the suffix owns.
+    steps = np.searchsorted(place, place + length - gram - 2 * spread + 2, side="right") - 1 - np.arange(len(place))
+    k = np.flatnonzero(steps >= 2)
+    own, low, high = own[k], low[k], (place - first)[k]
+    last = 1 << (np.frexp(steps[k])[1] - 1).astype(np.int64)
+    here = place[k]
+    rank = sums.of(here, place[k + 2])
+    mine = np.flatnonzero(own)
+    tail, outer, at = (np.zeros(len(k), dtype=np.uint64) for _ in range(3))
+    a, lo, hi = here[mine], low[mine], high[mine]
+    tail[mine] = sums.of(place[k[mine] + last[mine]], a + length - spread + 1)
+    outer[mine] = scan.mix(sums.of(a - hi, a - lo + length) ^ (hi * 128 + lo).astype(np.uint64))
+    at = np.full(len(k), -1, dtype=np.int64)
+    at[mine] = pack(a, lo, hi)
+    return k, last, at, rank.view(np.int64), tail.view(np.int64), outer.view(np.int64)
+
+
+def suffixes(texts: DataFrame, length: int, spread: int, gram: int) -> DataFrame:
+    """sampled() of each row of keyed(), with doc, tag and `line`, which tells equal rows of one task apart."""
 
-
-def _bytes(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    return scan.BYTE_VALUES[0][data], data, bounds
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        line = 0
+        for batch in batches:
+            data, bounds = scan.texts(batch)
+            docs, tags = batch.column(1).to_numpy(), batch.column(2).to_numpy()
+            for a, b in scan.groups(bounds):
+                out: list[tuple[np.ndarray, ...]] = []
+                for r in range(a, b):
+                    line += 1
+                    if bounds[r + 1] - bounds[r] >= length:
+                        found = sampled(data[bounds[r] : bounds[r + 1]], length, spread, gram)
+                        n = len(found[0])
+                        out.append((np.full(n, docs[r]), np.full(n, tags[r]), np.full(n, line & 0x7FFFFFFF, dtype=np.int32), found[0].astype(np.int32), found[1].astype(np.int32), *found[2:]))
+                if out:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names=[c.split()[0] for c in _SUFFIX.split(", ")])
+
+    return texts.select("text", "doc", "tag").mapInArrow(run, _SUFFIX)
+
+
+def repeated(found: DataFrame, *key: str) -> DataFrame:
+    """The rows of the staged table `found` whose `key` some other row shares. Counts meet before the shuffle."""
+    shared = staged(found.groupBy(*key).count().where("count > 1").drop("count"), free=True)
+    kept = staged(found.join(shared, list(key)), free=True)
+    release(shared)
+    return kept
+
+
+def doubled(found: DataFrame) -> list[DataFrame]:
+    """The doubling rounds over a staged table of suffixes(): tables (doc, tag, at, rank, last, tail, outer) of those that
+    still share their rank when it is whole, one table a round."""
+    done, offset = [], 2
+    while True:
+        alive = repeated(found, "rank")
+        release(found)
+        done.append(alive.where((F.col("last") == offset) & (F.col("at") >= 0)).drop("line", "k"))
+        # The rank that `offset` samples on starts; it is there, or else the suffix that far on is unique, and so is this one.
+        there = Window.partitionBy("doc", "tag", "line").orderBy("k").rangeBetween(offset, offset)
+        ahead = alive.withColumn("ahead", F.first("rank").over(there)).where((F.col("last") > offset) & F.col("ahead").isNotNull())
+        found = staged(ahead.withColumn("rank", F.xxhash64("rank", "ahead")).drop("ahead"), free=True)
+        offset *= 2
+        if found.isEmpty():
+            release(found)
+            return done
 
 
 def _windows(length: int):
@@ -59,21 +141,27 @@ def _windows(length: int):
     return run
 
 
-def repeated_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD) -> DataFrame:
+def repeated_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD, gram: int = GRAM) -> DataFrame:
     """(doc, tag, spans): stretches (start, end) that windows which occur more than once cover; they may overlap."""
+    if length - gram + 2 < 4 * spread:
+        raise ValueError("a window must hold two samples beyond the one that owns it: length - gram + 2 >= 4 * spread")
     texts = keyed(docs)
-    alive = staged(ranked_again(positions(texts, _bytes, length, spread, GRAM), "inner"), free=True)
+    done = doubled(staged(suffixes(texts, length, spread, gram)))
+    whole = staged(reduce(DataFrame.unionByName, done).select("doc", "tag", "at", F.xxhash64("rank", "last", "tail").alias("inner"), "outer"), free=True)
+    release(*done)
+    alive = repeated(whole, "inner")
+    release(whole)
     pairs = staged(alive.groupBy("inner", "outer").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "tag", "at")).alias("first")), free=True)
     # Whole stretches that repeat.
     full = alive.join(pairs.where("n > 1").select("inner", "outer"), ["inner", "outer"]).select("doc", "tag", F.expr(f"{PLACE} - ({HIGH})").alias("start"), F.expr(f"{PLACE} - ({LOW}) + {length}").alias("end"))
     # Stretches of one rank that go different ways: one of each kind stands for it, window by window.
-    parting = ranked_again(pairs, "inner").select("inner", "n", "first.doc", "first.tag", "first.at")
+    parting = repeated(pairs, "inner").select("inner", "n", "first.doc", "first.tag", "first.at")
     owned = parting.groupBy("doc", "tag").agg(F.collect_list(F.struct("at", "inner", "n")).alias("owned"))
     held = texts.join(owned.hint("shuffle_hash"), ["doc", "tag"]).select("text", "doc", "tag", "owned")
     windows = held.mapInArrow(_windows(length), "inner long, name long, n long, doc long, tag long, start long")
     common = windows.groupBy("inner", "name").agg(F.sum("n").alias("total")).where("total > 1").select("inner", "name")
     ends = windows.where("n = 1").join(common, ["inner", "name"]).select("doc", "tag", "start", (F.col("start") + length).alias("end"))
-    spans = staged(full.unionByName(ends).groupBy("doc", "tag").agg(F.collect_list(F.struct("start", "end")).alias("spans")), free=True)
+    spans = staged(full.unionByName(ends).groupBy("doc", "tag").agg(F.collect_set(F.struct("start", "end")).alias("spans")), free=True)
     release(alive, pairs)
     return spans
 
@@ -102,10 +190,10 @@ def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(o, t) for o, t in zip(out, (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary()), strict=True)]], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
 
 
-def dedup(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD) -> DataFrame:
+def dedup(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD, gram: int = GRAM) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256, kept): each text without its repeated bytes."""
     texts = keyed(docs)
-    spans = repeated_spans(docs, length, spread)
+    spans = repeated_spans(docs, length, spread, gram)
     joined = texts.join(spans.hint("shuffle_hash"), ["doc", "tag"], "left").select("doc_id", "text", "spans")
     kind = docs.schema["doc_id"].dataType.simpleString()
     return joined.mapInArrow(_cut, f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")

@@ -20,7 +20,7 @@ def texts():
 
 def test_suffix_dedup(spark, texts):
     length = 60
-    got = Counter((r.n_bytes, r.n_removed, r.kept) for r in suffix_dedup.dedup(spark.createDataFrame([(None, t) for t in texts], SCHEMA), length, 20).collect())
+    got = Counter((r.n_bytes, r.n_removed, r.kept) for r in suffix_dedup.dedup(spark.createDataFrame([(None, t) for t in texts], SCHEMA), length, 8, 8).collect())
     data = [t.encode() for t in texts]
     seen, want = Counter(b[p : p + length] for b in data for p in range(len(b) - length + 1)), Counter()
     for b in data:

@@ -43,20 +43,52 @@ def empty(spark):
     return spark.createDataFrame([], "doc_id long, text string, source string, n_words long, words string")
 
 
-def test_suffix_dedup(spark, texts):
-    length = 60
-    got = {r.doc_id: r for r in suffix_dedup.dedup(frame(spark, texts), length, 20).collect()}
-    data = {k: (t or "").encode() for k, t in texts.items()}
+def cut_repeated(data, length):
+    """Brute force: of each text the bytes that windows found twice or more cover, as flags."""
     seen = Counter(b[p : p + length] for b in data.values() for p in range(len(b) - length + 1))
+    flags = {}
     for k, b in data.items():
-        gone = bytearray(len(b))
+        flags[k] = gone = bytearray(len(b))
         for p in range(len(b) - length + 1):
             if seen[b[p : p + length]] > 1:
                 gone[p : p + length] = b"\1" * length
+    return flags
+
+
+def hold_suffix_dedup(got, data, length):
+    for k, gone in cut_repeated(data, length).items():
+        b = data[k]
         kept = bytes(x for x, g in zip(b, gone, strict=True) if not g)
-        assert (got[k].n_bytes, got[k].n_removed, got[k].kept) == (len(b), sum(gone), kept)
+        assert (got[k].n_bytes, got[k].n_removed, got[k].kept) == (len(b), sum(gone), kept), k
         assert got[k].n_spans == len(re.findall(b"\1+", bytes(gone)))
+        assert got[k].kept_sha256 == hashlib.sha256(kept).hexdigest()
+
+
+def test_suffix_dedup(spark, texts):
+    data = {k: (t or "").encode() for k, t in texts.items()}
+    hold_suffix_dedup({r.doc_id: r for r in suffix_dedup.dedup(frame(spark, texts), 60, 8, 8).collect()}, data, 60)
     assert suffix_dedup.dedup(empty(spark)).count() == 0
+    with pytest.raises(ValueError):
+        suffix_dedup.dedup(empty(spark), 60, 20)
+
+
+def test_suffix_dedup_at_production_length(spark, texts):
+    """Passages of 399, 400 and 401 bytes, at both ends of texts, overlapping, periodic and in copies, at the registered length."""
+    rng = random.Random(13)
+    prose = lambda n: "".join(rng.choice("abcdefgh ") for _ in range(n))
+    p, q = prose(1000), prose(1500)
+    out = {k: t for k, t in texts.items() if k != 32}
+    for k, n in enumerate((399, 400, 401, 460, 900)):
+        out[100 + k] = prose(150) + p[:n] + prose(170)
+        out[110 + k] = p[-n:] + prose(300)
+        out[120 + k] = prose(300) + q[200 : 200 + n]
+    out[130], out[131], out[132] = p, q, q
+    out[133], out[134], out[135] = "x" * 400, "x" * 401, "x" * 3000
+    out[136], out[137] = "ab" * 700, "é" * 450
+    out[138] = prose(399)
+    out[139] = out[138] + "z"
+    data = {k: (t or "").encode() for k, t in out.items()}
+    hold_suffix_dedup({r.doc_id: r for r in suffix_dedup.dedup(frame(spark, out)).collect()}, data, suffix_dedup.LENGTH)
 
 
 @pytest.mark.parametrize("hot", [4000, 1])
