@@ -40,6 +40,7 @@ LENGTH = 400
 SPREAD = 96
 GRAM = 16
 _SUFFIX = "doc long, tag long, line int, k int, last int, at long, rank long, tail long, outer long"
+_NAMES = [c.split()[0] for c in _SUFFIX.split(", ")]
 
 
 def sampled(data: np.ndarray, length: int, spread: int, gram: int) -> tuple[np.ndarray, ...]:
@@ -71,8 +72,8 @@ def sampled(data: np.ndarray, length: int, spread: int, gram: int) -> tuple[np.n
     return k, last, at, rank.view(np.int64), tail.view(np.int64), outer.view(np.int64)
 
 
-def suffixes(texts: DataFrame, length: int, spread: int, gram: int) -> DataFrame:
-    """sampled() of each row of keyed(), with doc, tag and `line`, which tells equal rows of one task apart."""
+def suffixes(texts: DataFrame, length: int, spread: int, gram: int, ranks_only: bool = False) -> DataFrame:
+    """sampled() of each row of keyed(), with doc, tag and `line`, which tells equal rows of one task apart; or the first ranks alone."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         line = 0
@@ -86,37 +87,47 @@ def suffixes(texts: DataFrame, length: int, spread: int, gram: int) -> DataFrame
                     if bounds[r + 1] - bounds[r] >= length:
                         found = sampled(data[bounds[r] : bounds[r + 1]], length, spread, gram)
                         n = len(found[0])
+                        if ranks_only:
+                            out.append((found[3],))
+                            continue
                         out.append((np.full(n, docs[r]), np.full(n, tags[r]), np.full(n, line & 0x7FFFFFFF, dtype=np.int32), found[0].astype(np.int32), found[1].astype(np.int32), *found[2:]))
                 if out:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names=[c.split()[0] for c in _SUFFIX.split(", ")])
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names=["rank"] if ranks_only else _NAMES)
 
-    return texts.select("text", "doc", "tag").mapInArrow(run, _SUFFIX)
+    return texts.select("text", "doc", "tag").mapInArrow(run, "rank long" if ranks_only else _SUFFIX)
 
 
-def repeated(found: DataFrame, *key: str) -> DataFrame:
-    """The rows of the staged table `found` whose `key` some other row shares. Counts meet before the shuffle."""
-    shared = staged(found.groupBy(*key).count().where("count > 1").drop("count"), free=True)
-    kept = staged(found.join(shared, list(key)), free=True)
+def repeated(found: DataFrame, *key: str, keys: DataFrame | None = None) -> DataFrame:
+    """The rows of `found` whose `key` some other row shares, as a staged table; `keys` are the keys alone, where they come cheaper.
+
+    Counts meet before the shuffle. The join builds on the repeated keys, each there once, and reads them from
+    a table, so that Spark can split the rows of a hot key.
+    """
+    shared = staged((found if keys is None else keys).groupBy(*key).count().where("count > 1").drop("count"), free=True)
+    kept = staged(found.join(shared.hint("shuffle_hash"), list(key)), free=True)
     release(shared)
     return kept
 
 
-def doubled(found: DataFrame) -> list[DataFrame]:
-    """The doubling rounds over a staged table of suffixes(): tables (doc, tag, at, rank, last, tail, outer) of those that
-    still share their rank when it is whole, one table a round."""
+def doubled(texts: DataFrame, length: int, spread: int, gram: int) -> list[DataFrame]:
+    """The doubling rounds over the suffixes of keyed() texts: staged tables (doc, tag, at, rank, last, tail, outer) of
+    those that still share their rank when it is whole, one table a round.
+
+    The first round names the samples of each text twice, since that is cheaper than a table of all of them.
+    """
+    alive = repeated(suffixes(texts, length, spread, gram), "rank", keys=suffixes(texts, length, spread, gram, ranks_only=True))
     done, offset = [], 2
     while True:
-        alive = repeated(found, "rank")
-        release(found)
         done.append(alive.where((F.col("last") == offset) & (F.col("at") >= 0)).drop("line", "k"))
-        # The rank that `offset` samples on starts; it is there, or else the suffix that far on is unique, and so is this one.
+        # What `offset` samples on starts has a rank that repeats, or else this suffix is unique.
         there = Window.partitionBy("doc", "tag", "line").orderBy("k").rangeBetween(offset, offset)
         ahead = alive.withColumn("ahead", F.first("rank").over(there)).where((F.col("last") > offset) & F.col("ahead").isNotNull())
         found = staged(ahead.withColumn("rank", F.xxhash64("rank", "ahead")).drop("ahead"), free=True)
-        offset *= 2
         if found.isEmpty():
             release(found)
             return done
+        alive, offset = repeated(found, "rank"), offset * 2
+        release(found)
 
 
 def _windows(length: int):
@@ -146,7 +157,7 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD,
     if length - gram + 2 < 4 * spread:
         raise ValueError("a window must hold two samples beyond the one that owns it: length - gram + 2 >= 4 * spread")
     texts = keyed(docs)
-    done = doubled(staged(suffixes(texts, length, spread, gram)))
+    done = doubled(texts, length, spread, gram)
     whole = staged(reduce(DataFrame.unionByName, done).select("doc", "tag", "at", F.xxhash64("rank", "last", "tail").alias("inner"), "outer"), free=True)
     release(*done)
     alive = repeated(whole, "inner")
