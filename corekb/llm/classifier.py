@@ -7,8 +7,8 @@ of the fit. The model is fitted on at most `MOST_ROWS` labelled rows (those of t
 doc_id); scoring reads every text whole and broadcasts `DIMS` floats.
 
 Defined cases: a null text is empty and gets the score of no indicators; documents with null doc_id are
-scored and counted as held out only by the hash of the empty string; rows with a null label are not
-learned from; repeated rows get equal scores; with one class or no labels at all the score is the share
+scored and counted as held out only by the hash of the empty string; rows with a null label, and documents that
+are labelled both ways, are not learned from; repeated rows get equal scores; with one class or no labels at all the score is the share
 of label 1 (0.5 without any); an empty table gives no rows; further columns are ignored.
 """
 
@@ -159,7 +159,7 @@ def platt(margins: np.ndarray, labels: np.ndarray) -> tuple[float, float]:
 
 
 def train(docs: DataFrame, labels: DataFrame, label: str = "quality", most: int = MOST_ROWS) -> Model:
-    chosen = labels.where(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out()).select("doc_id", F.col(label).cast("int").alias("y")).dropDuplicates(["doc_id"]).orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
+    chosen = labels.where(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out()).select("doc_id", F.col(label).cast("int").alias("y")).groupBy("doc_id").agg(F.min("y").alias("y"), F.max("y").alias("most")).where("y = most").drop("most").orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
     # The sample has `most` rows of two numbers at most, so it may be broadcast.
     rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
 

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from corekb.llm import scan
-from corekb.llm.anchors import HIGH, LOW, PLACE, keyed, pack, positions, ranked_again, unpack
+from corekb.llm.anchors import HIGH, LOW, PLACE, keyed, pack, positions, repeated, unpack
 from corekb.llm.suffix_dedup import cover
 from corekb.scratch import release, staged
 
@@ -192,7 +192,7 @@ def _search(length: int):
 def later_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD) -> DataFrame:
     """(doc, tag, spans): stretches (start, end), in words, of windows whose words also start earlier; they may overlap."""
     texts = keyed(docs)
-    alive = staged(ranked_again(positions(texts, _words, length, spread, 1), "inner"), free=True)
+    alive = repeated(positions(texts, _words, length, spread, 1), "inner")
     pairs = staged(alive.groupBy("inner", "outer").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "at", "tag")).alias("first")), free=True)
     place = ["tag", F.expr(f"{PLACE} - ({HIGH})").alias("start"), F.expr(f"{PLACE} - ({LOW}) + {length}").alias("end")]
     met = alive.join(pairs.where("n > 1").select("inner", "outer", "first"), ["inner", "outer"])
@@ -214,7 +214,7 @@ def later_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD) ->
         earliest = windows.groupBy("key", "words").agg(F.min(F.struct("doc", "start", "tag")).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
         again = windows.join(earliest, ["key", "words"]).where(F.struct("doc", "start", "tag") != F.col("first"))
         later = later.unionByName(again.select("doc", "tag", "start", (F.col("start") + length).alias("end")))
-    spans = staged(later.groupBy("doc", "tag").agg(F.collect_list(F.struct("start", "end")).alias("spans")), free=True)
+    spans = staged(later.groupBy("doc", "tag").agg(F.collect_set(F.struct("start", "end")).alias("spans")), free=True)
     release(alive, pairs, parting)
     return spans
 

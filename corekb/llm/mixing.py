@@ -1,14 +1,14 @@
 """Mixing sources to target weights with hash-threshold histograms.
 
-Every document gets a fixed 52-bit draw. A source that is to give `target` words takes the documents
+Every document gets a fixed 52-bit draw from its doc_id and text. A source that is to give `target` words takes the documents
 whose draw lies at or under a threshold, and the threshold is found without sorting documents: words are
 summed by (source, leading bits of the draw), the bucket in which the running sum passes the target is
 looked up, and only the documents of that one bucket are summed again by the next bits. The last level
 sums by the whole draw. Histograms are bounded by 4096 rows per source and level.
 
-Defined cases: a null text has size 0; a null source is a source of its own, ordered last; repeated rows
-share a draw and so share their fate; a null doc_id draws from the empty string; an empty table gives no
-rows; further columns are ignored.
+Defined cases: a null text has size 0; a null source is a source of its own, ordered last; rows equal in doc_id and
+text share a draw and so share their fate, rows that share only one of them do not; an empty table gives no
+rows; further columns are ignored, but mixed() replaces columns named size and taken.
 """
 
 from __future__ import annotations
@@ -79,8 +79,12 @@ def _thresholds(drawn: DataFrame, wanted: DataFrame) -> DataFrame:
     return state
 
 
+def _draw():
+    return unit_draw(F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(":"), text_of()))
+
+
 def _drawn(docs: DataFrame) -> DataFrame:
-    return docs.select("doc_id", "source", n_words(text_of()).alias("size"), unit_draw(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).alias("draw"))
+    return docs.select("doc_id", "source", n_words(text_of()).alias("size"), _draw().alias("draw"))
 
 
 def plan(drawn: DataFrame, weights: Sequence[int], share: float, cap: float) -> DataFrame:
@@ -111,7 +115,7 @@ def mixed(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.
     """The rows of `docs` that the mix takes, with their size and the words taken; no text is moved."""
     found = plan(staged(_drawn(docs)), weights, share, cap)
     row = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), "doc_id", "source", "text")
-    sized = row.select("row", "source", n_words(text_of()).alias("size"), unit_draw(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).alias("draw"))
+    sized = row.select("row", "source", n_words(text_of()).alias("size"), _draw().alias("draw"))
     chosen = sized.join(found, F.col("source").eqNullSafe(F.col("of_source"))).withColumn("taken", _taken(cap)).where("taken > 0")
     own = [c for c in docs.columns if c not in ("size", "taken")]
     return chosen.select(*[F.col("row")[c].alias(c) for c in own], "size", "taken")
@@ -124,7 +128,7 @@ def op9_mix(spark, sf_dir: str) -> DataFrame:
 OP9_SQL = r"""
 WITH sized AS (
   SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size,
-         ('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), '')), 1, 13))::BIGINT AS draw
+         ('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), '') || ':' || coalesce(text, '')), 1, 13))::BIGINT AS draw
   FROM documents),
 src AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size FROM sized GROUP BY source),
 weighted AS (

@@ -22,10 +22,10 @@ SYMBOLS = "#*$%&|<>"
 #: Fixed value: ASCII characters that are no letters.
 NO_LETTERS = "".join(chr(c) for c in range(0x21, 0x7F) if not chr(c).isalpha()) + BLANKS
 PLACE_BITS = 26
-#: What is believed of any rule before counting: shares of the votes -1, 0, 1 for bad and for good documents, and the
-#: weight of that belief, as a share of the documents counted.
+#: What is believed of any rule before counting: shares of the votes -1, 0, 1 for bad and for good documents, and how many
+#: documents that belief is worth, whatever the number counted.
 BELIEF = {-1: (0.35, 0.01), 0: (0.25, 0.09), 1: (0.40, 0.90)}
-BELIEF_WEIGHT = 0.1
+BELIEF_ROWS = 10
 
 
 def features(docs: DataFrame, whole: bool = False) -> DataFrame:
@@ -96,8 +96,8 @@ def votes() -> dict[str, Column]:
 def fit(counts: list[tuple[tuple[int, ...], int]], rounds: int = 50, prior: float = 0.8) -> tuple[list[dict[int, tuple[float, float]]], float]:
     """Expectation maximisation on vote patterns: for each rule and vote its log-likelihoods (bad, good), and the share of good.
 
-    It starts from any vote against being a sign of a bad document. Votes are independent given the class; each
-    rule's shares are drawn towards BELIEF, so that a kind of bad document which one rule alone sees stays bad.
+    It starts from any vote against being a sign of a bad document. Votes are independent given the class. BELIEF counts
+    as BELIEF_ROWS documents of either class, so that a vote never seen has a likelihood; on a corpus it weighs nothing.
     """
     rules = len(counts[0][0])
     good = [0.95 if min(v) > -1 else 0.1 for v, _ in counts]
@@ -112,8 +112,8 @@ def fit(counts: list[tuple[tuple[int, ...], int]], rounds: int = 50, prior: floa
             for vote in (-1, 0, 1):
                 g = sum(p * n for p, (v, n) in zip(good, counts, strict=True) if v[r] == vote)
                 b = sum((1 - p) * n for p, (v, n) in zip(good, counts, strict=True) if v[r] == vote)
-                bad, fine = (BELIEF_WEIGHT * total * x for x in BELIEF[vote])
-                table[vote] = (math.log((b + bad) / (total - mass + BELIEF_WEIGHT * total)), math.log((g + fine) / (mass + BELIEF_WEIGHT * total)))
+                bad, fine = (BELIEF_ROWS * x for x in BELIEF[vote])
+                table[vote] = (math.log((b + bad) / (total - mass + BELIEF_ROWS)), math.log((g + fine) / (mass + BELIEF_ROWS)))
             tables.append(table)
         good = []
         for v, _ in counts:
@@ -150,12 +150,10 @@ def judge(docs: DataFrame, keep_at: float = 0.5) -> DataFrame:
 
 
 def keep_good(docs: DataFrame, keep_at: float = 0.5) -> DataFrame:
-    """The rows of `docs` that judge() keeps. Texts are read twice rather than written between."""
-    p_good = learn(staged(voted(features(docs))))
-    judged = _verdict(voted(features(docs, whole=True)), p_good, keep_at)
-    # A filter on `kept` itself would be moved below the features and write all of them out again at each of its uses;
-    # a generator is where it stays.
-    return judged.select(F.explode(F.array(F.struct("row", "kept"))).alias("x")).where("x.kept").select("x.row.*")
+    """The rows of `docs` that judge() keeps. What the rules look at is read once: rows and votes are written side by side."""
+    voters = ["base_failed", *[f"vote_{k}" for k in votes()]]
+    seen = staged(voted(features(docs, whole=True)).select("row", *voters))
+    return _verdict(seen, learn(seen), keep_at).where("kept").select("row.*")
 
 
 def op3_quality_rules(spark, sf_dir: str) -> DataFrame:

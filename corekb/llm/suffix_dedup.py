@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from corekb.llm import scan
-from corekb.llm.anchors import HIGH, LOW, PLACE, keyed, owners, pack, unpack
+from corekb.llm.anchors import HIGH, LOW, PLACE, keyed, owners, pack, repeated, unpack
 from corekb.scratch import release, staged
 
 LENGTH = 400
@@ -97,18 +97,6 @@ def suffixes(texts: DataFrame, length: int, spread: int, gram: int, ranks_only:
     return texts.select("text", "doc", "tag").mapInArrow(run, "rank long" if ranks_only else _SUFFIX)
 
 
-def repeated(found: DataFrame, *key: str, keys: DataFrame | None = None) -> DataFrame:
-    """The rows of `found` whose `key` some other row shares, as a staged table; `keys` are the keys alone, where they come cheaper.
-
-    Counts meet before the shuffle. The join builds on the repeated keys, each there once, and reads them from
-    a table, so that Spark can split the rows of a hot key.
-    """
-    shared = staged((found if keys is None else keys).groupBy(*key).count().where("count > 1").drop("count"), free=True)
-    kept = staged(found.join(shared.hint("shuffle_hash"), list(key)), free=True)
-    release(shared)
-    return kept
-
-
 def doubled(texts: DataFrame, length: int, spread: int, gram: int) -> list[DataFrame]:
     """The doubling rounds over the suffixes of keyed() texts: staged tables (doc, tag, at, rank, last, tail, outer) of
     those that still share their rank when it is whole, one table a round.
