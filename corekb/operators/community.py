@@ -122,8 +122,8 @@ def hits_joins(induced: DataFrame, root: DataFrame, iters: int = 20, norm: str |
     return scores
 
 
-def hits_grouped(induced: DataFrame, iters: int = 20, tol: float = 1e-9) -> DataFrame:
-    """(core_id, node, hub, auth) with L2 norms: one shuffle by core, the rounds inside a task.
+def hits_grouped(induced: DataFrame, root: DataFrame, iters: int = 20) -> DataFrame:
+    """(core_id, node, hub, auth) with L2 norms, as hits_joins() gives them: one shuffle by core, the rounds inside a task.
 
     For communities that fit a task (thousands of links each); hits_joins() is the way beyond.
     """
@@ -133,29 +133,29 @@ def hits_grouped(induced: DataFrame, iters: int = 20, tol: float = 1e-9) -> Data
     def run(links: pd.DataFrame) -> pd.DataFrame:
         nodes, index = np.unique(np.concatenate([links.src, links.dst]), return_inverse=True)
         s, d = index[: len(links)], index[len(links) :]
-        hub = np.ones(len(nodes))
-        auth = np.ones(len(nodes))
+        hub = auth = np.ones(len(nodes))
         for _ in range(iters):
-            new = np.bincount(d, weights=hub[s], minlength=len(nodes))
-            new /= np.linalg.norm(new) or 1.0
-            hub = np.bincount(s, weights=new[d], minlength=len(nodes))
-            hub /= np.linalg.norm(hub) or 1.0
-            moved, auth = np.abs(new - auth).max(), new
-            if moved < tol:
-                break
+            auth = np.bincount(d, weights=hub[s], minlength=len(nodes))
+            auth = auth / (np.linalg.norm(auth) or 1.0)
+            hub = np.bincount(s, weights=auth[d], minlength=len(nodes))
+            hub = hub / (np.linalg.norm(hub) or 1.0)
         return pd.DataFrame({"core_id": links.core_id.iloc[0], "node": nodes, "hub": hub, "auth": auth})
 
     kind = induced.schema["src"].dataType.simpleString()
-    return induced.groupBy("core_id").applyInPandas(run, f"core_id string, node {kind}, hub double, auth double")
+    scored = induced.groupBy("core_id").applyInPandas(run, f"core_id string, node {kind}, hub double, auth double")
+    return root.select("core_id", "node").distinct().join(scored, ["core_id", "node"], "left").na.fill(0.0, ["hub", "auth"])
 
 
 def hits(induced: DataFrame, root: DataFrame, iters: int = 20, most_links: int = 200_000) -> DataFrame:
-    """Scores of all communities: in a task each where links are few, by joins where a community has more."""
+    """Scores of all members of all root sets: in a task each where links are few, by joins where a community has more.
+
+    Both ways give the same rows; most_links only says which does the work.
+    """
     size = induced.groupBy("core_id").agg(F.count(F.lit(1)).alias("n"))
-    large = size.where(F.col("n") > most_links).select("core_id")
+    large = staged(size.where(F.col("n") > most_links).select("core_id"))
     if large.isEmpty():
-        return hits_grouped(induced, iters)
-    small = hits_grouped(induced.join(large, "core_id", "left_anti"), iters)
+        return hits_grouped(induced, root, iters)
+    small = hits_grouped(induced.join(large, "core_id", "left_anti"), root.join(large, "core_id", "left_anti"), iters)
     return small.unionByName(hits_joins(induced.join(large, "core_id", "left_semi"), root.join(large, "core_id", "left_semi"), iters))
 
 

@@ -15,24 +15,39 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from corekb.functions.exprs import binomial, subsets
-from corekb.operators.pruning import prune_centers, prune_fans
+from corekb.operators.pruning import eliminate, prune_centers, prune_fans
 from corekb.scratch import staged
 
-GROUP_SCHEMA = "round int, side string, n_fixed int, n_free long, n_exact long, n_cores decimal(38,0)"
+GROUP_SCHEMA = "round int, side string, n_fixed int, key string, targets array<string>, n_free long, n_exact long, n_cores decimal(38,0)"
+#: Growth starts from a graph whose last elimination round took this share of its edges or less.
+TAIL = 0.02
 
 
 def turned(edges: DataFrame) -> DataFrame:
     return edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"))
 
 
+def by_degree(edges: DataFrame, need: int) -> DataFrame:
+    """(src, dst, exact): edges of nodes with at least `need` targets, and whether their node has exactly so many.
+
+    One count of degrees serves the filter, the candidates and the drop.
+    """
+    degree = edges.groupBy("src").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= need).select("src", (F.col("n") == need).alias("exact"))
+    return edges.join(degree, "src").select("src", "dst", "exact")
+
+
+def candidates_of(exact: DataFrame) -> DataFrame:
+    """(key, targets, n_exact): the target sets of nodes that all have few targets, each set once."""
+    sets = exact.groupBy("src").agg(F.array_sort(F.collect_set("dst")).alias("targets"))
+    return sets.groupBy("targets").agg(F.count(F.lit(1)).alias("n_exact")).withColumn("key", F.md5(F.concat_ws("|", F.col("targets").cast("array<string>"))))
+
+
 def list_candidates(edges: DataFrame, j: int) -> DataFrame:
     """(key, targets, n_exact): the target sets of nodes with exactly j targets, each once.
 
     Degrees are counted first, so no set of more than j targets is ever gathered.
     """
-    exact = edges.groupBy("src").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") == j).select("src")
-    sets = edges.join(exact, "src", "left_semi").groupBy("src").agg(F.array_sort(F.collect_set("dst")).alias("targets"))
-    return sets.groupBy("targets").agg(F.count(F.lit(1)).alias("n_exact")).withColumn("key", F.md5(F.concat_ws("|", F.col("targets").cast("array<string>"))))
+    return candidates_of(by_degree(edges, j).where("exact"))
 
 
 def members(edges: DataFrame, candidates: DataFrame) -> DataFrame:
@@ -86,17 +101,46 @@ def grow(edges: DataFrame, i: int, j: int) -> DataFrame:
     return sets.groupBy("fans").agg(F.count(F.lit(1)).alias("n_common")).where(F.col("n_common") >= j)
 
 
-def enumerate_residual(edges: DataFrame, i: int, j: int) -> DataFrame:
-    """One row: the number of cores C(i, j) of a graph by exhaustive growth."""
-    return grow(edges, i, j).agg(F.coalesce(F.sum(binomial(F.col("n_common"), j)), F.lit(0)).cast("decimal(38,0)").alias("n_cores"))
+def _dense_part(edges: DataFrame, i: int, j: int, pruned: bool) -> DataFrame:
+    return edges if pruned else eliminate(edges, i, j, min_gain=TAIL).edges
+
 
+def enumerate_residual(edges: DataFrame, i: int, j: int, pruned: bool = False) -> DataFrame:
+    """One row: the number of cores C(i, j) of a graph by exhaustive growth, after elimination unless that is done."""
+    return grow(_dense_part(edges, i, j, pruned), i, j).agg(F.coalesce(F.sum(binomial(F.col("n_common"), j)), F.lit(0)).cast("decimal(38,0)").alias("n_cores"))
 
-def list_cores(edges: DataFrame, i: int, j: int) -> DataFrame:
-    """(fans, centers): every core C(i, j), both sides sorted. The number of rows is that of the cores."""
+
+def list_cores(edges: DataFrame, i: int, j: int, waive_self: bool = False, disjoint: bool = False, pruned: bool = False) -> DataFrame:
+    """(fans, centers): every core C(i, j), both sides sorted. The number of rows is that of the cores.
+
+    A page may be on both sides of a core only if it links to itself; waive_self takes that link as given, and disjoint
+    leaves out cores that have a page on both sides.
+    """
+    if waive_self:
+        edges = edges.union(edges.select("src", F.col("src").alias("dst"))).distinct()
+    edges = _dense_part(edges, i, j, pruned)
     sets = grow(edges, i, j)
     common = sets.select("fans", F.explode("fans").alias("src")).join(edges, "src").groupBy("fans", "dst").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") == i)
     gathered = common.groupBy("fans").agg(F.array_sort(F.collect_list("dst")).alias("all"))
-    return gathered.select("fans", F.explode(subsets(F.col("all"), j)).alias("centers"))
+    cores = gathered.select("fans", F.explode(subsets(F.col("all"), j)).alias("centers"))
+    return cores.where(~F.arrays_overlap("fans", "centers")) if disjoint else cores
+
+
+def written_out(marked: DataFrame, groups: DataFrame, size: int) -> DataFrame:
+    """(set, targets): the sets of `size` nodes that all link to a group's targets, one barely qualifying node among them at least.
+
+    A set is grown from its smallest barely qualifying node by larger ones of that kind and by others in order, so it comes once.
+    """
+    exact = marked.where("exact").select("src").distinct().withColumn("exact", F.lit(True))
+    free = staged(members(marked.select("src", "dst"), groups).join(exact, "src", "left").select("key", "src", F.coalesce("exact", F.lit(False)).alias("exact")))
+    more = free.select("key", F.col("src").alias("new"), F.col("exact").alias("new_exact"))
+    sets = free.where("exact").select("key", F.col("src").alias("least"), F.array().cast(f"array<{marked.schema['src'].dataType.simpleString()}>").alias("others"))
+    for k in range(size - 1):
+        fits = (F.col("new") != F.col("least")) & (~F.col("new_exact") | (F.col("new") > F.col("least")))
+        if k:
+            fits = fits & (F.col("new") > F.element_at("others", -1))
+        sets = sets.join(more, "key").where(fits).select("key", "least", F.concat("others", F.array("new")).alias("others"))
+    return sets.join(groups.select("key", "targets"), "key").select(F.array_sort(F.concat("others", F.array("least"))).alias("set"), "targets")
 
 
 def core_id(fans: str = "fans", centers: str = "centers"):
@@ -105,48 +149,59 @@ def core_id(fans: str = "fans", centers: str = "centers"):
 
 @dataclass
 class Enumeration:
-    """Groups of generated cores, the number of cores of the residual graph, and a trace of all rounds."""
+    """Groups of generated cores, the number of cores of the residual graph, a trace of all rounds, and, if asked for, the cores."""
 
     groups: DataFrame
     residual: DataFrame
     residual_cores: int
     trace: DataFrame
+    cores: DataFrame | None = None
 
     def total(self) -> int:
         generated = self.groups.agg(F.sum("n_cores")).first()[0]
         return int(generated or 0) + self.residual_cores
 
 
-def enumerate_cores(edges: DataFrame, i: int, j: int, generate: bool = True, chunks: int = 1, max_rounds: int = 100) -> Enumeration:
+def enumerate_cores(edges: DataFrame, i: int, j: int, generate: bool = True, chunks: int = 1, max_rounds: int = 100, emit: str = "groups") -> Enumeration:
     """Elimination and generation, fans then centres, until a round changes nothing; then the residual graph by growth.
 
     generate=False eliminates only. The sub-phases of a round follow one another, so no core is counted twice.
+    A group (key, targets) stands for all cores of its targets with one of its n_exact barely qualifying nodes among n_free;
+    emit='cores' writes them out as cores(fans, centers), with those of the residual graph.
     """
     spark = edges.sparkSession
     edges = staged(edges.select("src", "dst"))
     groups: DataFrame | None = None
+    cores: DataFrame | None = None
     trace, size = [], edges.count()
     for r in range(1, max_rounds + 1):
         before = size
         for side, need, other in (("fans", j, i), ("centers", i, j)):
-            here = edges if side == "fans" else turned(edges)
-            here = staged(prune_fans(here, need))
+            marked = staged(by_degree(edges if side == "fans" else turned(edges), need))
             start = size
             candidates = outputs = 0
             if generate:
-                found = staged(verify_candidates(here, list_candidates(here, need), other, chunks))
+                found = staged(verify_candidates(marked.select("src", "dst"), candidates_of(marked.where("exact")), other, chunks))
                 candidates, outputs = found.agg(F.count(F.lit(1)), F.coalesce(F.sum("n_cores"), F.lit(0))).first()
-                rows = found.where("n_cores > 0").select(F.lit(r).alias("round"), F.lit(side).alias("side"), F.lit(need).alias("n_fixed"), "n_free", "n_exact", "n_cores")
+                rows = found.where("n_cores > 0").select(F.lit(r).alias("round"), F.lit(side).alias("side"), F.lit(need).alias("n_fixed"), "key", F.col("targets").cast("array<string>").alias("targets"), "n_free", "n_exact", "n_cores")
                 groups = rows if groups is None else groups.unionByName(rows)
-                here = staged(drop_candidates(here, need))
-            edges = here if side == "fans" else turned(here)
-            size = here.count()
+                if emit == "cores" and outputs:
+                    sets = written_out(marked, found.where("n_cores > 0").select("key", "targets"), other)
+                    some = staged(sets.select(F.col("set" if side == "fans" else "targets").alias("fans"), F.col("targets" if side == "fans" else "set").alias("centers")))
+                    cores = some if cores is None else cores.unionByName(some)
+                marked = marked.where("NOT exact")
+            left = marked.select("src", "dst")
+            edges = left if side == "fans" else turned(left)
+            size = left.count()
             trace.append((r, side, start, size, int(candidates), int(outputs)))
         if size in (0, before):
             break
     groups = spark.createDataFrame([], GROUP_SCHEMA) if groups is None else groups
-    left = int(enumerate_residual(edges, i, j).first()[0]) if size else 0
-    return Enumeration(groups, edges, left, spark.createDataFrame(trace, "round int, side string, edges_before long, edges_after long, candidates long, outputs long"))
+    left = int(enumerate_residual(edges, i, j, pruned=True).first()[0]) if size else 0
+    if emit == "cores" and (left or cores is None):
+        rest = list_cores(edges, i, j, pruned=True)
+        cores = rest if cores is None else cores.unionByName(rest)
+    return Enumeration(groups, edges, left, spark.createDataFrame(trace, "round int, side string, edges_before long, edges_after long, candidates long, outputs long"), cores)
 
 
 def count_core_grid(edges: DataFrame, fans: range, centers: range, min_degree: int | None = 4) -> DataFrame:
@@ -160,7 +215,7 @@ def count_core_grid(edges: DataFrame, fans: range, centers: range, min_degree: i
     edges = staged(edges) if min_degree is None else prune_min_degree(edges, min_degree)
     rows = None
     for i in fans:
-        sets = grow(prune_centers(edges, i), i, least).groupBy("n_common").agg(F.count(F.lit(1)).alias("sets"))
+        sets = grow(eliminate(edges, i, least, min_gain=TAIL).edges, i, least).groupBy("n_common").agg(F.count(F.lit(1)).alias("sets"))
         per = [sets.select(F.lit(j).alias("j"), (binomial(F.col("n_common"), j) * F.col("sets")).alias("n")) for j in centers]
         every = per[0]
         for p in per[1:]:
@@ -208,6 +263,14 @@ def count_dense(edges: DataFrame, min_nodes: int = 6) -> DataFrame:
     return edges.sparkSession.createDataFrame([(min_nodes, str(total))], "min_nodes int, n string")
 
 
+def most_cited_together(edges: DataFrame) -> list:
+    """The two targets that the most nodes link to both; ties by the smaller pair. Pairs are made per node, of its own links."""
+    a, b = edges.alias("a"), edges.alias("b")
+    pairs = a.join(b, (F.col("a.src") == F.col("b.src")) & (F.col("a.dst") < F.col("b.dst"))).groupBy(F.col("a.dst").alias("x"), F.col("b.dst").alias("y")).agg(F.count(F.lit(1)).alias("n"))
+    top = pairs.orderBy(F.col("n").desc(), "x", "y").limit(1).collect()
+    return [top[0]["x"], top[0]["y"]] if top else []
+
+
 def citing_all(edges: DataFrame, targets: list) -> DataFrame:
     """Nodes that link to all the given targets."""
     met = edges.where(F.col("dst").isin(targets)).groupBy("src").agg(F.count_distinct("dst").alias("n"))

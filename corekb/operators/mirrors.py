@@ -2,34 +2,61 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from collections.abc import Iterator
+from hashlib import md5
+
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from corekb.operators.components import components
+from corekb.scratch import spread, staged
 
 BANDS, ROWS = 24, 3
 
 
+def bare_text(text: str) -> Column:
+    """A page's text without tags, its blanks single."""
+    return F.trim(F.regexp_replace(F.regexp_replace(F.coalesce(text, F.lit("")), "<[^>]*>", " "), r"\s+", " "))
+
+
 def shingle(pages: DataFrame, width: int = 5, text: str = "html") -> DataFrame:
     """(page_id, words, shingles): distinct runs of `width` words of the text without tags; a shorter text is one run."""
-    bare = F.trim(F.regexp_replace(F.regexp_replace(F.coalesce(text, F.lit("")), "<[^>]*>", " "), r"\s+", " "))
     # A generator is where the optimiser does not write the split out again at each word.
-    words = pages.select("page_id", F.explode(F.array(F.filter(F.split(bare, " "), lambda x: x != ""))).alias("words"))
+    words = pages.select("page_id", F.explode(F.array(F.filter(F.split(bare_text(text), " "), lambda x: x != ""))).alias("words"))
     n = F.size("words")
     runs = F.transform(F.sequence(F.lit(1), F.greatest(n - (width - 1), F.lit(1))), lambda k: F.concat_ws(" ", F.slice("words", k, width)))
     return words.select("page_id", "words", F.when(n > 0, F.array_distinct(runs)).otherwise(F.array().cast("array<string>")).alias("shingles"))
 
 
+def sketches(pages: DataFrame, width: int = 5, size: int | None = 8, text: str = "html") -> DataFrame:
+    """(page_id, sketch): a digest of the `size` smallest digests of a page's shingles, or of all of them for None; null without words.
+
+    Arrow batches, a page at a time: as expressions each shingle would pass through five interpreted lambdas.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out = []
+            for t in batch.column(1).to_pylist():
+                words = [w for w in t.split(" ") if w]
+                runs = {" ".join(words[k : k + width]) for k in range(max(len(words) - width + 1, 1))} if words else ()
+                least = sorted(md5(x.encode()).hexdigest() for x in runs)[:size]
+                out.append(md5("".join(least).encode()).hexdigest() if least else None)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.string())], names=["page_id", "sketch"])
+
+    kind = pages.schema["page_id"].dataType.simpleString()
+    return spread(pages.select("page_id", text)).select("page_id", bare_text(text).alias("bare")).mapInArrow(run, f"page_id {kind}, sketch string")
+
+
 def same_sketch(pages: DataFrame, width: int = 5, size: int | None = 8) -> DataFrame:
     """(page_id, keeper): pages whose `size` smallest shingle digests agree, or all of them for None, are copies of the smallest page_id.
 
     Pages without words are no copies of each other.
     """
-    every = F.sort_array(F.transform("shingles", lambda s: F.md5(s)))
-    digests = shingle(pages, width).select("page_id", (every if size is None else F.slice(every, 1, size)).alias("least"))
-    sketch = digests.select("page_id", F.when(F.size("least") > 0, F.md5(F.concat_ws("", "least"))).otherwise(F.concat(F.lit("page "), F.col("page_id").cast("string"))).alias("sketch"))
-    keepers = sketch.groupBy("sketch").agg(F.min("page_id").alias("keeper"))
-    return sketch.join(keepers, "sketch").select("page_id", "keeper")
+    named = staged(sketches(pages, width, size))
+    keepers = named.where("sketch IS NOT NULL").groupBy("sketch").agg(F.min("page_id").alias("keeper"))
+    return named.join(keepers, "sketch", "left").select("page_id", F.coalesce("keeper", "page_id").alias("keeper"))
 
 
 def near_pairs(pages: DataFrame, theta: float = 0.8, width: int = 5) -> DataFrame:

@@ -13,7 +13,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from corekb.functions.exprs import below, draw
+from corekb.functions.exprs import below, binomial, draw
 from corekb.scratch import staged
 
 
@@ -95,15 +95,16 @@ Rate = Callable[[int], float]
 
 
 class EvolvingGraph:
-    """Three processes as functions of the step: nodes come (cv) and go (dv), links go (de). k links come with a taker each step,
-    copied with probability 1 - beta; they have no rate of their own.
+    """Four processes as functions of the step: nodes come (cv) and go (dv), links come (ce) and go (de).
+
+    A new node (grow='new') or a node drawn among all takes k links, copied with probability 1 - beta; with ce, in
+    steps where that coin falls, a node that is there takes k links more.
 
     Steps run in epochs; all draws of an epoch see the graph at its start, so epoch=1 is exact. Each epoch writes nodes and edges.
-    grow='new' gives links to new nodes, 'sampled' to a node drawn among all.
     """
 
-    def __init__(self, spark: SparkSession, k: int, beta: float, cv: Rate, dv: Rate, de: Rate, grow: str = "new", seed: int = 42) -> None:
-        self.spark, self.k, self.beta, self.cv, self.dv, self.de, self.grow, self.seed = spark, k, beta, cv, dv, de, grow, seed
+    def __init__(self, spark: SparkSession, k: int, beta: float, cv: Rate, dv: Rate, de: Rate, grow: str = "new", seed: int = 42, ce: Rate | None = None) -> None:
+        self.spark, self.k, self.beta, self.cv, self.dv, self.de, self.grow, self.seed, self.ce = spark, k, beta, cv, dv, de, grow, seed, ce
         start = range(k + 1)
         self.nodes = spark.createDataFrame([(v,) for v in start], "node long")
         self.edges = spark.createDataFrame([(a, b) for a in start for b in start if a != b], "src long, dst long")
@@ -119,6 +120,10 @@ class EvolvingGraph:
             lost = [int(coin("dv-pick", t) * n) for t in span if coin("dv", t) < self.dv(t)]
             cut = [int(coin("de-pick", t) * m) for t in span if coin("de", t) < self.de(t)]
             takers = self.spark.createDataFrame([(v,) for v in born], "src long") if self.grow == "new" else self.nodes.withColumn("rank", F.row_number().over(_by("node")) - 1).where(F.col("rank").isin([int(coin("grow", t) * n) for t in span])).select(F.col("node").alias("src"))
+            if self.ce is not None:
+                extra = sorted({int(coin("ce-pick", t) * n) for t in span if coin("ce", t) < self.ce(t)})
+                there = self.nodes.withColumn("rank", F.row_number().over(_by("node")) - 1).where(F.col("rank").isin(extra)).select(F.col("node").alias("src"))
+                takers = takers.union(there).distinct()
             copied = copying_once(self.edges, takers, self.k, self.seed + first)
             numbered = self.nodes.withColumn("rank", F.row_number().over(_by("node")) - 1)
             random = takers.select("src", F.explode(F.sequence(F.lit(0), F.lit(self.k - 1))).alias("slot")).withColumn("rank", F.pmod(draw(self.seed, f"uniform{first}", F.col("src"), F.col("slot")), F.lit(max(n, 1)))).join(numbered, "rank").select("src", "slot", F.col("node").alias("dst"))
@@ -158,10 +163,38 @@ def alpha_pmf(spark: SparkSession, alpha: float, imax: int) -> DataFrame:
     return head.union(tail)
 
 
-def co_copy_probability(n: int, k: int, beta: float, links: int = 3) -> float:
-    """Chance that two given pages both copy all their links from one and the same page: at least of order 1/n**2 for three
-    given links of it, since each copies with probability 1 - beta and picks that page with probability 1/n."""
-    return (1 - beta) ** 2 * (1.0 if links <= k else 0.0) / n / n
+def co_copying(spark: SparkSession, n: int, k: int, beta: float, seed: int = 42) -> DataFrame:
+    """(pairs, expected): pairs of nodes of copying_graph() that copy from one and the same node, and how many are expected.
+
+    Two nodes u < v both copy with probability (1 - beta)**2, and v picks the node that u picked with probability 1/v. The nodes up to k copy none.
+    """
+    v = F.col("v")
+    copies = spark.range(k + 1, n).select(F.col("id").alias("v")).where(draw(seed, "coin", v) >= below(beta)).select(F.pmod(draw(seed, "copy", v), v).alias("of"))
+    met = copies.groupBy("of").agg(F.count(F.lit(1)).alias("n")).agg(F.coalesce(F.sum(F.expr("n * (n - 1) div 2")), F.lit(0)).alias("pairs"))
+    expected = (1 - beta) ** 2 * sum((v - k - 1) / v for v in range(k + 1, n))
+    return met.withColumn("expected", F.lit(round(expected, 6)))
+
+
+def startup_report(edges: DataFrame, i: int, j: int, width: int) -> DataFrame:
+    """(epoch, sets, n_cores): cores by the epoch, of `width` nodes, of their newest fan: early nodes have few pages to copy from."""
+    from corekb.operators.cores import grow
+
+    sets = grow(edges, i, j).select(F.floor(F.element_at("fans", -1) / width).alias("epoch"), binomial(F.col("n_common"), j).alias("n"))
+    return sets.groupBy("epoch").agg(F.count(F.lit(1)).alias("sets"), F.sum("n").cast("decimal(38,0)").alias("n_cores"))
+
+
+def topic_mixture_graph(spark: SparkSession, n: int, k: int, topics: int, within: float, seed: int = 42) -> DataFrame:
+    """(src, dst): k links a node, each with probability `within` to a uniform node of its own topic (its number modulo `topics`), else to any.
+
+    A graph with topics and without copying, to compare core counts with.
+    """
+    v, slot = F.col("v"), F.col("slot")
+    base = spark.range(n).select(F.col("id").alias("v")).select("v", F.explode(F.sequence(F.lit(0), F.lit(k - 1))).alias("slot"))
+    own = draw(seed, "topic-coin", v, slot) < below(within)
+    pick = draw(seed, "topic-pick", v, slot)
+    size = F.floor((F.lit(n - 1) - F.pmod(v, F.lit(topics))) / topics) + 1
+    target = F.when(own, F.pmod(v, F.lit(topics)) + topics * F.pmod(pick, size)).otherwise(F.pmod(pick, F.lit(n)))
+    return base.select(v.alias("src"), target.cast("long").alias("dst")).where("src <> dst").distinct()
 
 
 def random_graph(spark: SparkSession, n: int, p: float, seed: int = 42) -> DataFrame:

@@ -46,10 +46,10 @@ def index_terms(terms: DataFrame, k: int = 10, count_mode: str = "occurrences")
     return counted.withColumn("rnk", F.row_number().over(order)).where(F.col("rnk") <= k)
 
 
-def anchor_terms(links: DataFrame, community: DataFrame) -> DataFrame:
-    """(core_id, node, term): terms of anchors of links(src, dst, anchor) between members; node is what is linked to."""
-    starts = community.select("core_id", F.col("node").alias("src")).distinct().join(links, "src")
-    inside = starts.join(community.select("core_id", F.col("node").alias("dst")).distinct(), ["core_id", "dst"], "left_semi")
+def anchor_terms(links: DataFrame, hubs: DataFrame, authorities: DataFrame) -> DataFrame:
+    """(core_id, node, term): terms of anchors of links(src, dst, anchor) from a community's hubs to its authorities; node is what is linked to."""
+    starts = hubs.select("core_id", F.col("node").alias("src")).distinct().join(links, "src")
+    inside = starts.join(authorities.select("core_id", F.col("node").alias("dst")).distinct(), ["core_id", "dst"], "left_semi")
     return inside.select("core_id", F.col("dst").alias("node"), F.explode(tokens(F.col("anchor"))).alias("term"))
 
 

@@ -25,3 +25,12 @@ def read_columns(df: DataFrame) -> list[str]:
 
 def pushed_filters(df: DataFrame) -> list[str]:
     return re.findall(r"PushedFilters: \[([^\]]*)\]", physical(df))
+
+
+def shuffled_bytes(spark) -> int:
+    """Bytes that all stages of the application so far have written to shuffles, as the status store knows them."""
+    sc = spark.sparkContext
+    store, gateway = sc._jsc.sc().statusStore(), sc._gateway
+    none = gateway.new_array(gateway.jvm.double, 0)
+    stages = store.stageList(None, False, False, none, gateway.jvm.java.util.ArrayList())
+    return sum(stages.apply(k).shuffleWriteBytes() for k in range(stages.size()))

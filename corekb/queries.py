@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -16,6 +17,7 @@ from corekb.operators import models as M
 from corekb.operators import pruning as P
 from corekb.operators import shapes as H
 from corekb.operators import terms as X
+from corekb.scratch import staged
 from corekb.sources import graphs as G
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -67,6 +69,10 @@ URLS_SQL = """(SELECT page_id, url, regexp_extract(bare, '^([a-z]+)://', 1) AS s
 G9 = f"""(SELECT DISTINCT CASE WHEN d = 1 THEN host ELSE host || '/' || array_to_string(steps[1:d-1], '/') END AS src, host || '/' || array_to_string(steps[1:d], '/') AS dst
   FROM (SELECT host, steps, unnest(range(1, len(steps) + 1)) AS d FROM (SELECT host, list_filter(string_split(path, '/'), lambda x: x <> '') AS steps FROM {URLS_SQL})))"""
 
+QUARTER = ("1995-01-01", "1995-03-31")
+G10 = f"""(SELECT DISTINCT a.l_partkey AS src, b.l_partkey AS dst FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_partkey <> b.l_partkey
+  JOIN orders ON o_orderkey = a.l_orderkey WHERE o_orderdate BETWEEN TIMESTAMP '{QUARTER[0]} 00:00:00' AND TIMESTAMP '{QUARTER[1]} 23:59:59')"""
+
 GRAPHS: dict[str, tuple[Query, str]] = {
     "g1": (G.page_href, G1),
     "g2": (G.page_url, G2),
@@ -78,6 +84,7 @@ GRAPHS: dict[str, tuple[Query, str]] = {
     "g8": (lambda s, d: G.customer_supplier(s, d, (1995, 1995)), g8(1995, 1995)),
     "g8b": (lambda s, d: G.customer_part(s, d, 1995), g8b(1995)),
     "g9": (G.url_tree, G9),
+    "g10": (lambda s, d: G.co_ordered(s, d, *QUARTER), G10),
 }
 for _name, (_f, _sql) in GRAPHS.items():
     query(f"edges_{_name}", f"SELECT src, dst FROM {_sql}")(_f)
@@ -104,7 +111,16 @@ SELECT c.a, c.b, round(n / (len(p.s) + len(q.s) - n), 6) AS resemblance FROM c J
 )(lambda s, d: C.near_pairs(G.read(s, d, "pages"), 0.8))
 
 
-@query("mirror_effect")
+NEAR_SQL = f"""WITH RECURSIVE p AS MATERIALIZED (SELECT * FROM {SHINGLES_SQL} WHERE len(s) > 0), inv AS MATERIALIZED (SELECT page_id, unnest(s) AS x FROM p),
+c AS (SELECT a.page_id AS a, b.page_id AS b, count(*) AS n FROM inv a JOIN inv b ON a.x = b.x AND a.page_id <> b.page_id GROUP BY 1, 2),
+near AS MATERIALIZED (SELECT c.a, c.b FROM c JOIN p ON p.page_id = c.a JOIN p q ON q.page_id = c.b WHERE round(n / (len(p.s) + len(q.s) - n), 6) >= 0.8),
+r(a, b) AS (SELECT a, b FROM near UNION SELECT r.a, n.b FROM r JOIN near n ON n.a = r.b), gone AS (SELECT DISTINCT a FROM r WHERE b < a)"""
+TRIPLES = "SELECT count(*) AS n FROM {e} a JOIN {e} b ON a.dst = b.dst AND a.src < b.src JOIN {e} c ON c.dst = a.dst AND b.src < c.src GROUP BY a.src, b.src, c.src"
+
+
+@query("mirror_effect", f"""{NEAR_SQL}, e AS MATERIALIZED (SELECT * FROM {G1}), k AS MATERIALIZED (SELECT * FROM e WHERE src NOT IN (FROM gone))
+SELECT pages, CAST(coalesce(sum(CASE WHEN n < 3 THEN 0 ELSE n * (n - 1) * (n - 2) // 6 END), 0) AS DECIMAL(38,0)) AS n_cores FROM (
+  SELECT 'before' AS pages, n FROM ({TRIPLES.format(e='e')}) UNION ALL SELECT 'after', n FROM ({TRIPLES.format(e='k')})) GROUP BY pages""")
 def _(s, d):
     """Cores C(3, 3) of pages and links before and after near copies go."""
     pages = G.read(s, d, "pages")
@@ -170,7 +186,19 @@ def _(s, d):
     return P.eliminate(G.customer_part(s, d, 1995), 4, 4, max_rounds=3, simultaneous=True).trace()
 
 
-@query("elim_tailoff")
+TAILOFF_SQL = f"""WITH RECURSIVE r(n, src, dst) AS (
+  SELECT 0, src, dst FROM {g8b(1995)}
+  UNION ALL
+  SELECT n + 1, src, dst FROM (SELECT n, src, dst, count(*) OVER (PARTITION BY dst) AS c FROM (
+    SELECT n, src, dst, count(*) OVER (PARTITION BY src) AS o FROM r) WHERE o >= 4) WHERE c >= 4 AND n < 12),
+m AS (SELECT n, coalesce(k, 0) AS edges FROM range(0, 12) x(n) LEFT JOIN (SELECT n, count(*) AS k FROM r GROUP BY n) USING (n)),
+s AS (SELECT n, edges, lag(edges) OVER (ORDER BY n) AS before FROM m),
+f AS (SELECT n, CASE WHEN edges = 0 THEN 'empty' WHEN edges = before THEN 'fixpoint' ELSE 'tailoff' END AS outcome
+      FROM s WHERE n > 0 AND (edges = 0 OR before - edges <= 0.05 * before) ORDER BY n LIMIT 1)
+SELECT CAST(s.n AS INT) AS round, s.before AS edges_before, s.edges AS edges_after, f.outcome FROM s JOIN f ON s.n BETWEEN 1 AND f.n"""
+
+
+@query("elim_tailoff", TAILOFF_SQL)
 def _(s, d):
     """G8b (4, 4) stopped when a round removes a twentieth of the edges or less."""
     e = P.eliminate(G.customer_part(s, d, 1995), 4, 4, min_gain=0.05)
@@ -237,14 +265,23 @@ query("core_trace")(lambda s, d: E.enumerate_cores(G.customer_part(s, d, 1995),
 query("residual_cores", count_sql(G5, 3, 3))(lambda s, d: E.enumerate_residual(G.user_key(s, d), 3, 3))
 
 
-@query("core_list", f"""WITH e AS (SELECT * FROM {G5}), t AS (
-  SELECT a.src AS x, b.src AS y, c.src AS z, a.dst AS d FROM e a JOIN e b ON a.dst = b.dst AND a.src < b.src JOIN e c ON c.dst = a.dst AND b.src < c.src)
-SELECT concat_ws(',', p.x, p.y, p.z) AS fans, concat_ws(',', p.d, q.d, r.d) AS centers,
-       md5(concat_ws(',', p.x, p.y, p.z) || '>' || concat_ws(',', p.d, q.d, r.d)) AS core_id
-FROM t p JOIN t q ON p.x = q.x AND p.y = q.y AND p.z = q.z AND p.d < q.d JOIN t r ON r.x = p.x AND r.y = p.y AND r.z = p.z AND q.d < r.d""")
-def _(s, d):
-    found = E.list_cores(G.user_key(s, d), 3, 3)
-    return found.select(*[F.concat_ws(",", F.col(c).cast("array<string>")).alias(c) for c in ("fans", "centers")], E.core_id().alias("core_id"))
+def list_sql(graph: str) -> str:
+    """All cores C(3, 3), written out from the fan triples with three common targets or more."""
+    return f"""WITH e AS (SELECT * FROM {graph}), t AS (
+  SELECT a.src AS x, b.src AS y, c.src AS z, list_sort(list(a.dst)) AS d FROM e a JOIN e b ON a.dst = b.dst AND a.src < b.src JOIN e c ON c.dst = a.dst AND b.src < c.src
+  GROUP BY 1, 2, 3 HAVING count(*) >= 3),
+u AS (SELECT *, unnest(range(1, len(d) - 1)) AS i FROM t), v AS (SELECT *, unnest(range(i + 1, len(d))) AS j FROM u), w AS (SELECT *, unnest(range(j + 1, len(d) + 1)) AS k FROM v)
+SELECT concat_ws(',', x, y, z) AS fans, concat_ws(',', d[i], d[j], d[k]) AS centers, md5(concat_ws(',', x, y, z) || '>' || concat_ws(',', d[i], d[j], d[k])) AS core_id FROM w"""
+
+
+def _listed(cores: DataFrame) -> DataFrame:
+    return cores.select(*[F.concat_ws(",", F.col(c).cast("array<string>")).alias(c) for c in ("fans", "centers")], E.core_id().alias("core_id"))
+
+
+query("core_list", list_sql(G5))(lambda s, d: _listed(E.list_cores(G.user_key(s, d), 3, 3)))
+#: Generated and residual cores together, as the enumeration writes them out.
+query("cores_emitted", list_sql(G1))(lambda s, d: _listed(E.enumerate_cores(G.page_href(s, d), 3, 3, emit="cores").cores))
+query("cores_emitted_g5", list_sql(G5))(lambda s, d: _listed(E.enumerate_cores(G.user_key(s, d), 3, 3, emit="cores").cores))
 
 
 GRID = (range(2, 5), range(3, 7))
@@ -256,22 +293,61 @@ query("core_grid_pruned")(lambda s, d: E.count_whole_grid(G.user_key(s, d), *WHO
 query("fit_i", fit_sql(f"(SELECT i, n FROM {GRID_SQL} WHERE j = 3 AND n > 0)", "i", "n", "cores_j3", "exponential", log_x=False))(lambda s, d: S.fit_grid(E.count_core_grid(G.page_href(s, d), *GRID, min_degree=None), "j", 3, "exponential"))
 query("fit_j", fit_sql(f"(SELECT j, n FROM {GRID_SQL} WHERE i = 3 AND n > 0)", "j", "n", "cores_i3", "power"))(lambda s, d: S.fit_grid(E.count_core_grid(G.page_href(s, d), *GRID, min_degree=None), "i", 3, "power"))
 query("dense", f"SELECT 6 AS min_nodes, CAST(sum(n) AS DECIMAL(38,0)) AS n FROM {GRID_SQL} WHERE i + j >= 6")(lambda s, d: S.dense_core_count(E.count_core_grid(G.page_href(s, d), *GRID, min_degree=None)))
-query("core_grid_whole")(lambda s, d: E.count_whole_grid(G.page_href(s, d), *WHOLE_GRID))
-query("fit_i_whole")(lambda s, d: S.fit_grid(E.count_whole_grid(G.page_href(s, d), *WHOLE_GRID), "j", 3, "exponential"))
-query("fit_j_whole")(lambda s, d: S.fit_grid(E.count_whole_grid(G.page_href(s, d), *WHOLE_GRID), "i", 3, "power"))
-query("dense_whole")(lambda s, d: E.count_dense(G.page_href(s, d)))
+def whole_grid_sql(graph: str, biased: str = "false") -> str:
+    """The whole grid from the centre sets of each fan; for graphs whose fans have few links."""
+    ways = " ".join(f"WHEN {i} THEN {binom_sql('c.n', i)}" for i in WHOLE_GRID[0])
+    return f"""(WITH RECURSIVE e AS (SELECT src, dst FROM {graph}), sub(src, s) AS (
+  SELECT src, [dst] FROM e UNION ALL SELECT sub.src, list_append(s, e.dst) FROM sub JOIN e ON e.src = sub.src AND e.dst > s[-1] WHERE len(s) < 20),
+c AS (SELECT len(s) AS size, count(*) AS n FROM sub GROUP BY s)
+SELECT CAST(x.i AS INT) AS i, CAST(y.j AS INT) AS j, CAST(coalesce(sum(CASE x.i {ways} END), 0) AS DECIMAL(38,0)) AS n, {biased} AS pruned_biased
+FROM range(2, 8) x(i) CROSS JOIN range(3, 21) y(j) LEFT JOIN c ON c.size = y.j AND c.n >= x.i GROUP BY x.i, y.j)"""
+
+
+GRID_WHOLE_SQL = whole_grid_sql(G1)
+query("core_grid_whole", f"SELECT * FROM {GRID_WHOLE_SQL}")(lambda s, d: E.count_whole_grid(G.page_href(s, d), *WHOLE_GRID))
+PRUNED_G1 = f"({fixpoint_sql(G1, 4, 4)} SELECT src, dst FROM r WHERE n = 60)"
+query("core_grid_pruned_g1", f"SELECT * FROM {whole_grid_sql(PRUNED_G1, '(x.i < 4 OR y.j < 4)')}")(lambda s, d: E.count_whole_grid(G.page_href(s, d), *WHOLE_GRID, min_degree=4))
+query("fit_i_whole", fit_sql(f"(SELECT i, n FROM {GRID_WHOLE_SQL} WHERE j = 3 AND n > 0)", "i", "n", "cores_j3", "exponential", log_x=False))(lambda s, d: S.fit_grid(E.count_whole_grid(G.page_href(s, d), *WHOLE_GRID), "j", 3, "exponential"))
+query("fit_j_whole", fit_sql(f"(SELECT j, n FROM {GRID_WHOLE_SQL} WHERE i = 3 AND n > 0)", "j", "n", "cores_i3", "power"))(lambda s, d: S.fit_grid(E.count_whole_grid(G.page_href(s, d), *WHOLE_GRID), "i", 3, "power"))
+
+
+#: The fits along i for each j that the given pages have cores of, and along j for each i.
+FITS = [("j", j, "exponential") for j in (3, 4, 5)] + [("i", i, "power") for i in (2, 3, 4, 5)]
+
+
+@query("fit_grid", " UNION ALL ".join(fit_sql(f"(SELECT i, j, n FROM g WHERE {axis} = {v} AND n > 0)", "j" if axis == "i" else "i", "n", f"cores_{axis}{v}", shape, log_x=shape == "power") for axis, v, shape in FITS).join((f"WITH g AS MATERIALIZED (SELECT * FROM {GRID_WHOLE_SQL}) ", "")))
+def _(s, d):
+    """How core counts fall along both axes of the grid."""
+    grid, out = staged(E.count_whole_grid(G.page_href(s, d), *WHOLE_GRID)), None
+    for axis, v, shape in FITS:
+        part = S.fit_grid(grid, axis, v, shape)
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+query("dense_whole", f"""WITH RECURSIVE e AS (SELECT src, dst FROM {G1}), sub(src, s) AS (
+  SELECT src, [dst] FROM e UNION ALL SELECT sub.src, list_append(s, e.dst) FROM sub JOIN e ON e.src = sub.src AND e.dst > s[-1]),
+c AS (SELECT len(s) AS j, count(*) AS n FROM sub GROUP BY s HAVING count(*) >= 2)
+SELECT 6 AS min_nodes, CAST(sum(CAST(pow(2, n) AS HUGEINT) - 1 - n - CASE WHEN j <= 3 THEN {binom_sql('n', 2)} ELSE 0 END - CASE WHEN j = 2 THEN {binom_sql('n', 3)} ELSE 0 END) AS VARCHAR) AS n FROM c WHERE j >= 2""")(lambda s, d: E.count_dense(G.page_href(s, d)))
 query("core_diff", "SELECT CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS extra")(lambda s, d: K.diff_cores(E.list_cores(P.eliminate(G.user_key(s, d), 3, 3).edges, 3, 3), E.list_cores(G.user_key(s, d), 3, 3)))
 
-TOP2 = f"(SELECT dst FROM {G1} GROUP BY dst ORDER BY count(*) DESC, dst LIMIT 2)"
+#: The two links that the most pages have both.
+CITED_TWO = f"(SELECT a.dst AS x, b.dst AS y FROM {G1} a JOIN {G1} b ON a.src = b.src AND a.dst < b.dst GROUP BY 1, 2 ORDER BY count(*) DESC, x, y LIMIT 1)"
+CITING_BOTH = f"(SELECT e.src FROM {G1} e, {CITED_TWO} t WHERE e.dst IN (t.x, t.y) GROUP BY e.src HAVING count(*) = 2)"
+
 
+@query("co_cite", f"SELECT dst, count(*) AS n FROM {G1} WHERE src IN (FROM {CITING_BOTH}) GROUP BY dst")
+def _(s, d):
+    """What the pages link to that link to both of two links, and how many of them do."""
+    edges = G.page_href(s, d)
+    return E.co_cited(edges, E.most_cited_together(edges))
 
-@query("co_cite", f"WITH e AS (SELECT * FROM {G1}), t AS {TOP2} SELECT dst, count(*) AS n FROM e WHERE src IN (SELECT src FROM e WHERE dst IN (FROM t) GROUP BY src HAVING count(*) = 1) GROUP BY dst")
+
+@query("co_cite_graph", f"SELECT src, dst FROM {G1} WHERE src IN (FROM {CITING_BOTH})")
 def _(s, d):
-    """What else the pages cite that cite the most cited link."""
+    """The links of the pages that link to both."""
     edges = G.page_href(s, d)
-    top = [r[0] for r in edges.groupBy("dst").count().orderBy(F.col("count").desc(), "dst").limit(2).collect()]
-    one = E.citing_all(edges, top[:1]).union(E.citing_all(edges, top[1:])).groupBy("node").count().where("count = 1").select(F.col("node").alias("src"))
-    return edges.join(one, "src", "left_semi").groupBy("dst").agg(F.count(F.lit(1)).alias("n"))
+    return edges.join(E.citing_all(edges, E.most_cited_together(edges)).withColumnRenamed("node", "src"), "src", "left_semi").select("src", "dst")
 
 
 BRAND_SIZES = "SELECT DISTINCT p_brand AS src, p_size AS dst FROM part WHERE p_brand IS NOT NULL AND p_size IS NOT NULL"
@@ -280,7 +356,13 @@ query("naive_c22", "SELECT count(*) AS n_cores FROM (WITH e AS (" + BRAND_SIZES
 
 # Other shapes.
 RECIPROCAL = f"(SELECT a.src, a.dst FROM {G6} a JOIN {G6} b ON a.src = b.dst AND a.dst = b.src)"
-query("gen_clique4")(lambda s, d: H.generate_cliques(P.prune_clique(G.next_user(s, d), 4, reciprocal_first=True), 4).select(F.concat_ws(",", F.col("members").cast("array<string>")).alias("members")))
+query(
+    "gen_clique4",
+    f"""WITH e0 AS (SELECT * FROM {G10}), k AS (SELECT src AS v FROM e0 GROUP BY src HAVING count(*) >= 3),
+e AS (SELECT * FROM e0 WHERE src IN (FROM k) AND dst IN (FROM k)), x AS (SELECT DISTINCT list_sort(list_append(list(dst), src)) AS m FROM e GROUP BY src HAVING count(*) = 3),
+q AS (SELECT m, a, unnest(m) AS b FROM (SELECT m, unnest(m) AS a FROM x))
+SELECT array_to_string(m, ',') AS members FROM q JOIN e ON e.src = a AND e.dst = b GROUP BY m HAVING count(*) = 12""",
+)(lambda s, d: H.generate_cliques(P.prune_clique(GRAPHS["g10"][0](s, d), 4, reciprocal_first=True), 4).select(F.concat_ws(",", F.col("members").cast("array<string>")).alias("members")))
 for _k, _join in ((3, "JOIN r c ON c.src = b.dst JOIN r x ON x.src = a.src AND x.dst = b.dst"), (4, "")):
     _more = "" if _k == 3 else " JOIN r g ON g.src = b.dst JOIN r h ON h.src = a.src AND h.dst = g.dst JOIN r k ON k.src = a.dst AND k.dst = g.dst"
     _last = "" if _k == 3 else ", g.dst"
@@ -321,6 +403,24 @@ query("alpha_beta_edges", AB_SQL + "SELECT d.t, s.ptr AS src, d.ptr AS dst FROM
 query("ab_preset_hist", AB_SQL + "SELECT degree, count(*) AS pages FROM (SELECT count(*) AS degree FROM dste GROUP BY ptr) GROUP BY degree")(lambda s, d: S.degree_hist(M.alpha_beta_graph(s, 5000, 0.52, 0.58), "in"))
 
 
+query("ab_preset_hist_out", AB_SQL + "SELECT degree, count(*) AS pages FROM (SELECT count(*) AS degree FROM srce GROUP BY ptr) GROUP BY degree")(lambda s, d: S.degree_hist(M.alpha_beta_graph(s, 5000, 0.52, 0.58), "out"))
+
+
+def ab_fit_sql(side: str, at: str, share: float) -> str:
+    hist = f"(SELECT degree, count(*) AS pages FROM (SELECT count(*) AS degree FROM {at}e GROUP BY ptr) GROUP BY degree)"
+    return AB_SQL + f"SELECT f.*, {share!r}::DOUBLE AS share, round(1 / (1 - {share!r}::DOUBLE), 6) AS tail_exponent FROM ({fit_sql(f'(SELECT degree, sum(pages) OVER (ORDER BY degree DESC) AS at_least FROM {hist})', 'degree', 'at_least', side, 'ccdf')}) f"
+
+
+def ab_fit(s, side: str, share: float) -> DataFrame:
+    """The fitted exponent of the tail of a generated graph beside the exact one."""
+    fitted = S.fit_power(S.degree_hist(M.alpha_beta_graph(s, 5000, 0.52, 0.58), side), side, "ccdf")
+    return fitted.withColumn("share", F.lit(share)).withColumn("tail_exponent", F.lit(round(M.printed_exponent(share), 6)))
+
+
+for _side, _at, _share in (("in", "dst", 0.52), ("out", "src", 0.58)):
+    query(f"ab_fit_{_side}", ab_fit_sql(_side, _at, _share))(lambda s, d, side=_side, share=_share: ab_fit(s, side, share))
+
+
 def copy_sql(n: int, k: int, beta: float, coin: str) -> str:
     key = ("v", "slot") if coin == "link" else ("v",)
     return f"""WITH RECURSIVE p AS (SELECT v * {k} + slot AS t, CASE WHEN v <= {k} OR {draw_sql(42, 'coin', *key)} < {below(beta)} THEN v * {k} + slot ELSE ({draw_sql(42, 'copy', 'v')} % greatest(v, 1)) * {k} + slot END AS ptr FROM range(0, {n}) a(v), range(0, {k}) b(slot)),
@@ -333,17 +433,54 @@ query("copy_edges", copy_sql(2000, 7, 0.5, "batch"))(lambda s, d: M.copying_grap
 query("copy_edges_link", copy_sql(2000, 7, 0.5, "link"))(lambda s, d: M.copying_graph(s, 2000, 7, 0.5, coin="link"))
 
 
-@query("copy_cores")
+query(
+    "co_copy",
+    f"""SELECT CAST(coalesce(sum(n * (n - 1) // 2), 0) AS BIGINT) AS pairs, (SELECT round(0.25 * sum((v - 8) / v), 6) FROM range(8, 2000) t(v)) AS expected
+FROM (SELECT count(*) AS n FROM range(8, 2000) t(v) WHERE {draw_sql(42, 'coin', 'v')} >= {below(0.5)} GROUP BY {draw_sql(42, 'copy', 'v')} % v)""",
+)(lambda s, d: M.co_copying(s, 2000, 7, 0.5))
+query(
+    "startup",
+    f"""WITH e AS (SELECT DISTINCT src, dst FROM ({copy_sql(300, 7, 0.5, 'link')}) WHERE src <> dst), t AS (
+  SELECT c.src // 30 AS epoch, count(*) AS n FROM e a JOIN e b ON a.dst = b.dst AND a.src < b.src JOIN e c ON c.dst = a.dst AND b.src < c.src GROUP BY a.src, b.src, c.src HAVING count(*) >= 3)
+SELECT CAST(epoch AS BIGINT) AS epoch, count(*) AS sets, CAST(sum({binom_sql('n', 3)}) AS DECIMAL(38,0)) AS n_cores FROM t GROUP BY epoch""",
+)(lambda s, d: M.startup_report(M.copying_graph(s, 300, 7, 0.5, coin="link").where("src <> dst").select("src", "dst").distinct(), 3, 3, 30))
+query(
+    "topic_mixture",
+    f"""SELECT DISTINCT src, CAST(dst AS BIGINT) AS dst FROM (SELECT v AS src, CASE WHEN {draw_sql(42, 'topic-coin', 'v', 'slot')} < {below(0.8)}
+  THEN v % 20 + 20 * ({draw_sql(42, 'topic-pick', 'v', 'slot')} % ((1499 - v % 20) // 20 + 1)) ELSE {draw_sql(42, 'topic-pick', 'v', 'slot')} % 1500 END AS dst
+  FROM range(0, 1500) a(v), range(0, 7) b(slot)) WHERE src <> dst""",
+)(lambda s, d: M.topic_mixture_graph(s, 1500, 7, 20, 0.8))
+
+
+def random_sql(n: int, p: float) -> str:
+    """Links of a random graph by geometric gaps."""
+    most = min(max(8, math.ceil(n * p + 12 * math.sqrt(n * p) + 12)), n)
+    return f"""(SELECT src, dst FROM (SELECT src, CAST(sum(1 + floor(ln(({draw_sql(42, 'gap', 'src', 'k')} + 0.5) / 4503599627370496.0) / {math.log1p(-p)!r})) OVER (PARTITION BY src ORDER BY k) - 1 AS BIGINT) AS dst
+  FROM range(0, {n}) a(src), range(0, {most + 1}) b(k)) WHERE dst < {n} AND dst <> src)"""
+
+
+def cores_of_sql(model: str, graph: str) -> str:
+    """C(3, 3) by the centre triples of each fan."""
+    return f"""SELECT '{model}' AS model, (SELECT count(*) FROM {graph}) AS edges, CAST(coalesce(sum({binom_sql('n', 3)}), 0) AS BIGINT) AS n_cores FROM (SELECT count(*) AS n FROM (
+  SELECT src, list_sort(list(dst)) AS d FROM {graph} GROUP BY src), unnest(range(1, len(d) + 1)) x(i), unnest(range(i + 1, len(d) + 1)) y(j), unnest(range(j + 1, len(d) + 1)) z(k) GROUP BY d[i], d[j], d[k])"""
+
+
+COPY_N = 10_000
+COPIED = f"(SELECT DISTINCT src, dst FROM ({copy_sql(COPY_N, 7, 0.5, 'link')}) WHERE src <> dst)"
+
+
+@query("copy_cores", f"""WITH copied AS MATERIALIZED (SELECT * FROM {COPIED}), drawn AS MATERIALIZED (SELECT * FROM {random_sql(COPY_N, 7 / COPY_N)})
+{cores_of_sql('copying, coin per link', 'copied')} UNION ALL {cores_of_sql('random', 'drawn')}""")
 def _(s, d):
     """C(3, 3) of a copying graph and of a random graph of as many nodes and links."""
     rows = []
-    for name, edges in (("copying, coin per link", M.copying_graph(s, 1500, 7, 0.5, coin="link")), ("random", M.random_graph(s, 1500, 7 / 1500))):
-        simple = edges.where("src <> dst").select("src", "dst").distinct()
-        rows.append((name, simple.count(), E.enumerate_cores(simple, 3, 3, max_rounds=2).total()))
+    for name, edges in (("copying, coin per link", M.copying_graph(s, COPY_N, 7, 0.5, coin="link")), ("random", M.random_graph(s, COPY_N, 7 / COPY_N))):
+        simple = staged(edges.where("src <> dst").select("src", "dst").distinct())
+        rows.append((name, simple.count(), sum(math.comb(n, 3) * sets for j, n, sets in E.common_fans(simple, 3, 3) if j == 3)))
     return s.createDataFrame(rows, "model string, edges long, n_cores long")
 
 
-query("random_hist")(lambda s, d: S.degree_hist(M.random_graph(s, 2000, 0.004), "in"))
+query("random_hist", f"SELECT degree, count(*) AS pages FROM (SELECT count(*) AS degree FROM {random_sql(2000, 0.004)} GROUP BY dst) GROUP BY degree")(lambda s, d: S.degree_hist(M.random_graph(s, 2000, 0.004), "in"))
 query("poisson", "SELECT CAST(i AS INT) AS i, round(exp(i * ln(8.0) - 8.0 - sum(ln(greatest(i, 1))) OVER (ORDER BY i)), 9) AS p FROM range(0, 31) x(i)")(lambda s, d: M.poisson_pmf(s, 8.0, 30))
 query("alpha_pmf", "SELECT CAST(i AS INT) AS i, round(CASE i WHEN 0 THEN 0.5 WHEN 1 THEN 0.5 / 1.5 ELSE 0.5 / 1.5 * exp(sum(CASE WHEN i < 2 THEN 0 ELSE ln((i - 1) / (i + 2.0)) END) OVER (ORDER BY i)) END, 9) AS p FROM range(0, 65) x(i)")(lambda s, d: M.alpha_pmf(s, 0.5, 64))
 
@@ -375,10 +512,14 @@ def _(s, d):
 KEYED = f"(SELECT 'p' || src AS src, dst FROM {G1})"
 SEEDS = f"""(SELECT md5(array_to_string(fans, ',') || '>' || array_to_string(centers, ',')) AS core_id, fans, centers FROM (
   SELECT centers, list_sort(list(src)) AS fans FROM (SELECT src, list_sort(list(dst)) AS centers FROM {KEYED} GROUP BY src HAVING count(*) >= 3) GROUP BY centers HAVING count(*) >= 3))"""
-ROOT = f"""(WITH e AS (SELECT * FROM {KEYED}), c AS (SELECT * FROM {SEEDS}), f AS (SELECT core_id, unnest(fans) AS node FROM c), r AS (SELECT core_id, unnest(centers) AS node FROM c),
+def root_sql(cores: str, edges: str) -> str:
+    return f"""(WITH e AS (SELECT * FROM {edges}), c AS (SELECT * FROM {cores}), f AS (SELECT core_id, unnest(fans) AS node FROM c), r AS (SELECT core_id, unnest(centers) AS node FROM c),
 a AS (SELECT core_id, node, 1 AS w FROM f UNION ALL SELECT core_id, node, 2 FROM r UNION ALL SELECT core_id, dst, 3 FROM f JOIN e ON e.src = f.node
   UNION ALL SELECT core_id, src, 4 FROM r JOIN e ON e.dst = r.node GROUP BY core_id, src HAVING count(DISTINCT dst) >= 2)
 SELECT core_id, node, CASE min(w) WHEN 1 THEN 'fan' WHEN 2 THEN 'center' WHEN 3 THEN 'cited' ELSE 'citing' END AS why FROM a GROUP BY core_id, node)"""
+
+
+ROOT = root_sql(SEEDS, KEYED)
 INDUCED = f"(SELECT a.core_id, e.src, e.dst FROM {ROOT} a JOIN {KEYED} e ON e.src = a.node JOIN {ROOT} b ON b.core_id = a.core_id AND b.node = e.dst)"
 
 
@@ -415,19 +556,47 @@ def _(s, d):
     return K.hits_joins(induced, root, 3, norm=None)
 
 
-@query("hits_rank")
+def scored_sql(rounds: int) -> str:
+    """Scores with L2 norms after so many rounds."""
+    normed = "SELECT core_id, node, coalesce(x / nullif(sqrt(sum(x * x) OVER (PARTITION BY core_id)), 0), 0) AS x FROM (SELECT n.core_id, n.node, coalesce(sum(h.x), 0) AS x FROM n"
+    out = f"WITH i AS MATERIALIZED (SELECT * FROM {INDUCED}), n AS MATERIALIZED (SELECT core_id, node FROM {ROOT}), h0 AS (SELECT core_id, node, 1::DOUBLE AS x FROM n)"
+    for k in range(1, rounds + 1):
+        out += f", a{k} AS MATERIALIZED ({normed} LEFT JOIN i ON i.core_id = n.core_id AND i.dst = n.node LEFT JOIN h{k - 1} h ON h.core_id = i.core_id AND h.node = i.src GROUP BY ALL))"
+        out += f", h{k} AS MATERIALIZED ({normed} LEFT JOIN i ON i.core_id = n.core_id AND i.src = n.node LEFT JOIN a{k} h ON h.core_id = i.core_id AND h.node = i.dst GROUP BY ALL))"
+    return out + f" SELECT h.core_id, h.node, h.x AS hub, a.x AS auth FROM h{rounds} h JOIN a{rounds} a USING (core_id, node)"
+
+
+def best_sql(scored: str, k: int) -> str:
+    """The k best hubs and authorities of each community."""
+    parts = [f"SELECT core_id, '{c}' AS kind, CAST(row_number() OVER (PARTITION BY core_id ORDER BY round({c}, 9) DESC, node) AS INT) AS rank, node, round({c}, 9) AS score FROM scored QUALIFY rank <= {k}" for c in ("hub", "auth")]
+    return f"(WITH scored AS MATERIALIZED (SELECT * FROM ({scored})) {' UNION ALL '.join(parts)})"
+
+
+@query("hits_rank", f"SELECT core_id, node, round(hub, 6) AS hub, round(auth, 6) AS auth FROM ({scored_sql(20)})")
 def _(s, d):
     _, _, root, induced = _base(s, d)
     return K.hits(induced, root).select("core_id", "node", F.round("hub", 6).alias("hub"), F.round("auth", 6).alias("auth"))
 
 
-@query("top_pages")
+@query("top_pages", f"SELECT core_id, kind, rank, node, score FROM {best_sql(scored_sql(20), 50)}")
 def _(s, d):
     _, _, root, induced = _base(s, d)
     return K.top_pages(K.hits(induced, root), 50)
 
 
-@query("merged")
+#: Terms come from the 50 best hubs and the 50 best authorities; three rounds in whole numbers rank them, so both engines agree.
+RANKED = best_sql(hits_sql(3), 50)
+BEST = f"(SELECT DISTINCT core_id, node FROM {RANKED})"
+
+
+def _best(s, d) -> DataFrame:
+    """(core_id, kind, rank, node, score) of the pages that speak for a community."""
+    _, _, root, induced = _base(s, d)
+    return K.top_pages(K.hits_joins(induced, root, 3, norm=None), 50)
+
+
+@query("merged", f"""WITH RECURSIVE c AS (SELECT core_id, fans FROM {SEEDS}), f AS (SELECT core_id, unnest(fans) AS fan FROM c), n AS (SELECT DISTINCT a.core_id AS a, b.core_id AS b FROM f a JOIN f b USING (fan)),
+r(a, b) AS (SELECT a, b FROM n UNION SELECT r.a, n.b FROM r JOIN n ON n.a = r.b) SELECT a AS core_id, min(b) AS community FROM r GROUP BY a""")
 def _(s, d):
     return K.merge_cores(_base(s, d)[1])
 
@@ -445,32 +614,46 @@ def _sites(s, d, nodes: DataFrame) -> DataFrame:
 
 query("sample", f"SELECT core_id FROM {SEEDS} ORDER BY md5('42|' || core_id), core_id LIMIT 10")(lambda s, d: K.sample_by_hash(_base(s, d)[1], 10).select("core_id"))
 
-# Survival: cores of customers and suppliers of early orders; alive: customers that order later.
-OLD = f"(SELECT src, dst FROM {g8(1992, 1998)})"
+# Survival: cores C(4, 3) of customers and suppliers of 1995; alive: customers that order later.
+OLD = f"""(WITH e AS (SELECT src, dst FROM {g8(1995, 1995)}),
+p AS (SELECT a.src AS w, b.src AS x, a.dst AS d FROM e a JOIN e b ON a.dst = b.dst AND a.src < b.src QUALIFY count(*) OVER (PARTITION BY a.src, b.src) >= 3),
+t AS (SELECT p.w, p.x, c.src AS y, p.d FROM p JOIN e c ON c.dst = p.d AND p.x < c.src QUALIFY count(*) OVER (PARTITION BY p.w, p.x, c.src) >= 3),
+f AS (SELECT t.w, t.x, t.y, c.src AS z, list_sort(list(t.d)) AS d FROM t JOIN e c ON c.dst = t.d AND t.y < c.src GROUP BY 1, 2, 3, 4 HAVING count(*) >= 3),
+u AS (SELECT *, unnest(range(1, len(d) - 1)) AS i FROM f), v AS (SELECT *, unnest(range(i + 1, len(d))) AS j FROM u), g AS (SELECT *, unnest(range(j + 1, len(d) + 1)) AS k FROM v)
+SELECT md5(concat_ws(',', w, x, y, z) || '>' || concat_ws(',', d[i], d[j], d[k])) AS core_id, [w, x, y, z] AS fans, [d[i], d[j], d[k]] AS centers FROM g)"""
+LATER = "(SELECT DISTINCT o_custkey AS node FROM orders WHERE o_orderdate >= TIMESTAMP '2001-01-01')"
 
 
 def _old_cores(s, d) -> tuple[DataFrame, DataFrame]:
-    pairs = G.customer_supplier(s, d, (1992, 1998))
-    fans = pairs.groupBy(F.col("dst").alias("center")).agg(F.array_sort(F.collect_set("src")).alias("fans"))
-    cores = fans.select(F.concat(F.lit("s"), F.col("center").cast("string")).alias("core_id"), "fans", F.array("center").alias("centers"))
+    cores = E.list_cores(G.customer_supplier(s, d, (1995, 1995)), 4, 3).select(E.core_id().alias("core_id"), "fans", "centers")
     alive = G.read(s, d, "orders").where("o_orderdate >= '2001-01-01'").select(F.col("o_custkey").alias("node")).distinct()
     return cores, alive
 
 
-@query("survival", f"""WITH c AS (SELECT dst AS center, src AS fan FROM {OLD}), l AS (SELECT DISTINCT o_custkey AS node FROM orders WHERE o_orderdate >= TIMESTAMP '2001-01-01'),
-k AS (SELECT center, avg(CASE WHEN fan IN (FROM l) THEN 1 ELSE 0 END) AS share FROM c GROUP BY center)
+@query("survival", f"""WITH c AS MATERIALIZED (SELECT * FROM {OLD}), l AS (SELECT node FROM {LATER}), f AS (SELECT core_id, unnest(fans) AS fan FROM c), r AS (SELECT DISTINCT unnest(centers) AS center FROM c),
+k AS (SELECT core_id, avg(CASE WHEN fan IN (FROM l) THEN 1 ELSE 0 END) AS share FROM f GROUP BY core_id)
 SELECT 'cores' AS what, count(*) AS total, count(*) FILTER (share >= 0.5) AS alive FROM k UNION ALL
-SELECT 'fans', count(DISTINCT fan), count(DISTINCT fan) FILTER (fan IN (FROM l)) FROM c UNION ALL
-SELECT 'centers', count(DISTINCT center), count(DISTINCT center) FILTER (center IN (FROM l)) FROM c""")
+SELECT 'fans', count(DISTINCT fan), count(DISTINCT fan) FILTER (fan IN (FROM l)) FROM f UNION ALL
+SELECT 'centers', count(*), count(*) FILTER (center IN (FROM l)) FROM r""")
 def _(s, d):
     return K.survival(*_old_cores(s, d))
 
 
-query("alive_cores", f"""WITH c AS (SELECT dst AS center, src AS fan FROM {OLD}), l AS (SELECT DISTINCT o_custkey AS node FROM orders WHERE o_orderdate >= TIMESTAMP '2001-01-01')
-SELECT 's' || center AS core_id FROM c GROUP BY center HAVING avg(CASE WHEN fan IN (FROM l) THEN 1 ELSE 0 END) >= 0.5""")(lambda s, d: K.alive_cores(*_old_cores(s, d)).select("core_id"))
+query("alive_cores", f"""WITH f AS (SELECT core_id, unnest(fans) AS fan FROM {OLD}), l AS (SELECT node FROM {LATER})
+SELECT core_id FROM f GROUP BY core_id HAVING avg(CASE WHEN fan IN (FROM l) THEN 1 ELSE 0 END) >= 0.5""")(lambda s, d: K.alive_cores(*_old_cores(s, d)).select("core_id"))
+
+
+def named_sql(years: tuple[int, int]) -> str:
+    return f"(SELECT 'c' || src AS src, 's' || dst AS dst FROM {g8(*years)})"
 
 
-@query("root_set_later")
+#: Whole link lists of five suppliers or more, with all customers whose lists hold them.
+OLD_LISTS = f"""(WITH l AS (SELECT src, list_sort(list(dst)) AS c FROM {named_sql((1995, 1995))} GROUP BY src HAVING count(*) >= 5), s AS (SELECT DISTINCT c FROM l),
+f AS (SELECT s.c AS centers, list_sort(list(l.src)) AS fans FROM s JOIN l ON list_has_all(l.c, s.c) GROUP BY s.c)
+SELECT md5(array_to_string(fans, ',') || '>' || array_to_string(centers, ',')) AS core_id, fans, centers FROM f)"""
+
+
+@query("root_set_later", f"SELECT core_id, node, why FROM {root_sql(OLD_LISTS, named_sql((1996, 1997)))}")
 def _(s, d):
     """Root sets of cores of 1995 in the links of 1996 and 1997."""
     named = lambda e: e.select(F.concat(F.lit("c"), F.col("src").cast("string")).alias("src"), F.concat(F.lit("s"), F.col("dst").cast("string")).alias("dst"))
@@ -490,7 +673,7 @@ def _(s, d):
 
 
 TITLES = "(SELECT page_id AS node, regexp_extract(html, '<title>([^<]*)</title>', 1) AS title FROM pages)"
-TERMS = f"(SELECT core_id, node, unnest(regexp_extract_all(lower(title), '[a-zà-öø-ÿß]+')) AS term FROM (SELECT r.core_id, r.node, t.title FROM {ROOT} r JOIN {TITLES} t ON r.node = 'p' || t.node))"
+TERMS = f"(SELECT core_id, node, unnest(regexp_extract_all(lower(title), '[a-zà-öø-ÿß]+')) AS term FROM (SELECT r.core_id, r.node, t.title FROM {BEST} r JOIN {TITLES} t ON r.node = 'p' || t.node))"
 STOPS = ", ".join(f"'{w}'" for w in X.STOP_WORDS)
 CLEAN = f"(SELECT * FROM {TERMS} WHERE term NOT IN ({STOPS}) AND length(term) > 1)"
 TOP = f"(SELECT core_id, term, count(*) AS freq, CAST(row_number() OVER (PARTITION BY core_id ORDER BY count(*) DESC, term) AS INT) AS rnk FROM {CLEAN} GROUP BY core_id, term QUALIFY rnk <= 10)"
@@ -500,18 +683,24 @@ def _titles(s, d) -> DataFrame:
     return X.titles(G.read(s, d, "pages").select("page_id", "html")).withColumn("node", F.concat(F.lit("p"), F.col("node").cast("string")))
 
 
-query("title_terms", f"SELECT core_id, node, term FROM {TERMS}")(lambda s, d: X.title_terms(_titles(s, d), _base(s, d)[2]))
-query("terms_clean", f"SELECT core_id, node, term FROM {CLEAN}")(lambda s, d: X.drop_stop(X.title_terms(_titles(s, d), _base(s, d)[2])))
+query("title_terms", f"SELECT core_id, node, term FROM {TERMS}")(lambda s, d: X.title_terms(_titles(s, d), _best(s, d)))
+query("terms_clean", f"SELECT core_id, node, term FROM {CLEAN}")(lambda s, d: X.drop_stop(X.title_terms(_titles(s, d), _best(s, d))))
 
 
 def _index(s, d) -> DataFrame:
-    return X.index_terms(X.drop_stop(X.title_terms(_titles(s, d), _base(s, d)[2])))
+    return X.index_terms(X.drop_stop(X.title_terms(_titles(s, d), _best(s, d))))
 
 
 query("index_terms", f"SELECT core_id, term, freq, rnk FROM {TOP}")(_index)
 query("search", f"SELECT core_id, CAST(sum(freq) AS BIGINT) AS score, count(*) AS matched FROM {TOP} WHERE term IN ('heer', 'than', 'ent') GROUP BY core_id ORDER BY score DESC, core_id LIMIT 10")(lambda s, d: X.search(X.build_index(_index(s, d)), "heer than ent"))
-query("phrases", f"SELECT core_id, node, w[k] || ' ' || w[k + 1] AS term FROM (SELECT core_id, node, w, unnest(range(1, len(w))) AS k FROM (SELECT r.core_id, r.node, regexp_extract_all(lower(title), '[a-zà-öø-ÿß]+') AS w FROM {ROOT} r JOIN {TITLES} t ON r.node = 'p' || t.node))")(lambda s, d: X.phrase_terms(_titles(s, d), _base(s, d)[2]))
-query("anchor_terms", f"SELECT core_id, node, unnest(regexp_extract_all(lower(anchor), '[a-zà-öø-ÿß]+')) AS term FROM (SELECT a.core_id, l.href AS node, l.anchor FROM {ROOT} a JOIN {LINKS_SQL} l ON a.node = 'p' || l.page_id JOIN {ROOT} b ON b.core_id = a.core_id AND b.node = l.href)")(lambda s, d: X.anchor_terms(G.extract_links(G.read(s, d, "pages").select("page_id", "html")).select(F.concat(F.lit("p"), F.col("page_id").cast("string")).alias("src"), F.col("href").alias("dst"), "anchor"), _base(s, d)[2]))
+query("phrases", f"SELECT core_id, node, w[k] || ' ' || w[k + 1] AS term FROM (SELECT core_id, node, w, unnest(range(1, len(w))) AS k FROM (SELECT r.core_id, r.node, regexp_extract_all(lower(title), '[a-zà-öø-ÿß]+') AS w FROM {BEST} r JOIN {TITLES} t ON r.node = 'p' || t.node))")(lambda s, d: X.phrase_terms(_titles(s, d), _best(s, d)))
+@query("anchor_terms", f"""WITH t AS MATERIALIZED (SELECT * FROM {RANKED}) SELECT core_id, node, unnest(regexp_extract_all(lower(anchor), '[a-zà-öø-ÿß]+')) AS term FROM (
+  SELECT a.core_id, l.href AS node, l.anchor FROM t a JOIN {LINKS_SQL} l ON a.node = 'p' || l.page_id JOIN t b ON b.core_id = a.core_id AND b.node = l.href WHERE a.kind = 'hub' AND b.kind = 'auth')""")
+def _(s, d):
+    """Terms of the anchors by which good hubs link to good authorities."""
+    links = G.extract_links(G.read(s, d, "pages").select("page_id", "html")).select(F.concat(F.lit("p"), F.col("page_id").cast("string")).alias("src"), F.col("href").alias("dst"), "anchor")
+    best = _best(s, d)
+    return X.anchor_terms(links, best.where("kind = 'hub'"), best.where("kind = 'auth'"))
 
 
 @query("cores_text", f"SELECT core_id FROM {SEEDS} WHERE list_has_any(fans, (SELECT list('p' || node) FROM {TITLES} WHERE regexp_matches(title, 'ing')))")
@@ -519,7 +708,9 @@ def _(s, d):
     return H.with_text(_base(s, d)[1], _titles(s, d).select("node", F.col("title").alias("text")), "ing").select("core_id")
 
 
-@query("describe")
+@query("describe", f"""WITH t AS (SELECT * FROM {best_sql(scored_sql(20), 5)}), p AS (SELECT core_id, kind, string_agg(node, ' ' ORDER BY rank) AS pages FROM t GROUP BY core_id, kind),
+w AS (SELECT core_id, string_agg(term, ' ' ORDER BY rnk) AS terms FROM {TOP} GROUP BY core_id)
+SELECT h.core_id, h.pages AS hubs, a.pages AS authorities, w.terms FROM p h JOIN p a ON a.core_id = h.core_id AND a.kind = 'auth' LEFT JOIN w ON w.core_id = h.core_id WHERE h.kind = 'hub'""")
 def _(s, d):
     """Of each community the five best hubs and authorities and its terms."""
     _, _, root, induced = _base(s, d)

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import atexit
 import gc
+import re
 import tempfile
 import time
 import uuid
@@ -14,9 +15,11 @@ _written: list[tuple[SparkSession, str]] = []
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """The session's spark.checkpoint.dir; a local folder only where the session names none, as in tests."""
+    """The session's spark.checkpoint.dir; a local folder only where the session names none and all runs on one machine, as in tests."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         root = tempfile.mkdtemp(prefix="corekb-")
         spark.conf.set("spark.checkpoint.dir", root)
     return root
@@ -40,6 +43,12 @@ def staged(df: DataFrame, free: bool = False) -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """A table of fewer splits than cores, dealt out to all of them; others as they are. What moves is at most a split per core."""
+    n = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(n) if df.rdd.getNumPartitions() < n else df
+
+
 def _free(spark: SparkSession) -> None:
     """Have the driver notice that nothing refers to finished shuffles, so that their files go now and not at some later collection."""
     gc.collect()

@@ -123,6 +123,14 @@ def customer_part(spark: SparkSession, sf_dir: str, year: int) -> DataFrame:
     return orders.join(read(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey"), F.col("o_orderkey") == F.col("l_orderkey")).select(F.col("o_custkey").alias("src"), F.col("l_partkey").alias("dst")).distinct()
 
 
+def co_ordered(spark: SparkSession, sf_dir: str, first: str, last: str) -> DataFrame:
+    """G10: part to part of the same order, of orders from day `first` to the end of day `last`; two-way. An order has few parts."""
+    orders = read(spark, sf_dir, "orders").where(F.col("o_orderdate").between(f"{first} 00:00:00", f"{last} 23:59:59")).select("o_orderkey")
+    lines = read(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("o_orderkey"), "l_partkey").join(orders, "o_orderkey").distinct()
+    pairs = lines.withColumnRenamed("l_partkey", "src").join(lines.withColumnRenamed("l_partkey", "dst"), "o_orderkey")
+    return pairs.where("src <> dst").select("src", "dst").distinct()
+
+
 def url_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     """G9: parent to child in the hierarchy of host and path prefixes."""
     parts = url_parts(F.col("url"))

@@ -109,7 +109,7 @@ def test_unnormalised_scores_are_powers(spark):
     assert {r.auth for r in scores if r.node > 10} == {27.0}
     assert {r.hub for r in scores if r.node < 10} == {81.0}
     normed = {r.node: (round(r.hub, 6), round(r.auth, 6)) for r in K.hits_joins(induced, root, 5).collect()}
-    grouped = {r.node: (round(r.hub, 6), round(r.auth, 6)) for r in K.hits_grouped(induced, 5).collect()}
+    grouped = {r.node: (round(r.hub, 6), round(r.auth, 6)) for r in K.hits_grouped(induced, root, 5).collect()}
     assert normed == grouped
 
 
