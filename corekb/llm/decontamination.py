@@ -29,8 +29,8 @@ from corekb.llm import scan
 from corekb.scratch import staged
 
 WINDOW = 13
-#: Words of test items in one automaton, at most, unless one item has more.
-BLOCK_WORDS = 2_000_000
+#: Words of test items in one automaton, at most, unless one item has more: some 150 MB in each Python worker, as measured.
+BLOCK_WORDS = 200_000
 #: What rows are known by where several blocks meet.
 ROW = "__row"
 

@@ -14,7 +14,9 @@ rounds. Each round ends in tables in the shared folder: a lost executor repeats
 that keeps repeated ranks reads finished counts, so Spark can split it where one rank is hot.
 A window counts as repeated on 128 bits of fingerprints.
 
-Every byte covered by a repeated window goes, first occurrences included. Texts are UTF-8 bytes.
+Every byte covered by a repeated window goes, first occurrences included. Texts are UTF-8 bytes. What repeats without
+reaching the threshold stays, but is reported: n_shared counts a text's sampled suffixes whose whole rank (the bytes up to the
+sample `last` places on) another document has too.
 
 Defined cases: null and empty texts have no bytes and lose none; texts under the threshold lose none; rows equal in doc_id and
 text are one document for naming places, but their windows occur once per row, and so repeat;
@@ -73,7 +75,7 @@ def sampled(data: np.ndarray, length: int, spread: int, gram: int) -> tuple[np.n
 
 
 def suffixes(texts: DataFrame, length: int, spread: int, gram: int, ranks_only: bool = False) -> DataFrame:
-    """sampled() of each row of keyed(), with doc, tag and `line`, which tells equal rows of one task apart; or the first ranks alone."""
+    """sampled() of each row of keyed(), with doc, tag and `line`, which tells equal rows of one task apart; or doc and first rank alone."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         line = 0
@@ -88,33 +90,42 @@ def suffixes(texts: DataFrame, length: int, spread: int, gram: int, ranks_only:
                         found = sampled(data[bounds[r] : bounds[r + 1]], length, spread, gram)
                         n = len(found[0])
                         if ranks_only:
-                            out.append((found[3],))
+                            out.append((np.full(n, docs[r]), found[3]))
                             continue
                         out.append((np.full(n, docs[r]), np.full(n, tags[r]), np.full(n, line & 0x7FFFFFFF, dtype=np.int32), found[0].astype(np.int32), found[1].astype(np.int32), *found[2:]))
                 if out:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names=["rank"] if ranks_only else _NAMES)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names=["doc", "rank"] if ranks_only else _NAMES)
 
-    return texts.select("text", "doc", "tag").mapInArrow(run, "rank long" if ranks_only else _SUFFIX)
+    return texts.select("text", "doc", "tag").mapInArrow(run, "doc long, rank long" if ranks_only else _SUFFIX)
+
+
+def shared_ranks(found: DataFrame, keys: DataFrame) -> DataFrame:
+    """The suffixes of `found` whose rank is there again, and whether in another document (`abroad`); `keys` has their doc and rank."""
+    counted = keys.groupBy("rank").agg(F.count(F.lit(1)).alias("n"), (F.min("doc") < F.max("doc")).alias("abroad"))
+    shared = staged(counted.where("n > 1").drop("n"), free=True)
+    kept = staged(found.join(shared.hint("shuffle_hash"), "rank"), free=True)
+    release(shared)
+    return kept
 
 
 def doubled(texts: DataFrame, length: int, spread: int, gram: int) -> list[DataFrame]:
-    """The doubling rounds over the suffixes of keyed() texts: staged tables (doc, tag, at, rank, last, tail, outer) of
-    those that still share their rank when it is whole, one table a round.
+    """The doubling rounds over the suffixes of keyed() texts: staged tables (doc, tag, line, at, rank, last, tail, outer, abroad)
+    of those that still share their rank when it is whole, one table a round.
 
     The first round names the samples of each text twice, since that is cheaper than a table of all of them.
     """
-    alive = repeated(suffixes(texts, length, spread, gram), "rank", keys=suffixes(texts, length, spread, gram, ranks_only=True))
+    alive = shared_ranks(suffixes(texts, length, spread, gram), suffixes(texts, length, spread, gram, ranks_only=True))
     done, offset = [], 2
     while True:
-        done.append(alive.where((F.col("last") == offset) & (F.col("at") >= 0)).drop("line", "k"))
+        done.append(alive.where((F.col("last") == offset) & (F.col("at") >= 0)).drop("k"))
         # What `offset` samples on starts has a rank that repeats, or else this suffix is unique.
         there = Window.partitionBy("doc", "tag", "line").orderBy("k").rangeBetween(offset, offset)
-        ahead = alive.withColumn("ahead", F.first("rank").over(there)).where((F.col("last") > offset) & F.col("ahead").isNotNull())
+        ahead = alive.drop("abroad").withColumn("ahead", F.first("rank").over(there)).where((F.col("last") > offset) & F.col("ahead").isNotNull())
         found = staged(ahead.withColumn("rank", F.xxhash64("rank", "ahead")).drop("ahead"), free=True)
         if found.isEmpty():
             release(found)
             return done
-        alive, offset = repeated(found, "rank"), offset * 2
+        alive, offset = shared_ranks(found, found), offset * 2
         release(found)
 
 
@@ -141,15 +152,17 @@ def _windows(length: int):
 
 
 def repeated_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD, gram: int = GRAM) -> DataFrame:
-    """(doc, tag, spans): stretches (start, end) that windows which occur more than once cover; they may overlap."""
+    """(doc, tag, spans, n_shared): stretches (start, end) that windows which occur more than once cover; they may overlap."""
     if length - gram + 2 < 4 * spread:
         raise ValueError("a window must hold two samples beyond the one that owns it: length - gram + 2 >= 4 * spread")
     texts = keyed(docs)
     done = doubled(texts, length, spread, gram)
-    whole = staged(reduce(DataFrame.unionByName, done).select("doc", "tag", "at", F.xxhash64("rank", "last", "tail").alias("inner"), "outer"), free=True)
-    release(*done)
+    whole = reduce(DataFrame.unionByName, done).select("doc", "tag", "at", F.xxhash64("rank", "last", "tail").alias("inner"), "outer")
     alive = repeated(whole, "inner")
-    release(whole)
+    # Equal rows are one document: any of them has the count.
+    lines = reduce(DataFrame.unionByName, done).where("abroad").groupBy("doc", "tag", "line").agg(F.count(F.lit(1)).alias("n"))
+    near = staged(lines.groupBy("doc", "tag").agg(F.max("n").alias("n_shared")), free=True)
+    release(*done)
     pairs = staged(alive.groupBy("inner", "outer").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "tag", "at")).alias("first")), free=True)
     # Whole stretches that repeat.
     full = alive.join(pairs.where("n > 1").select("inner", "outer"), ["inner", "outer"]).select("doc", "tag", F.expr(f"{PLACE} - ({HIGH})").alias("start"), F.expr(f"{PLACE} - ({LOW}) + {length}").alias("end"))
@@ -160,8 +173,9 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD,
     windows = held.mapInArrow(_windows(length), "inner long, name long, n long, doc long, tag long, start long")
     common = windows.groupBy("inner", "name").agg(F.sum("n").alias("total")).where("total > 1").select("inner", "name")
     ends = windows.where("n = 1").join(common, ["inner", "name"]).select("doc", "tag", "start", (F.col("start") + length).alias("end"))
-    spans = staged(full.unionByName(ends).groupBy("doc", "tag").agg(F.collect_set(F.struct("start", "end")).alias("spans")), free=True)
-    release(alive, pairs)
+    gathered = full.unionByName(ends).groupBy("doc", "tag").agg(F.collect_set(F.struct("start", "end")).alias("spans"))
+    spans = staged(near.join(gathered, ["doc", "tag"], "full_outer"), free=True)
+    release(alive, pairs, near)
     return spans
 
 
@@ -186,16 +200,17 @@ def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             kept = text[~gone].tobytes()
             for o, x in zip(out, (len(text), int(gone.sum()), len(edge) // 2, sha256(kept).hexdigest(), kept), strict=True):
                 o.append(x)
-        yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(o, t) for o, t in zip(out, (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary()), strict=True)]], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
+        kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary())
+        yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(o, t) for o, t in zip(out, kinds, strict=True)], batch.column(3)], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept", "n_shared"])
 
 
 def dedup(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD, gram: int = GRAM) -> DataFrame:
-    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256, kept): each text without its repeated bytes."""
+    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256, kept, n_shared): each text without its repeated bytes."""
     texts = keyed(docs)
     spans = repeated_spans(docs, length, spread, gram)
-    joined = texts.join(spans.hint("shuffle_hash"), ["doc", "tag"], "left").select("doc_id", "text", "spans")
+    joined = texts.join(spans.hint("shuffle_hash"), ["doc", "tag"], "left").select("doc_id", "text", "spans", F.coalesce("n_shared", F.lit(0).cast("long")).alias("n_shared"))
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return joined.mapInArrow(_cut, f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
+    return joined.mapInArrow(_cut, f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary, n_shared long")
 
 
 def op1_suffix_dedup(spark, sf_dir: str) -> DataFrame:

@@ -62,6 +62,11 @@ def hold_suffix_dedup(got, data, length):
         assert (got[k].n_bytes, got[k].n_removed, got[k].kept) == (len(b), sum(gone), kept), k
         assert got[k].n_spans == len(re.findall(b"\1+", bytes(gone)))
         assert got[k].kept_sha256 == hashlib.sha256(kept).hexdigest()
+        # What another text has long stretches of is reported, and nothing that stands alone.
+        if any(k != o and b[p : p + length] in other for p in range(len(b) - length + 1) for o, other in data.items() if len(other) >= length):
+            assert got[k].n_shared > 0
+        if len(b) < length:
+            assert got[k].n_shared == 0
 
 
 def test_suffix_dedup(spark, texts):
@@ -230,10 +235,10 @@ def test_decontamination(spark, texts, monkeypatch):
 
 
 def test_chat_collapse(spark):
-    turns = [(1, 0, "u", "hi"), (1, 1, "a", "yes"), (2, 0, "u", "hi"), (2, 1, "a", "yes"), (2, 2, "u", "more"), (3, 0, "u", "hi"), (4, 0, "u", "hi"), (4, 1, "a", "no"), (5, 0, "u", "hi"), (5, 1, "a", "no"), (6, 0, None, None), (None, 0, "u", "alone")]
+    turns = [(1, 0, "u", "hi"), (1, 1, "a", "yes"), (2, 0, "u", "hi"), (2, 1, "a", "yes"), (2, 2, "u", "more"), (3, 0, "u", "hi"), (4, 0, "u", "hi"), (4, 1, "a", "no"), (5, 0, "u", "hi"), (5, 1, "a", "no"), (6, 0, None, None), (None, 0, "u", "alone"), (None, 1, "u", "alone"), (None, 0, "u", "other")]
     log = spark.createDataFrame(turns, "conv_id long, turn long, role string, text string")
     got = {(r.conv_id, r.n_turns, r.n_copies) for r in chat.collapse(log).collect()}
-    assert got == {(2, 3, 1), (4, 2, 2), (6, 1, 1), (None, 1, 1)}
+    assert got == {(2, 3, 1), (4, 2, 2), (6, 1, 1), (None, 1, 1), (None, 1, 2)}
     assert chat.collapse(log.limit(0)).count() == 0
 
 
