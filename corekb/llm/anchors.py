@@ -44,13 +44,11 @@ def owners(hashes: np.ndarray, n_windows: int, spread: int) -> tuple[np.ndarray,
             half = len(least) - more
             least = np.minimum(least[:half], least[more:])
             done += more
-        place = (least[:count] & _PLACE).astype(np.int64) + base
-        change = np.flatnonzero(np.diff(place)) + 1
-        first = np.concatenate([[0], change]) + base
-        last = np.concatenate([change, [count]]) - 1 + base
-        places.append(place[first - base])
-        firsts.append(first)
-        lasts.append(last)
+        change = np.flatnonzero(least[1:count] != least[: count - 1]) + 1
+        first = np.concatenate([[0], change])
+        places.append((least[first] & _PLACE).astype(np.int64) + base)
+        firsts.append(first + base)
+        lasts.append(np.concatenate([change, [count]]) - 1 + base)
     place, first, last = (np.concatenate(x) for x in (places, firsts, lasts))
     # An owner on both sides of a step is one owner.
     new = np.concatenate([[True], place[1:] != place[:-1]])

@@ -59,6 +59,13 @@ class Sums:
     def of(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
         return mix((self.upto[end] - self.upto[start]) * self.back[start])
 
+    def draws(self, size: int) -> np.ndarray:
+        """A draw for each run of `size` values, from the first to the last, equal for equal runs; leading bits are the random ones."""
+        x = (self.upto[size:] - self.upto[:-size]) * self.back[: len(self.upto) - size]
+        x ^= x >> _U(33)
+        x *= _U(0xFF51AFD7ED558CCD)
+        return x
+
 
 def texts(batch: pa.RecordBatch, name: str = "text") -> tuple[np.ndarray, np.ndarray]:
     """The bytes of a string column, one after the other, and the bounds of its rows; a null row is empty."""

@@ -52,8 +52,8 @@ def sampled(data: np.ndarray, length: int, spread: int, gram: int) -> tuple[np.n
     that the suffix owns. Samples behind the last window own none (`at` is -1) and are there to be looked up.
     """
     sums = scan.Sums(scan.BYTE_VALUES[0][data])
-    starts = np.arange(len(data) - gram + 1)
-    place, low, high = owners(sums.of(starts, starts + gram), len(starts) - spread + 1, spread)
+    drawn = sums.draws(gram)
+    place, low, high = owners(drawn, len(drawn) - spread + 1, spread)
     first, behind = place - high, len(data) - length
     own = first <= behind
     low = np.where(own, place - np.minimum(place - low, behind), 0)
