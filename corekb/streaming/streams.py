@@ -69,6 +69,30 @@ def pairs_window(edges: DataFrame, j: int) -> DataFrame:
     return pairs.groupBy(F.col("x.src").alias("a"), F.col("y.src").alias("b")).agg(F.count(F.lit(1)).alias("common")).where(F.col("common") >= j)
 
 
+def pairs_incremental(edges: DataFrame, j: int, width: str, path: str, checkpoint: str):
+    """Batch by batch, the pairs of fans that a batch's links bring to at least j common targets within a window of `width` of event time.
+
+    Links are stored by batch under path/edges; a batch joins its own links with those still in the window, so only pairs that it
+    touches are counted anew, and (a, b, common) goes to path/pairs. A batch that comes again writes the same folders.
+    """
+
+    def put(batch: DataFrame, number: int) -> None:
+        spark, here = batch.sparkSession, f"batch={number:09d}"
+        batch.select("ts", "src", "dst").where("src IS NOT NULL AND dst IS NOT NULL").distinct().write.mode("overwrite").parquet(f"{path}/edges/{here}")
+        stored = spark.read.parquet(f"{path}/edges").where(F.col("batch") <= number)
+        newest = stored.agg(F.max("ts").alias("newest"))
+        held = stored.join(F.broadcast(newest), F.col("ts") > F.col("newest") - F.expr(f"INTERVAL {width}")).select("batch", "src", "dst")
+        links, fresh = held.select("src", "dst").distinct(), held.where(F.col("batch") == number).select("src", "dst").distinct()
+        met = fresh.withColumnRenamed("src", "x").join(links.withColumnRenamed("src", "y"), "dst").where("x <> y")
+        touched = met.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+        first = touched.join(links.select(F.col("src").alias("a"), "dst"), "a")
+        both = first.join(links.select(F.col("src").alias("b"), "dst"), ["b", "dst"], "left_semi")
+        counted = both.groupBy("a", "b").agg(F.count(F.lit(1)).alias("common")).where(F.col("common") >= j)
+        counted.write.mode("overwrite").parquet(f"{path}/pairs/{here}")
+
+    return edges.writeStream.foreachBatch(put).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
 def apply_log(log: DataFrame, path: str, checkpoint: str):
     """Write a stream of (op, src, dst) to a stored graph, batch by batch; a batch that comes again writes the same folder.
 
