@@ -11,7 +11,7 @@ from corekb.plans import inspect as plans
 from corekb.queries import QUERIES, SQL
 
 SF = "/root/testdata/sf0.001"
-SOME = ["links", "edges_g1", "edges_g6", "edges_g9", "url_parts", "mirrors_exact", "in_hist_g2", "fit_ccdf", "elim_clique", "core_fixpoint_g4_4_4", "gen_fans", "core_list", "cliques_4", "chains_4", "alpha_edges", "copy_edges", "alpha_pmf", "root_set", "hits_k3", "survival", "overlap", "search", "j_asof", "agg_cube", "sql_binom", "st_session", "st_crossings", "naive_c22", "fn_array"]
+SOME = ["links", "edges_g1", "edges_g6", "edges_g9", "url_parts", "mirrors_exact", "in_hist_g2", "fit_ccdf", "elim_clique", "core_fixpoint_g4_4_4", "gen_fans", "core_list", "cliques_4", "chains_4", "alpha_edges", "copy_edges", "alpha_pmf", "root_set", "hits_k3", "survival", "overlap", "search", "j_asof", "agg_cube", "sql_binom", "st_session", "st_crossings", "naive_c22", "fn_array", "cores_emitted", "elim_tailoff", "core_grid_whole", "co_cite", "gen_clique4", "startup", "co_copy", "merged", "top_pages", "anchor_terms", "topic_mixture", "random_hist", "mirror_effect"]
 
 
 @pytest.fixture(scope="module")
