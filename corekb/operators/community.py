@@ -122,23 +122,26 @@ def hits_joins(induced: DataFrame, root: DataFrame, iters: int = 20, norm: str |
     return scores
 
 
-def hits_grouped(induced: DataFrame, root: DataFrame, iters: int = 20) -> DataFrame:
-    """(core_id, node, hub, auth) with L2 norms, as hits_joins() gives them: one shuffle by core, the rounds inside a task.
+def hits_grouped(induced: DataFrame, root: DataFrame, iters: int = 20, norm: str | None = "l2") -> DataFrame:
+    """(core_id, node, hub, auth), as hits_joins() gives them: one shuffle by core, the rounds inside a task.
 
     For communities that fit a task (thousands of links each); hits_joins() is the way beyond.
     """
     import numpy as np
     import pandas as pd
 
+    def scaled(x: np.ndarray) -> np.ndarray:
+        return x if norm is None else x / (np.linalg.norm(x) or 1.0)
+
     def run(links: pd.DataFrame) -> pd.DataFrame:
         nodes, index = np.unique(np.concatenate([links.src, links.dst]), return_inverse=True)
         s, d = index[: len(links)], index[len(links) :]
         hub = auth = np.ones(len(nodes))
         for _ in range(iters):
             auth = np.bincount(d, weights=hub[s], minlength=len(nodes))
-            auth = auth / (np.linalg.norm(auth) or 1.0)
+            auth = scaled(auth)
             hub = np.bincount(s, weights=auth[d], minlength=len(nodes))
-            hub = hub / (np.linalg.norm(hub) or 1.0)
+            hub = scaled(hub)
         return pd.DataFrame({"core_id": links.core_id.iloc[0], "node": nodes, "hub": hub, "auth": auth})
 
     kind = induced.schema["src"].dataType.simpleString()
@@ -146,7 +149,7 @@ def hits_grouped(induced: DataFrame, root: DataFrame, iters: int = 20) -> DataFr
     return root.select("core_id", "node").distinct().join(scored, ["core_id", "node"], "left").na.fill(0.0, ["hub", "auth"])
 
 
-def hits(induced: DataFrame, root: DataFrame, iters: int = 20, most_links: int = 200_000) -> DataFrame:
+def hits(induced: DataFrame, root: DataFrame, iters: int = 20, most_links: int = 200_000, norm: str | None = "l2") -> DataFrame:
     """Scores of all members of all root sets: in a task each where links are few, by joins where a community has more.
 
     Both ways give the same rows; most_links only says which does the work.
@@ -154,9 +157,9 @@ def hits(induced: DataFrame, root: DataFrame, iters: int = 20, most_links: int =
     size = induced.groupBy("core_id").agg(F.count(F.lit(1)).alias("n"))
     large = staged(size.where(F.col("n") > most_links).select("core_id"))
     if large.isEmpty():
-        return hits_grouped(induced, root, iters)
-    small = hits_grouped(induced.join(large, "core_id", "left_anti"), root.join(large, "core_id", "left_anti"), iters)
-    return small.unionByName(hits_joins(induced.join(large, "core_id", "left_semi"), root.join(large, "core_id", "left_semi"), iters))
+        return hits_grouped(induced, root, iters, norm)
+    small = hits_grouped(induced.join(large, "core_id", "left_anti"), root.join(large, "core_id", "left_anti"), iters, norm)
+    return small.unionByName(hits_joins(induced.join(large, "core_id", "left_semi"), root.join(large, "core_id", "left_semi"), iters, norm))
 
 
 def top_pages(scores: DataFrame, k: int = 50) -> DataFrame:

@@ -592,7 +592,7 @@ BEST = f"(SELECT DISTINCT core_id, node FROM {RANKED})"
 def _best(s, d) -> DataFrame:
     """(core_id, kind, rank, node, score) of the pages that speak for a community."""
     _, _, root, induced = _base(s, d)
-    return K.top_pages(K.hits_joins(induced, root, 3, norm=None), 50)
+    return K.top_pages(K.hits(induced, root, 3, norm=None), 50)
 
 
 @query("merged", f"""WITH RECURSIVE c AS (SELECT core_id, fans FROM {SEEDS}), f AS (SELECT core_id, unnest(fans) AS fan FROM c), n AS (SELECT DISTINCT a.core_id AS a, b.core_id AS b FROM f a JOIN f b USING (fan)),

@@ -104,9 +104,11 @@ def _(s, d):
 
 @query("sketches")
 def _(s, d):
-    """Distinct users by HyperLogLog and by theta sketch beside the exact count; the commonest keys."""
+    """Distinct users by HyperLogLog and theta sketches beside the exact count, and users of both views and purchases by theta intersection."""
     e = _t(s, d, "events")
-    return e.groupBy("event_type").agg(F.count_distinct("user_id").alias("exact"), F.hll_sketch_estimate(F.hll_sketch_agg("user_id", F.lit(14))).alias("hll"), F.approx_count_distinct("user_id", 0.02).alias("approx"))
+    per = e.groupBy("event_type").agg(F.count_distinct("user_id").alias("exact"), F.hll_sketch_estimate(F.hll_sketch_agg("user_id", F.lit(14))).alias("hll"), F.approx_count_distinct("user_id", 0.02).alias("approx"), F.theta_sketch_estimate(F.theta_sketch_agg("user_id")).alias("theta"))
+    both = e.where("event_type IN ('view', 'purchase')").groupBy("event_type").agg(F.theta_sketch_agg("user_id").alias("t")).agg(F.theta_sketch_estimate(F.theta_intersection_agg("t")).alias("users_of_both"))
+    return per.join(F.broadcast(both))
 
 
 # Streams: run to the end of the given files, and compared with the batch form.
