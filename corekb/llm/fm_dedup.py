@@ -247,3 +247,16 @@ def dedup(docs: DataFrame, length: int = LENGTH, spread: int = SPREAD) -> DataFr
 
 def op2_substring_dedup(spark, sf_dir: str) -> DataFrame:
     return dedup(spark.read.parquet(f"{sf_dir}/documents.parquet")).drop("kept")
+
+
+OP2_SQL = r"""
+WITH doc AS (SELECT row_number() OVER (ORDER BY doc_id) AS r, doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+win AS (SELECT r, k, md5(array_to_string(w[k : k + 19], ' ')) AS g FROM (SELECT r, w, unnest(range(1, len(w) - 18)) AS k FROM doc WHERE len(w) >= 20)),
+later AS (SELECT r, k FROM (SELECT r, k, row_number() OVER (PARTITION BY g ORDER BY r, k) AS place FROM win) WHERE place > 1),
+gone AS (SELECT DISTINCT r, unnest(range(k, k + 20)) AS p FROM later),
+word AS (SELECT r, unnest(range(1, len(w) + 1)) AS p, unnest(w) AS x FROM doc),
+told AS (SELECT r, count(*) FILTER (g.p IS NOT NULL) AS n_removed, string_agg(x, ' ' ORDER BY p) FILTER (g.p IS NULL) AS kept
+         FROM word LEFT JOIN gone g USING (r, p) GROUP BY r)
+SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_removed, 0) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
+FROM doc LEFT JOIN told USING (r)
+"""

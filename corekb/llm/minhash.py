@@ -313,3 +313,20 @@ def _near_duplicates(texts: DataFrame, width: int, percent: int) -> DataFrame:
 
 def op6_minhash(spark, sf_dir: str) -> DataFrame:
     return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
+OP6_SQL = r"""
+WITH RECURSIVE doc AS (
+  SELECT row_number() OVER (ORDER BY doc_id) AS r, doc_id,
+         regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w
+  FROM documents),
+shingle AS (SELECT DISTINCT r, md5(array_to_string(w[k : k + 3], ' ')) AS g FROM (SELECT r, w, unnest(range(1, greatest(len(w) - 3, 1) + 1)) AS k FROM doc WHERE len(w) > 0)),
+size AS (SELECT r, count(*) AS n FROM shingle GROUP BY r),
+common AS (SELECT a.r AS a, b.r AS b, count(*) AS n FROM shingle a JOIN shingle b ON a.g = b.g AND a.r < b.r GROUP BY a.r, b.r),
+link AS (SELECT c.a, c.b FROM common c JOIN size x ON x.r = c.a JOIN size y ON y.r = c.b WHERE 100 * c.n >= 80 * (x.n + y.n - c.n)),
+step AS (SELECT a, b FROM link UNION ALL SELECT b, a FROM link),
+reach(a, b) AS (SELECT r, r FROM doc UNION SELECT reach.a, step.b FROM reach JOIN step ON reach.b = step.a),
+least AS (SELECT reach.a AS r, min(doc.doc_id) AS component_id FROM reach JOIN doc ON doc.r = reach.b GROUP BY reach.a)
+SELECT doc_id, coalesce(n, 0) AS n_shingles, component_id, doc_id = component_id AS kept
+FROM doc JOIN least USING (r) LEFT JOIN size USING (r)
+"""

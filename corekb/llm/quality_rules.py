@@ -26,6 +26,7 @@ PLACE_BITS = 26
 #: documents that belief is worth, whatever the number counted.
 BELIEF = {-1: (0.35, 0.01), 0: (0.25, 0.09), 1: (0.40, 0.90)}
 BELIEF_ROWS = 10
+RULES = ("symbols", "letters", "capitals", "bangs", "repeats", "lines", "word_length")
 
 
 def features(docs: DataFrame, whole: bool = False) -> DataFrame:
@@ -82,15 +83,16 @@ def votes() -> dict[str, Column]:
     def vote(x: Column, good: float, bad: float) -> Column:
         return F.when(x > bad, -1).when(x <= good, 1).otherwise(0)
 
-    return {
-        "symbols": vote(F.col("n_symbols") / chars, 0.01, 0.06),
-        "letters": vote(1 - F.col("n_letters") / chars, 0.08, 0.12),
-        "capitals": vote(F.col("n_upper") / chars, 0.15, 0.30),
-        "bangs": vote(F.col("n_bangs") / words, 0.05, 0.20),
-        "repeats": vote(F.col("n_repeat_words") / words, 0.15, 0.30),
-        "lines": vote(F.col("n_dup_lines") / lines, 0.15, 0.35),
-        "word_length": F.when((chars / words < 2.0) | (chars / words > 14.0), -1).when((chars / words >= 3.0) & (chars / words <= 10.0), 1).otherwise(0),
-    }
+    rules = [
+        vote(F.col("n_symbols") / chars, 0.01, 0.06),
+        vote(1 - F.col("n_letters") / chars, 0.08, 0.12),
+        vote(F.col("n_upper") / chars, 0.15, 0.30),
+        vote(F.col("n_bangs") / words, 0.05, 0.20),
+        vote(F.col("n_repeat_words") / words, 0.15, 0.30),
+        vote(F.col("n_dup_lines") / lines, 0.15, 0.35),
+        F.when((chars / words < 2.0) | (chars / words > 14.0), -1).when((chars / words >= 3.0) & (chars / words <= 10.0), 1).otherwise(0),
+    ]
+    return dict(zip(RULES, rules, strict=True))
 
 
 def fit(counts: list[tuple[tuple[int, ...], int]], rounds: int = 50, prior: float = 0.8) -> tuple[list[dict[int, tuple[float, float]]], float]:
@@ -128,7 +130,7 @@ def voted(seen: DataFrame) -> DataFrame:
 
 def learn(seen: DataFrame) -> Column:
     """The posterior probability of being good, as a column over the votes, estimated from all rows of voted()."""
-    names = [f"vote_{k}" for k in votes()]
+    names = [f"vote_{k}" for k in RULES]
     # What the base rule rejects needs no verdict and would only teach the rules the base rule's own signs.
     counts = sorted((tuple(r[:-1]), r[-1]) for r in map(tuple, seen.where(~F.col("base_failed")).groupBy(*names).count().collect()))
     tables, prior = fit(counts) if counts else ([dict.fromkeys((-1, 0, 1), (0.0, 0.0))] * len(names), 0.5)
@@ -151,7 +153,7 @@ def judge(docs: DataFrame, keep_at: float = 0.5) -> DataFrame:
 
 def keep_good(docs: DataFrame, keep_at: float = 0.5) -> DataFrame:
     """The rows of `docs` that judge() keeps. What the rules look at is read once: rows and votes are written side by side."""
-    voters = ["base_failed", *[f"vote_{k}" for k in votes()]]
+    voters = ["base_failed", *[f"vote_{k}" for k in RULES]]
     seen = staged(voted(features(docs, whole=True)).select("row", *voters))
     return _verdict(seen, learn(seen), keep_at).where("kept").select("row.*")
 
@@ -159,3 +161,54 @@ def keep_good(docs: DataFrame, keep_at: float = 0.5) -> DataFrame:
 def op3_quality_rules(spark, sf_dir: str) -> DataFrame:
     out = judge(spark.read.parquet(f"{sf_dir}/documents.parquet"))
     return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "p_good")
+
+
+def _sql(rounds: int = 50) -> str:
+    """The query in SQL: the rounds of fit() one after another over the counted vote patterns."""
+    quoted, v = NO_LETTERS.replace("'", "''"), [f"vote_{k}" for k in RULES]
+    share = lambda x, good, bad: f"CASE WHEN {x} > CAST({bad} AS DOUBLE) THEN -1 WHEN {x} <= CAST({good} AS DOUBLE) THEN 1 ELSE 0 END"
+    rule = [
+        share("n_symbols / chars", 0.01, 0.06), share("1 - n_letters / chars", 0.08, 0.12), share("n_upper / chars", 0.15, 0.30), share("n_bangs / words", 0.05, 0.20),
+        share("n_repeat_words / words", 0.15, 0.30), share("n_dup_lines / lines", 0.15, 0.35),
+        "CASE WHEN chars / words < 2 OR chars / words > 14 THEN -1 WHEN chars / words >= 3 AND chars / words <= 10 THEN 1 ELSE 0 END",
+    ]
+    name = {-1: "minus", 0: "none", 1: "plus"}
+    sums = ", ".join(f"coalesce(sum(g * n) FILTER ({c} = {x}), 0) AS g_{c}_{name[x]}, coalesce(sum((1 - g) * n) FILTER ({c} = {x}), 0) AS b_{c}_{name[x]}" for c in v for x in BELIEF)
+
+    def weigh(c: str, x: int) -> str:
+        bad, fine = (BELIEF_ROWS * b for b in BELIEF[x])
+        return f"ln((g_{c}_{name[x]} + {fine!r}) / (mass + {BELIEF_ROWS})) - ln((b_{c}_{name[x]} + {bad!r}) / (total - mass + {BELIEF_ROWS}))"
+
+    prior = "ln((mass + 1) / (total - mass + 1))"
+    z = " + ".join([prior, *[f"CASE {c} " + " ".join(f"WHEN {x} THEN {weigh(c, x)}" for x in BELIEF) + " END" for c in v]])
+    steps = []
+    for k in range(rounds):
+        steps.append(f"m{k} AS MATERIALIZED (SELECT sum(n) AS total, sum(g * n) AS mass, {sums} FROM e{k})")
+        steps.append(f"e{k + 1} AS MATERIALIZED (SELECT {', '.join(v)}, n, 1 / (1 + exp(-greatest(-60, least(60, {z})))) AS g FROM e{k}, m{k})")
+    return (
+        r"""
+WITH doc AS (SELECT row_number() OVER (ORDER BY doc_id) AS r, doc_id, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+win AS (SELECT r, k, md5(array_to_string(w[k : k + 2], ' ')) AS g FROM (SELECT r, w, unnest(range(1, len(w) - 1)) AS k FROM doc WHERE len(w) >= 3)),
+twice AS (SELECT r, k FROM (SELECT r, k, count(*) OVER (PARTITION BY r, g) AS c FROM win) WHERE c > 1),
+covered AS (SELECT r, count(*) AS n FROM (SELECT DISTINCT r, unnest(range(k, k + 3)) AS p FROM twice) GROUP BY r),
+lined AS (SELECT r, [x for x in string_split(t, chr(10)) if regexp_matches(x, '[^\x20\x09-\x0D]')] AS l FROM doc),
+seen AS (
+  SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(length(array_to_string(w, '')) AS BIGINT) AS word_chars,
+"""
+        + f"""         CAST(length(t) - length(translate(t, '{SYMBOLS}', '')) AS BIGINT) AS n_symbols, length(t) - length(translate(t, '!', '')) AS n_bangs,
+         length(regexp_replace(t, '[^A-Z]+', '', 'g')) AS n_upper, length(translate(t, '{quoted}', '')) AS n_letters,
+         len(l) AS n_lines, CAST(len(l) - len(list_distinct(l)) AS BIGINT) AS n_dup_lines, coalesce(n, 0) AS n_repeat_words
+  FROM doc JOIN lined USING (r) LEFT JOIN covered USING (r)),
+cast_votes AS (
+  SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed,
+         {", ".join(f"{x} AS {c}" for x, c in zip(rule, v, strict=True))}
+  FROM (SELECT *, greatest(n_words, 1) AS words, greatest(word_chars, 1) AS chars, greatest(n_lines, 1) AS lines FROM seen)),
+e0 AS MATERIALIZED (SELECT {", ".join(v)}, count(*) AS n, CASE WHEN least({", ".join(v)}) > -1 THEN CAST(0.95 AS DOUBLE) ELSE 0.1 END AS g FROM cast_votes WHERE NOT base_failed GROUP BY ALL),
+{", ".join(steps[:-1])},
+scored AS (SELECT *, round(1 / (1 + exp(-({z}))), 9) AS p_good FROM cast_votes, m{rounds - 1})
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND p_good >= 0.5 AS kept, p_good FROM scored
+"""
+    )
+
+
+OP3_SQL = _sql()

@@ -25,4 +25,12 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_lm_scoring": lm_scoring.OP4_SQL, "op7_decontamination": decontamination.OP7_SQL, "op8_chat": chat.OP8_SQL, "op9_mix": mixing.OP9_SQL}
+    return {
+        "op2_substring_dedup": fm_dedup.OP2_SQL,
+        "op3_quality_rules": quality_rules.OP3_SQL,
+        "op4_lm_scoring": lm_scoring.OP4_SQL,
+        "op6_minhash": minhash.OP6_SQL,
+        "op7_decontamination": decontamination.OP7_SQL,
+        "op8_chat": chat.OP8_SQL,
+        "op9_mix": mixing.OP9_SQL,
+    }
