@@ -143,7 +143,7 @@ def _digest(found: list[tuple[int, int, str]]) -> str:
 
 
 def find(docs: DataFrame) -> DataFrame:
-    """Per document the counts of base spans, the digest of the base spans and all spans."""
+    """Per document the counts of base spans, the digest of the base spans, all spans and their number."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -151,11 +151,11 @@ def find(docs: DataFrame) -> DataFrame:
             base = [[s for s in r if s[2] in BASE] for r in rows]
             cols = [batch.column(0)]
             cols += [pa.array([sum(s[2] == k for s in r) for r in base], pa.int64()) for k in BASE]
-            cols += [pa.array([sha256(_digest(r).encode()).hexdigest() for r in base]), pa.array([_digest(r) for r in rows])]
-            yield pa.RecordBatch.from_arrays(cols, names=["doc_id", *(f"n_{k}" for k in BASE), "base_sha256", "spans"])
+            cols += [pa.array([sha256(_digest(r).encode()).hexdigest() for r in base]), pa.array([_digest(r) for r in rows]), pa.array([len(r) for r in rows], pa.int64())]
+            yield pa.RecordBatch.from_arrays(cols, names=["doc_id", *(f"n_{k}" for k in BASE), "base_sha256", "spans", "n_spans"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string")
+    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_spans long")
 
 
 def redact(docs: DataFrame) -> DataFrame:

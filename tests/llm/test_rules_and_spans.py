@@ -133,6 +133,7 @@ def test_personal_data_columns(spark):
         assert got[k].base_sha256 == hashlib.sha256(digest.encode()).hexdigest()
         assert [got[k][f"n_{kind}"] for kind in order] == [sum(f[3] == kind for f in found) for kind in order]
         assert {x for x in digest.split(",") if x} <= set(got[k].spans.split(","))
+        assert got[k].n_spans == len([x for x in got[k].spans.split(",") if x])
 
 
 def test_dual_coordinate_descent_reaches_the_hinge_loss_optimum():
