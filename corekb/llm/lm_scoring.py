@@ -70,8 +70,8 @@ def _ask(order: int, parts: int):
         found = grams.parts()
         words = len(grams.place)
         return pa.table({
-            "part": pa.array([p for p, _, _ in found], pa.int64()),
-            "block": pa.array([block] * len(found), pa.int64()),
+            "part": pa.array([p for p, _, _ in found], pa.int32()),
+            "block": pa.array([block] * len(found), pa.int32()),
             "words": pa.array([words if k == 0 else 0 for k in range(len(found))], pa.int64()),
             "hashes": pa.array([grams.distinct[a:b].tobytes() for _, a, b in found], pa.binary()),
             "counts": pa.array([grams.counts[a:b].astype(np.int32).tobytes() for _, a, b in found], pa.binary()),
@@ -117,12 +117,12 @@ def score(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF, cutoff:
     texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
     size = texts.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     blocks, parts = 1 + size // BLOCK_BYTES, 1 + size // PART_BYTES
-    # As many partitions as blocks and parts: a task gets a few of them, however many there are.
-    dealt = texts.withColumn("block", F.pmod(F.xxhash64("doc_id", "text"), F.lit(blocks))).repartition(blocks, "block")
-    asked = dealt.groupBy("block").applyInArrow(_ask(order, parts), "part long, block long, words long, hashes binary, counts binary")
+    # A partition for each block and each part, told by number: hashed numbers would put several of them into one task.
+    dealt = texts.withColumn("block", F.pmod(F.xxhash64("doc_id", "text"), F.lit(blocks)).cast("int")).repartitionById(blocks, "block")
+    asked = dealt.groupBy("block").applyInArrow(_ask(order, parts), "part int, block int, words long, hashes binary, counts binary")
     # N from the words themselves: the scores need it as a number.
     total = texts.agg(F.sum(n_words(F.col("text")))).first()[0] or 0
-    answers = asked.repartition(parts, "part").groupBy("part").applyInArrow(_answer, "block long, part long, totals binary").repartition(blocks, "block")
+    answers = asked.repartitionById(parts, "part").groupBy("part").applyInArrow(_answer, "block int, part int, totals binary").repartitionById(blocks, "block")
     kind = docs.schema["doc_id"].dataType.simpleString()
     scored = dealt.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(_score(order, parts, backoff, cutoff, total), f"doc_id {kind}, n_tokens long, log_score double, mean_log_score double")
     return scored.select("doc_id", "n_tokens", F.round("log_score", 6).alias("log_score"), F.round("mean_log_score", 6).alias("mean_log_score"))
