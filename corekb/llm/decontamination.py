@@ -31,6 +31,8 @@ from corekb.scratch import staged
 WINDOW = 13
 #: Words of test items in one automaton, at most, unless one item has more: some 150 MB in each Python worker, as measured.
 BLOCK_WORDS = 200_000
+#: Words of a hit span that a document may keep when it is not contaminated as a whole.
+LONGEST = 50
 #: What rows are known by where several blocks meet.
 ROW = "__row"
 
@@ -285,8 +287,10 @@ def judge(docs: DataFrame, items: DataFrame) -> DataFrame:
     return found.select("doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.concat_ws(",", F.array_sort("items")), 256).alias("items_sha256"), contaminated().alias("contaminated"))
 
 
-def strip(docs: DataFrame, items: DataFrame, coverage: int = 20, longest: int | None = None) -> DataFrame:
-    """`docs` without contaminated documents, and without single hit spans of more than `longest` words in the others.
+def strip(docs: DataFrame, items: DataFrame, coverage: int = 20, longest: int | None = LONGEST) -> DataFrame:
+    """`docs` without contaminated documents, and without single hit spans of more than `longest` words in the others (None: no such limit).
+
+    What stands before and after a span that is cut out stays as it is, blanks included; other columns keep their values.
 
     Works in one pass over the texts while the test items fit one automaton; else the spans of all blocks are joined per
     row first, so that both limits judge them together.

@@ -26,3 +26,12 @@ def test_blocks_are_judged_together(spark, monkeypatch):
     assert sum(got[1][0].values()) == len(rows)
     assert got[1][1] == Counter(r for r in rows if r[1] != both)
     assert got[1][2][8, " " + words("z", 900)] == 1
+
+
+def test_long_spans_go_from_documents_that_stay(spark):
+    words = lambda tag, n: " ".join(f"{tag}{k}" for k in range(n))
+    bench = spark.createDataFrame([("a", words("a", 50)), ("b", words("b", 51))], "item_id string, text string")
+    rest = words("z", 1100)
+    docs = spark.createDataFrame([(1, f"{words('a', 50)} {rest}", "x"), (2, f"é\n{words('b', 51)}, {rest}", None), (3, None, "y")], "doc_id long, text string, items string")
+    got = {r.doc_id: (r.text, r["items"]) for r in decontamination.strip(docs, bench).collect()}
+    assert got == {1: (f"{words('a', 50)} {rest}", "x"), 2: (f"é\n, {rest}", None), 3: (None, "y")}
