@@ -300,12 +300,22 @@ def strip(docs: DataFrame, items: DataFrame, coverage: int = 20, longest: int |
     if second is None:
         shared = docs.sparkSession.sparkContext.broadcast(ItemIndex(first))
         return docs.mapInArrow(_strip(len(docs.columns), coverage, longest, shared), docs.schema)
-    rows = staged(docs.withColumn(ROW, F.monotonically_increasing_id()))
-    met = _by_block(rows.select(ROW, "text"), chain([first, second], blocks), WINDOW).select(ROW, "span_starts", "span_ends")
-    joined = rows.join(met, ROW, "left").select(*[F.col(f"`{c}`") for c in docs.columns], "span_starts", "span_ends")
+    # Rows travel as one struct, so that no column of `docs` meets one of the same name here.
+    rows = staged(docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), F.monotonically_increasing_id().alias(ROW)))
+    met = _by_block(rows.select(ROW, F.col("row.text").alias("text")), chain([first, second], blocks), WINDOW)
+    own = [_unused(docs, c) for c in ("span_starts", "span_ends")]
+    joined = rows.join(met, ROW, "left").select(*[F.col("row")[c].alias(c) for c in docs.columns], *[F.col(c).alias(x) for c, x in zip(("span_starts", "span_ends"), own, strict=True)])
     return joined.mapInArrow(_strip(len(docs.columns), coverage, longest), docs.schema)
 
 
+def _unused(docs: DataFrame, name: str) -> str:
+    """`name`, behind as many underscores as it takes to be no column of `docs`."""
+    taken = {c.lower() for c in docs.columns}
+    while name in taken:
+        name = "_" + name
+    return name
+
+
 def _strip(width: int, coverage: int, longest: int | None, shared=None):
     """Judges rows of `width` columns by the shared index, or, without one, by the spans in the two columns after those."""
 

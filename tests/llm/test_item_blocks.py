@@ -35,3 +35,16 @@ def test_long_spans_go_from_documents_that_stay(spark):
     docs = spark.createDataFrame([(1, f"{words('a', 50)} {rest}", "x"), (2, f"é\n{words('b', 51)}, {rest}", None), (3, None, "y")], "doc_id long, text string, items string")
     got = {r.doc_id: (r.text, r["items"]) for r in decontamination.strip(docs, bench).collect()}
     assert got == {1: (f"{words('a', 50)} {rest}", "x"), 2: (f"é\n, {rest}", None), 3: (None, "y")}
+
+
+def test_blocks_and_columns_of_the_same_names(spark, monkeypatch):
+    words = lambda tag, n: " ".join(f"{tag}{k}" for k in range(n))
+    bench = spark.createDataFrame([("a", words("a", 15)), ("b", words("b", 15))], "item_id string, text string")
+    names = ["span_starts", "span_ends", "_span_ends", "items", "n_words", "row", decontamination.ROW]
+    rows = [(1, f"{words('a', 15)} {words('b', 15)}", *names), (2, words("z", 40), *names), (None, None, *names)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, " + ", ".join(f"{c} string" for c in names))
+    for block in (2_000_000, 3):
+        monkeypatch.setattr(decontamination, "BLOCK_WORDS", block)
+        out = decontamination.strip(docs, bench)
+        assert out.columns == docs.columns
+        assert Counter(map(tuple, out.collect())) == Counter(rows[1:])
