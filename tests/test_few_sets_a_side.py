@@ -71,3 +71,10 @@ def test_written_out(spark, tables, name):
 
 def test_f15_mirror_effect(spark, tables):
     assert {r["pages"]: int(r["n_cores"]) for r in QUERIES["mirror_effect"](spark, tables).collect()} == {"before": many(3, 3), "after": many(3, 3)}
+
+
+def test_f18_long_equal_lists(spark):
+    """Four fans of the same 40 targets hold 2**40 sets, and a fifth shares four of them."""
+    edges = spark.createDataFrame([(s, d) for s in range(4) for d in range(40)] + [(9, d) for d in range(4)], "src long, dst long")
+    got = {(r["i"], r["j"]): int(r["n"]) for r in E.count_whole_grid(edges, range(2, 8), range(3, 21)).collect()}
+    assert got == {(i, j): comb(4, i) * (comb(40, j) - comb(4, j)) + comb(5, i) * comb(4, j) for i in range(2, 8) for j in range(3, 21)}
