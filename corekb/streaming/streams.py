@@ -9,6 +9,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from corekb.scratch import staged
+
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
 
@@ -62,11 +64,20 @@ def degree_crossings(edges: DataFrame, i: int) -> DataFrame:
 
 
 def pairs_window(edges: DataFrame, j: int) -> DataFrame:
-    """(a, b, common) of fans with at least j common targets in a batch or window of edges: the state of C(2, j)."""
-    distinct = edges.select("src", "dst").distinct()
-    x, y = distinct.alias("x"), distinct.alias("y")
-    pairs = x.join(y, (F.col("x.dst") == F.col("y.dst")) & (F.col("x.src") < F.col("y.src")))
-    return pairs.groupBy(F.col("x.src").alias("a"), F.col("y.src").alias("b")).agg(F.count(F.lit(1)).alias("common")).where(F.col("common") >= j)
+    """(a, b, common) of fans with at least j common targets in a batch or window of edges: the state of C(2, j).
+
+    Fans of equal targets are one in the counting, so pairs of lists are counted; pairs of fans come out of them at the end and are not shuffled.
+    """
+    lists = edges.groupBy("src").agg(F.array_sort(F.collect_set("dst")).alias("targets")).groupBy("targets").agg(F.min("src").alias("list"), F.collect_list("src").alias("fans")).where(F.size("targets") >= j)
+    lists = staged(lists)
+    links = lists.select("list", F.explode("targets").alias("dst"))
+    x, y = links.alias("x"), links.alias("y")
+    met = x.join(y, (F.col("x.dst") == F.col("y.dst")) & (F.col("x.list") < F.col("y.list"))).groupBy(F.col("x.list").alias("p"), F.col("y.list").alias("q")).agg(F.count(F.lit(1)).alias("common")).where(F.col("common") >= j)
+    pairs = met.unionByName(lists.select(F.col("list").alias("p"), F.col("list").alias("q"), F.size("targets").cast("long").alias("common")))
+    of = lambda name, fans: lists.select(F.col("list").alias(name), F.col("fans").alias(fans))
+    both = pairs.join(of("p", "fans_p"), "p").join(of("q", "fans_q"), "q")
+    spread = both.select("p", "q", "common", F.explode("fans_p").alias("f"), "fans_q").select("p", "q", "common", "f", F.explode("fans_q").alias("g"))
+    return spread.where((F.col("p") != F.col("q")) | (F.col("f") < F.col("g"))).select(F.least("f", "g").alias("a"), F.greatest("f", "g").alias("b"), "common")
 
 
 def pairs_incremental(edges: DataFrame, j: int, width: str, path: str, checkpoint: str):
