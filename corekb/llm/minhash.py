@@ -41,6 +41,8 @@ BUCKETS, BANDS, MANTISSA = 128, 32, 10
 WIDTH = BUCKETS // BANDS
 #: Members of a block, and of a group that is verified against one text.
 BLOCK, CHUNK = 4096, 64
+#: Buckets of so many members at most are compared many at once.
+FEW_MEMBERS = 64
 #: Estimates this far under the threshold are ruled out; sets with fewer registers in use are always verified.
 SLACK, FEW = 0.17, 40
 STAR_ROUNDS = 1
@@ -205,40 +207,104 @@ def _likely(pairs: DataFrame, nodes: DataFrame, percent: int) -> DataFrame:
     return pairs.join(own, "a").join(other, "b").select("a", "b", "n", "sketch", "parity", "n2", "sketch2", "parity2").mapInArrow(run, "a long, b long")
 
 
-def _blocks(percent: int, best: bool):
+def _whole(batches: Iterator[pa.RecordBatch], keys: list[str]) -> Iterator[pa.Table]:
+    """The rows of batches, in their order, as tables that hold all or none of the rows equal in `keys`; equal rows follow one another."""
+    rest = None
+    for batch in batches:
+        table = pa.Table.from_batches([batch]) if rest is None else pa.concat_tables([rest, pa.Table.from_batches([batch])])
+        cuts = _starts(table, keys)
+        cut = int(cuts[-1]) if len(cuts) else 0
+        if cut:
+            yield table.slice(0, cut)
+        rest = table.slice(cut)
+    if rest is not None and rest.num_rows:
+        yield rest
+
+
+def _starts(table: pa.Table, keys: list[str]) -> np.ndarray:
+    """Where rows with other keys than the row before begin."""
+    new = np.zeros(table.num_rows, dtype=bool)
+    new[:1] = True
+    for key in keys:
+        x = table.column(key).to_numpy()
+        new[1:] |= x[1:] != x[:-1]
+    return np.flatnonzero(new)
+
+
+def _few_members(rows: np.ndarray, partners: np.ndarray, of: tuple, percent: int, best: bool) -> tuple[np.ndarray, np.ndarray]:
+    """As _pair_of_blocks(), of many small buckets at once: each of `rows` with so many `partners` that follow it."""
+    node, comp, n, regs, bits, folded = of
+    found: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+    i = np.repeat(rows, partners)
+    j = i + 1 + np.arange(len(i)) - np.repeat(np.cumsum(partners) - partners, partners)
+    some = (100 * n[i] >= percent * n[j]) & (comp[i] != comp[j])
+    i, j = i[some], j[some]
+    some = np.bitwise_count(folded[i] ^ folded[j]).sum(-1) <= most_bits(n[i] + n[j], percent, BITS // FOLD)
+    i, j = i[some], j[some]
+    for k in range(0, len(i), BLOCK):
+        x, y = i[k : k + BLOCK], j[k : k + BLOCK]
+        some, near = _near((n[x], regs[x], bits[x]), (n[y], regs[y], bits[y]), percent)
+        found.append((x[some], y[some], near[some]))
+    x, y, near = (np.concatenate(c) for c in zip(*found, strict=True)) if found else (i, j, np.zeros(0))
+    if best:
+        x, y, near = np.concatenate([x, y]), np.concatenate([y, x]), np.concatenate([near, near])
+        order = np.lexsort((node[y], -near, x))
+        x, y = x[order], y[order]
+        first = np.ones(len(x), dtype=bool)
+        first[1:] = x[1:] != x[:-1]
+        x, y = x[first], y[first]
+    return node[x], node[y]
+
+
+def _pair_of_blocks(block: np.ndarray, one: int, two: int, of: tuple, percent: int, best: bool) -> tuple[np.ndarray, np.ndarray]:
     """Pairs of members of different components that the sketches leave, from one pair of blocks of a bucket; with `best`
     only the likeliest partner of each member.
 
     Members stand by size, so those that can be linked with one are a slice; parity bits folded to a quarter are looked at
     first (folding gives the parity bits of a shorter sketch), against the bound of the largest in the slice.
     """
+    node, comp, n, regs, bits, folded = of
+    left, right = np.flatnonzero(block == one), np.flatnonzero(block == two)
+    sizes, comps, across = n[right], comp[right], np.ascontiguousarray(folded[right].T)
+    low, high = np.searchsorted(sizes, -(-percent * n[left] // 100)), np.searchsorted(sizes, 100 * n[left] // percent, side="right")
+    if one == two and not best:
+        low = np.maximum(low, np.arange(len(left)) + 1)
+    most = most_bits(n[left] + sizes[np.clip(high - 1, 0, None)], percent, BITS // FOLD) if len(right) else low
+    found: list[tuple[np.ndarray, np.ndarray]] = []
+    for i, a, b, limit in zip(left, low, high, most, strict=True):
+        if a >= b:
+            continue
+        differ = np.bitwise_count(across[:, a:b] ^ folded[i][:, None]).sum(0, dtype=np.uint16)
+        other = right[a:b][(differ <= limit) & (comps[a:b] != comp[i])]
+        if len(other):
+            some, near = _near((n[i], regs[i], bits[i]), (n[other], regs[other], bits[other]), percent)
+            other, near = other[some], near[some]
+            if best and len(other):
+                other = other[np.lexsort((node[other], -near))[:1]]
+            found.append((np.full(len(other), node[i]), node[other]))
+    return tuple(np.concatenate(x) for x in zip(*found, strict=True)) if found else (np.zeros(0, dtype=np.int64),) * 2
 
-    def run(table: pa.Table) -> pa.Table:
-        table = table.sort_by([("n", "ascending"), ("node", "ascending")])
-        one, two = table.column("one")[0].as_py(), table.column("two")[0].as_py()
-        block, node, comp = (table.column(x).to_numpy() for x in ("block", "node", "component"))
-        n, regs, bits = _sketches(table)
-        folded = np.bitwise_xor.reduce(bits.reshape(len(bits), FOLD, -1), axis=1)
-        left, right = np.flatnonzero(block == one), np.flatnonzero(block == two)
-        sizes, comps, across = n[right], comp[right], np.ascontiguousarray(folded[right].T)
-        low, high = np.searchsorted(sizes, -(-percent * n[left] // 100)), np.searchsorted(sizes, 100 * n[left] // percent, side="right")
-        if one == two and not best:
-            low = np.maximum(low, np.arange(len(left)) + 1)
-        most = most_bits(n[left] + sizes[np.clip(high - 1, 0, None)], percent, BITS // FOLD) if len(right) else low
-        found: list[tuple[np.ndarray, np.ndarray]] = []
-        for i, a, b, limit in zip(left, low, high, most, strict=True):
-            if a >= b:
-                continue
-            differ = np.bitwise_count(across[:, a:b] ^ folded[i][:, None]).sum(0, dtype=np.uint16)
-            other = right[a:b][(differ <= limit) & (comps[a:b] != comp[i])]
-            if len(other):
-                some, near = _near((n[i], regs[i], bits[i]), (n[other], regs[other], bits[other]), percent)
-                other, near = other[some], near[some]
-                if best and len(other):
-                    other = other[np.lexsort((node[other], -near))[:1]]
-                found.append((np.full(len(other), node[i]), node[other]))
-        a, b = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (np.zeros(0, dtype=np.int64),) * 2
-        return pa.table({"a": np.minimum(a, b), "b": np.maximum(a, b)})
+
+def _blocks(percent: int, best: bool):
+    """The pairs of all pairs of blocks (bucket, one, two) of a partition, in order of these. Most buckets have two or three members."""
+    keys = ["bucket", "one", "two"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for table in _whole(batches, keys):
+            table = table.sort_by([(key, "ascending") for key in [*keys, "n", "node"]])
+            one, two, block, node, comp = (table.column(x).to_numpy() for x in ("one", "two", "block", "node", "component"))
+            n, regs, bits = _sketches(table)
+            of = (node, comp, n, regs, bits, np.bitwise_xor.reduce(bits.reshape(len(bits), FOLD, -1), axis=1))
+            starts = _starts(table, keys)
+            ends = np.append(starts[1:], table.num_rows)
+            small = (ends - starts <= FEW_MEMBERS) & (one[starts] == two[starts])
+            last = np.repeat(ends, ends - starts)
+            rows = np.flatnonzero(np.repeat(small, ends - starts))
+            found = [_few_members(rows, last[rows] - rows - 1, of, percent, best)]
+            for a, b in zip(starts[~small], ends[~small], strict=True):
+                found.append(_pair_of_blocks(block[a:b], one[a], two[a], tuple(x[a:b] for x in of), percent, best))
+            a, b = (np.concatenate(x) for x in zip(*found, strict=True))
+            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], names=["a", "b"])
 
     return run
 
@@ -295,7 +361,8 @@ def _near_duplicates(texts: DataFrame, width: int, percent: int) -> DataFrame:
         left = kinds.where("least != most").groupBy("members", "who").agg(F.min("bucket").alias("bucket")).select("bucket", F.ceil(F.col("members") / BLOCK).cast("int").alias("blocks"))
         rows = split.join(left, "bucket").join(nodes.select("node", "n", "sketch", "parity"), "node").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
         dealt = rows.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("bucket", F.least("block", "with").alias("one"), F.greatest("block", "with").alias("two"), "block", "node", "component", "n", "sketch", "parity")
-        rest = staged(dealt.groupBy("bucket", "one", "two").applyInArrow(_blocks(percent, best), "a long, b long").distinct(), free=True)
+        placed = dealt.repartition("bucket", "one", "two").sortWithinPartitions("bucket", "one", "two")
+        rest = staged(placed.mapInArrow(_blocks(percent, best), "a long, b long").distinct(), free=True)
         if rest.isEmpty():
             break
         found = staged(confirmed(rest, held, width, percent), free=True)
