@@ -3,15 +3,24 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from math import ceil, sqrt
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from corekb.operators.cores import tasks
 from corekb.scratch import staged
 
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
+#: Fans of equal targets that are counted as one unit; units, and links of units, of a block of pairs_window().
+FANS, UNITS, LINKS = 64, 2048, 250_000
+#: Rows of a join that two blocks are taken to cost when they meet, and pairs of fans that are written at once.
+ROWS_PER_MEETING, PAIRS_AT_ONCE = 100_000, 500_000
 
 
 def event_stream(spark: SparkSession, path: str, files: int = 1) -> DataFrame:
@@ -66,18 +75,98 @@ def degree_crossings(edges: DataFrame, i: int) -> DataFrame:
 def pairs_window(edges: DataFrame, j: int) -> DataFrame:
     """(a, b, common) of fans with at least j common targets in a batch or window of edges: the state of C(2, j).
 
-    Fans of equal targets are one in the counting, so pairs of lists are counted; pairs of fans come out of them at the end and are not shuffled.
+    Fans of equal targets are one in the counting. Where targets are shared by many, lists meet block by block, each two blocks
+    in one task that counts and writes out their pairs; where lists are many and few meet, they meet by their targets.
     """
-    lists = edges.groupBy("src").agg(F.array_sort(F.collect_set("dst")).alias("targets")).groupBy("targets").agg(F.min("src").alias("list"), F.collect_list("src").alias("fans")).where(F.size("targets") >= j)
-    lists = staged(lists)
+    lists = edges.groupBy("src").agg(F.array_sort(F.collect_set("dst")).alias("targets")).where(F.size("targets") >= j)
+    lists = staged(lists.groupBy("targets").agg(F.min("src").alias("list"), F.collect_list("src").alias("fans")))
+    units = lists.select("list", "targets", F.posexplode(F.transform(F.sequence(F.lit(0), F.floor((F.size("fans") - 1) / FANS).cast("int")), lambda x: F.slice("fans", x * FANS + 1, FANS))).alias("part", "fans"))
+    n, links = units.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.size("targets")), F.lit(0))).first()
+    met = lists.select(F.explode("targets").alias("dst")).groupBy("dst").agg(F.count(F.lit(1)).cast("double").alias("n")).agg(F.coalesce(F.sum(F.col("n") * (F.col("n") - 1) / 2), F.lit(0.0))).first()[0]
+    least = tasks(edges.sparkSession)
+    blocks = max(ceil(sqrt(8 * least)), ceil(n / UNITS), ceil(links / LINKS))
+    if blocks * (blocks + 1) // 2 <= max(8 * least, met / ROWS_PER_MEETING):
+        return _pairs_by_block(units, j, blocks, edges.schema["src"].dataType.simpleString())
+    return _pairs_by_target(lists, units, j)
+
+
+def _pairs_by_target(lists: DataFrame, units: DataFrame, j: int) -> DataFrame:
+    """Lists are joined on targets; pairs of fans come out of pairs of units, dealt to tasks by number and not by their few bytes."""
     links = lists.select("list", F.explode("targets").alias("dst"))
     x, y = links.alias("x"), links.alias("y")
     met = x.join(y, (F.col("x.dst") == F.col("y.dst")) & (F.col("x.list") < F.col("y.list"))).groupBy(F.col("x.list").alias("p"), F.col("y.list").alias("q")).agg(F.count(F.lit(1)).alias("common")).where(F.col("common") >= j)
     pairs = met.unionByName(lists.select(F.col("list").alias("p"), F.col("list").alias("q"), F.size("targets").cast("long").alias("common")))
-    of = lambda name, fans: lists.select(F.col("list").alias(name), F.col("fans").alias(fans))
-    both = pairs.join(of("p", "fans_p"), "p").join(of("q", "fans_q"), "q")
-    spread = both.select("p", "q", "common", F.explode("fans_p").alias("f"), "fans_q").select("p", "q", "common", "f", F.explode("fans_q").alias("g"))
-    return spread.where((F.col("p") != F.col("q")) | (F.col("f") < F.col("g"))).select(F.least("f", "g").alias("a"), F.greatest("f", "g").alias("b"), "common")
+    of = lambda name: units.select(F.col("list").alias(name), F.col("part").alias(f"part_{name}"), F.col("fans").alias(f"fans_{name}"))
+    both = pairs.join(of("p"), "p").join(of("q"), "q").where("p <> q OR part_p <= part_q").withColumn("one", F.expr("p = q AND part_p = part_q"))
+    both = both.repartition(tasks(lists.sparkSession), "p", "q", "part_p", "part_q")
+    spread = both.select("one", "common", F.explode("fans_p").alias("f"), "fans_q").select("one", "common", "f", F.explode("fans_q").alias("g"))
+    return spread.where(~F.col("one") | (F.col("f") < F.col("g"))).select(F.least("f", "g").alias("a"), F.greatest("f", "g").alias("b"), "common")
+
+
+def _pairs_by_block(units: DataFrame, j: int, blocks: int, kind: str) -> DataFrame:
+    """Units are dealt to blocks by hash; each two blocks meet in a task as two packed rows, a block with itself as one."""
+    unit = F.struct("targets", "fans")
+    packed = units.groupBy(F.pmod(F.xxhash64(F.element_at("fans", 1)), F.lit(blocks)).cast("int").alias("block")).agg(F.collect_list(unit).alias("units"))
+    other = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("other")
+    sides = packed.select("block", other, "units").select(F.least("block", "other").alias("p"), F.greatest("block", "other").alias("q"), "units")
+    rows = sides.repartition(max(tasks(units.sparkSession), blocks * (blocks + 1) // 8), "p", "q").sortWithinPartitions("p", "q")
+
+    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = None
+        for batch in batches:
+            for p, q, some in zip(batch["p"].to_pylist(), batch["q"].to_pylist(), (batch["units"].slice(k, 1) for k in range(batch.num_rows)), strict=True):
+                if p == q:
+                    yield from _met(_Block(some), None, j)
+                elif held and held[0] == (p, q):
+                    yield from _met(held[1], _Block(some), j)
+                else:
+                    held = (p, q), _Block(some)
+
+    return rows.mapInArrow(meet, f"a {kind}, b {kind}, common long")
+
+
+class _Block:
+    """Units of a packed row: all targets with the unit that has them, all fans with where each unit's begin."""
+
+    def __init__(self, row: pa.ListArray):
+        units = row.flatten()
+        targets, fans = pc.struct_field(units, "targets"), pc.struct_field(units, "fans")
+        self.n, self.targets, self.fans = len(units), targets.flatten(), fans.flatten()
+        self.owner = np.repeat(np.arange(self.n), pc.list_value_length(targets).to_numpy())
+        self.sizes = pc.list_value_length(fans).to_numpy().astype(np.int64)
+        self.begin = np.cumsum(self.sizes) - self.sizes
+
+
+def _met(x: _Block, y: _Block | None, j: int) -> Iterator[pa.RecordBatch]:
+    """(a, b, common) of the fans of two blocks, or of one, some PAIRS_AT_ONCE in a batch."""
+    same, y = y is None, x if y is None else y
+    codes = pa.concat_arrays([x.targets] if same else [x.targets, y.targets]).dictionary_encode().indices.to_numpy()
+    found = []
+    for block, mine in ((x, codes[: len(x.targets)]), (y, codes[-len(y.targets) :])):
+        order = np.argsort(mine, kind="stable")
+        values, starts = np.unique(mine[order], return_index=True)
+        found.append(dict(zip(values.tolist(), np.split(block.owner[order], starts[1:]), strict=True)))
+    common = np.zeros((x.n, y.n), np.int32)
+    for code in found[0].keys() & found[1].keys():
+        common[np.ix_(found[0][code], found[1][code])] += 1
+    u, v = np.nonzero(common >= j)
+    if same:
+        u, v = u[u <= v], v[u <= v]
+    pairs = x.sizes[u] * y.sizes[v]
+    ends = np.cumsum(pairs)
+    at = 0
+    while at < len(u):
+        to = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + PAIRS_AT_ONCE, "right")))
+        r = np.repeat(np.arange(at, to), pairs[at:to])
+        place = np.arange(len(r)) - np.repeat(ends[at:to] - pairs[at:to] - (ends[at - 1] if at else 0), pairs[at:to])
+        f, g = x.begin[u[r]] + place // y.sizes[v[r]], y.begin[v[r]] + place % y.sizes[v[r]]
+        if same:
+            once = (u[r] != v[r]) | (f < g)
+            r, f, g = r[once], f[once], g[once]
+        a, b = x.fans.take(pa.array(f)), y.fans.take(pa.array(g))
+        if len(r):
+            yield pa.RecordBatch.from_arrays([pc.min_element_wise(a, b), pc.max_element_wise(a, b), pa.array(common[u[r], v[r]].astype(np.int64))], ["a", "b", "common"])
+        at = to
 
 
 def pairs_incremental(edges: DataFrame, j: int, width: str, path: str, checkpoint: str):
